@@ -8,6 +8,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -55,7 +56,7 @@ def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 8 << 20) -> Ite
     col = batch.column(batch.schema.get_field_index(column))
     if len(col) == 0:
         return
-    sizes = np.asarray(pa.compute.fill_null(pa.compute.binary_length(col), 0)).astype(np.int64)
+    sizes = np.asarray(pc.fill_null(pc.binary_length(col), 0)).astype(np.int64)
     ends = np.cumsum(sizes)
     start = 0
     while start < len(col):

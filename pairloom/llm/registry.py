@@ -6,9 +6,15 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .bpe import op3_byte_bpe
+from .langid import op7_language_id
+from .quality import op9_quality_compression
+from .secrets import op8_secret_scan
 from .simhash import op1_simhash_near_dedup
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_simhash_near_dedup,)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    f.__name__: f for f in (op1_simhash_near_dedup, op3_byte_bpe, op7_language_id, op8_secret_scan, op9_quality_compression)
+}
 
 #: None of the ten is expressible in portable SQL (hash functions, tokenizers, compression); tests hold them against brute force.
 SQL: dict[str, str] = {}
