@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import drop_path, run_bounds, slices, sorted_runs, table, written
+from .common import drop_path, run_bounds, slices, sorted_runs, table, with_length, written
 from .components import connected_components
 
 SHINGLE = 8
@@ -355,5 +355,5 @@ def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stage_line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without repeated and nearly repeated lines, all columns kept."""
-    return without_lines(docs, dropped_lines(docs))
+    """Documents without repeated and nearly repeated lines; all columns stay, n_chars follows the text."""
+    return with_length(without_lines(docs, dropped_lines(docs)))

@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import slices, table, written
+from .common import slices, table, with_length, written
 
 # The base kinds of the contract, in their order.
 BASE_KINDS = ("assign", "access", "hex")
@@ -170,5 +170,5 @@ def redacted(docs: DataFrame, repo_column: str = "doc_id", owner_column: str = "
 
 
 def stage_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents with their secrets replaced."""
-    return redacted(docs)
+    """Documents with their secrets replaced; n_chars follows the text."""
+    return with_length(redacted(docs))
