@@ -106,7 +106,7 @@ def cp_radius(pts: DataFrame, k: int, metric: Metric = EUCLID, domain: Domain |
     return all_pairs(pts, metric) if r is None else grid_pairs(pts, r * (1 + 1e-12), metric)
 
 
-def all_nearest(pts: DataFrame, metric: Metric = EUCLID, rho: str | None = None, domain: Domain | None = None, step: int = 2) -> DataFrame:
+def all_nearest(pts: DataFrame, metric: Metric = EUCLID, rho: str | None = None, domain: Domain | None = None, step: int = 2, axes: int = AXES) -> DataFrame:
     """(id, nn_id, cmp): each point's nearest other, ties to the smaller id.
 
     ``rho`` names a column with a distance in which each point surely has another; without it the nearer neighbour in
@@ -129,10 +129,10 @@ def all_nearest(pts: DataFrame, metric: Metric = EUCLID, rho: str | None = None,
         return others.unionByName(reps)
     build = groups.select("id", *xs).withColumn("level", F.explode(F.array(*[F.lit(v) for v in levels])))
     side = F.pow(F.lit(2.0), F.col("level"))
-    build = build.withColumns({f"_c{j}": cell(F.col(x), side) for j, x in enumerate(xs[:AXES])})
-    probe = _probe(probe, xs, F.col("reach"), side)
+    build = build.withColumns({f"_c{j}": cell(F.col(x), side) for j, x in enumerate(xs[:axes])})
+    probe = _probe(probe, xs[:axes], F.col("reach"), side)
     on = (F.col("a.level") == F.col("b.level")) & (F.col("a.id") != F.col("b.id"))
-    for j in range(min(AXES, len(xs))):
+    for j in range(min(axes, len(xs))):
         on = on & (F.col(f"a._c{j}") == F.col(f"b._c{j}"))
     met = probe.alias("a").join(build.alias("b"), on).select(F.col("a.id").alias("id"), F.struct(metric.between("a", "b", xs).alias("cmp"), F.col("b.id").alias("nn_id")).alias("best"))
     found = met.groupBy("id").agg(F.min("best").alias("best")).select("id", "best.nn_id", "best.cmp")
