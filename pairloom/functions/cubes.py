@@ -93,9 +93,9 @@ def cell(x: Column, side: Column | float) -> Column:
 
 
 def ball_cells(x: Column, r: Column, side: Column) -> Column:
-    """The one or two cells of an axis that [x - r, x + r] meets, for a side of at least 2r."""
+    """The cells of an axis that [x - r, x + r] meets: one or two for a side of at least 2r, three where both ends lie on borders."""
     wide = r * (1 + 1e-12) + F.abs(x) * 1e-15
-    return F.array_distinct(F.array(cell(x - wide, side), cell(x + wide, side)))
+    return F.sequence(cell(x - wide, side), cell(x + wide, side))
 
 
 def neighbours(cells: list[str], half: bool = False) -> list[tuple[int, ...]]:

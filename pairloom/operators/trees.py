@@ -66,7 +66,9 @@ def dense_cube(q: np.ndarray) -> tuple[int, np.ndarray] | None:
     e = int(np.sort(exps)[-(-len(q) // 2) - 1])
     if e >= cover_exp(q) - 1:
         return None
-    return e, (q >> e == centre >> e).all(axis=1)
+    inside = (q >> e == centre >> e).all(axis=1)
+    # of two points one may be alone with the centre; its leaf bound needs a companion
+    return (e, inside) if inside.sum() > 1 else None
 
 
 def grow(ids: np.ndarray, q: np.ndarray, path: str = "0", exp: int | None = None) -> Iterator[tuple[str, int, int, bool, int, int]]:

@@ -6,5 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-SQL: dict[str, str] = {}
+from .plans import pair_queries
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {**pair_queries.QUERIES}
+SQL: dict[str, str] = {**pair_queries.SQL}
