@@ -275,16 +275,25 @@ def links(shared: DataFrame, texts: DataFrame, threshold: float, bands: int, row
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in sorted_runs(batches, ["key"]):
-            key = t.column("key").to_numpy()
+            key, ids, lines = t.column("key").to_numpy(), t.column("id").to_pylist(), t.column("line").to_pylist()
             at = run_bounds([key])
+            # signatures of all runs at once; a run alone would be too short for vectors
+            keys = np.concatenate([band_keys(signatures(lines[i : i + 4000], k, bands * rows), bands) for i in range(0, len(lines), 4000)])
+            band = (keys == key[:, None]).argmax(axis=1)
+            size = np.diff(at)
+            two = at[:-1][size == 2]
+            same = keys[two] == keys[two + 1]
+            pairs = two[same.argmax(axis=1) == band[two]]  # this band is the first that they share
             a: list[int] = []
             b: list[int] = []
-            big = [(s, e) for s, e in zip(at, at[1:], strict=False) if e - s > 1]
-            for s, e in big:
-                lines, ids = t.column("line")[s:e].to_pylist(), t.column("id")[s:e].to_pylist()
-                keys = np.concatenate([band_keys(signatures(lines[i : i + 2000], k, bands * rows), bands) for i in range(0, len(lines), 2000)])
-                band = int(np.flatnonzero(keys[0] == key[s])[0])
-                x, y = link_lines(lines, ids, keys, band, threshold, k)
+            for i in pairs.tolist():
+                x, y = shingles(lines[i], k), shingles(lines[i + 1], k)
+                if min(len(x), len(y)) >= threshold * max(len(x), len(y)) and jaccard(x, y) >= threshold:
+                    a.append(ids[i])
+                    b.append(ids[i + 1])
+            for r in np.flatnonzero(size > 2):
+                s, e = int(at[r]), int(at[r + 1])
+                x, y = link_lines(lines[s:e], ids[s:e], keys[s:e], int(band[s]), threshold, k)
                 a.extend(x)
                 b.extend(y)
             if a:
