@@ -311,14 +311,14 @@ def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BA
     shared, shared_path = written(shared_keys(lines), "shared-bands")
     texts = candidate_texts(docs, candidate_map(shared))
     comp = connected_components(links(shared, texts, threshold, bands, rows, k))
-    place = F.struct("doc_id", "line_no")
-    classes = lines.groupBy("h1", "h2").agg(F.min(place).alias("keep"), F.count("*").alias("n"))
+    # (doc_id, line_no) as one number, so that minima stay in hash aggregates
+    occ = lines.select("h1", "h2", "doc_id", "line_no", (F.col("doc_id").cast("decimal(20,0)") * F.lit(1 << 31).cast("decimal(11,0)") + F.col("line_no")).cast("decimal(38,0)").alias("place"))
+    classes = occ.groupBy("h1", "h2").agg(F.min("place").alias("keep"), F.count("*").alias("n"))
     marked = classes.join(comp, classes.h1 == comp.node, "left").select("h1", "h2", "keep", "n", "root")
     linked = marked.where("root is not null")
     first = linked.groupBy("root").agg(F.min("keep").alias("keep"))
     kept = linked.select("h1", "h2", "root").join(first, "root").select("h1", "h2", "keep").unionByName(marked.where("root is null and n > 1").select("h1", "h2", "keep"))
-    occ = lines.select("h1", "h2", "doc_id", "line_no")
-    gone = occ.join(kept, ["h1", "h2"]).where((F.col("doc_id") != F.col("keep.doc_id")) | (F.col("line_no") != F.col("keep.line_no")))
+    gone = occ.join(kept, ["h1", "h2"]).where(F.col("place") != F.col("keep"))
     out, _ = written(gone.groupBy("doc_id").agg(F.collect_set("line_no").alias("gone")), "dropped-lines")
     drop_path(spark, lines_path)
     drop_path(spark, shared_path)
