@@ -327,7 +327,7 @@ def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BA
 
 def without_lines(docs: DataFrame, gone: DataFrame, counts: bool = False) -> DataFrame:
     """docs with the lines of ``gone`` cut out of text; with ``counts`` also n_lines and n_dropped."""
-    joined = docs.join(gone.select(F.col("doc_id").alias("_doc"), F.col("gone").alias("_gone")), docs["doc_id"].cast("long") == F.col("_doc"), "left").drop("_doc")
+    joined = docs.join(gone.select(F.col("doc_id").alias("_doc"), F.col("gone").alias("_gone")).hint("merge"), docs["doc_id"].cast("long") == F.col("_doc"), "left").drop("_doc")
     columns = docs.columns
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema) + ", n_lines long, n_dropped long" * counts
 
