@@ -313,12 +313,13 @@ def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BA
     comp = connected_components(links(shared, texts, threshold, bands, rows, k))
     # (doc_id, line_no) as one number, so that minima stay in hash aggregates
     occ = lines.select("h1", "h2", "doc_id", "line_no", (F.col("doc_id").cast("decimal(20,0)") * F.lit(1 << 31).cast("decimal(11,0)") + F.col("line_no")).cast("decimal(38,0)").alias("place"))
-    classes = occ.groupBy("h1", "h2").agg(F.min("place").alias("keep"), F.count("*").alias("n"))
-    marked = classes.join(comp, classes.h1 == comp.node, "left").select("h1", "h2", "keep", "n", "root")
-    linked = marked.where("root is not null")
-    first = linked.groupBy("root").agg(F.min("keep").alias("keep"))
-    kept = linked.select("h1", "h2", "root").join(first, "root").select("h1", "h2", "keep").unionByName(marked.where("root is null and n > 1").select("h1", "h2", "keep"))
-    gone = occ.join(kept, ["h1", "h2"]).where(F.col("place") != F.col("keep"))
+    # one shuffle by the first half of the hash serves classes and links; classes whose second halves differ are left alone
+    classes = occ.groupBy("h1").agg(F.min("place").alias("keep"), F.count("*").alias("n"), F.min("h2").alias("low"), F.max("h2").alias("high")).where("low = high")
+    named = classes.join(comp.hint("shuffle_hash"), classes.h1 == comp.node, "left").where("n > 1 or root is not null").select("h1", "keep", "root")
+    marked, _ = written(named, "line-classes")
+    first = marked.where("root is not null").groupBy("root").agg(F.min("keep").alias("keep"))
+    kept = marked.where("root is not null").select("h1", "root").join(first, "root").select("h1", "keep").unionByName(marked.where("root is null").select("h1", "keep"))
+    gone = occ.join(kept.hint("shuffle_hash"), "h1").where(F.col("place") != F.col("keep"))
     out, _ = written(gone.groupBy("doc_id").agg(F.collect_set("line_no").alias("gone")), "dropped-lines")
     drop_path(spark, lines_path)
     drop_path(spark, shared_path)
