@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .plans import pair_queries
+from .plans import operator_queries, pair_queries, stream_queries
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {**pair_queries.QUERIES}
-SQL: dict[str, str] = {**pair_queries.SQL}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {**pair_queries.QUERIES, **stream_queries.QUERIES, **operator_queries.QUERIES}
+SQL: dict[str, str] = {**pair_queries.SQL, **stream_queries.SQL, **operator_queries.SQL}
