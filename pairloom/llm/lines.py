@@ -193,8 +193,8 @@ def candidate_map(shared: DataFrame, bits: int = MAP_BITS) -> np.ndarray:
     return out
 
 
-def candidate_texts(docs: DataFrame, seen_map: np.ndarray, bits: int = MAP_BITS) -> DataFrame:
-    """(id, line) of lines whose id is on the map; each task sends a line once."""
+def candidate_texts(docs: DataFrame, seen_map: np.ndarray, bands: int = BANDS, rows: int = ROWS, k: int = SHINGLE, bits: int = MAP_BITS) -> DataFrame:
+    """(id, line, keys binary) of lines whose id is on the map, with their band keys; each task sends a line once."""
     shared_map = docs.sparkSession.sparkContext.broadcast(seen_map)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -222,9 +222,11 @@ def candidate_texts(docs: DataFrame, seen_map: np.ndarray, bits: int = MAP_BITS)
                         sent.add(ids[i])
                         take.append(i)
                 if take:
-                    yield pa.RecordBatch.from_arrays([pa.array(a[take]), pa.array([lines[i] for i in take], pa.string())], ["id", "line"])
+                    some = [lines[i] for i in take]
+                    keys = band_keys(signatures(some, k, bands * rows), bands)
+                    yield pa.RecordBatch.from_arrays([pa.array(a[take]), pa.array(some, pa.string()), pa.array([x.tobytes() for x in keys], pa.binary())], ["id", "line", "keys"])
 
-    return docs.where("doc_id is not null").select(F.col("text").cast("string").alias("text")).mapInArrow(run, "id long, line string")
+    return docs.where("doc_id is not null").select(F.col("text").cast("string").alias("text")).mapInArrow(run, "id long, line string, keys binary")
 
 
 def bitmap_place(bit: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -270,15 +272,14 @@ def link_lines(lines: list[str], ids: list[int], keys: np.ndarray, band: int, th
     return a, b
 
 
-def links(shared: DataFrame, texts: DataFrame, threshold: float, bands: int, rows: int, k: int) -> DataFrame:
+def links(shared: DataFrame, texts: DataFrame, threshold: float, k: int) -> DataFrame:
     """(a, b) edges between ids of lines that are similar enough."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in sorted_runs(batches, ["key"]):
             key, ids, lines = t.column("key").to_numpy(), t.column("id").to_pylist(), t.column("line").to_pylist()
             at = run_bounds([key])
-            # signatures of all runs at once; a run alone would be too short for vectors
-            keys = np.concatenate([band_keys(signatures(lines[i : i + 4000], k, bands * rows), bands) for i in range(0, len(lines), 4000)])
+            keys = np.frombuffer(b"".join(t.column("keys").to_pylist()), np.int64).reshape(len(ids), -1)
             band = (keys == key[:, None]).argmax(axis=1)
             size = np.diff(at)
             two = at[:-1][size == 2]
@@ -299,8 +300,8 @@ def links(shared: DataFrame, texts: DataFrame, threshold: float, bands: int, row
             if a:
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
-    once = texts.groupBy("id").agg(F.min("line").alias("line"))
-    together = shared.join(once, "id").select("key", "id", "line").repartition("key").sortWithinPartitions("key", "id")
+    once = texts.dropDuplicates(["id"])
+    together = shared.join(once, "id").select("key", "id", "line", "keys").repartition("key").sortWithinPartitions("key", "id")
     return together.mapInArrow(run, "a long, b long")
 
 
@@ -309,8 +310,8 @@ def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BA
     spark = docs.sparkSession
     lines, lines_path = written(hashed_lines(docs, bands, rows, k), "lines")
     shared, shared_path = written(shared_keys(lines), "shared-bands")
-    texts = candidate_texts(docs, candidate_map(shared))
-    comp = connected_components(links(shared, texts, threshold, bands, rows, k))
+    texts = candidate_texts(docs, candidate_map(shared), bands, rows, k)
+    comp = connected_components(links(shared, texts, threshold, k))
     # (doc_id, line_no) as one number, so that minima stay in hash aggregates
     occ = lines.select("h1", "h2", "doc_id", "line_no", (F.col("doc_id").cast("decimal(20,0)") * F.lit(1 << 31).cast("decimal(11,0)") + F.col("line_no")).cast("decimal(38,0)").alias("place"))
     # one shuffle by the first half of the hash serves classes and links; classes whose second halves differ are left alone
