@@ -36,6 +36,8 @@ ROWS = 4
 SEEN = 200_000
 #: Bits of the map of candidate lines (a fixed number of bytes on the driver and in each worker).
 MAP_BITS = 1 << 25
+#: Characters signed together, which bounds a worker's memory.
+STEP = 1 << 18
 #: Shingle sets kept while a run is searched.
 SETS = 2_000
 EMPTY = np.uint32(0xFFFFFFFF)
@@ -61,7 +63,18 @@ def jaccard(a: frozenset, b: frozenset) -> float:
 
 
 def signatures(lines: list[str], k: int = SHINGLE, width: int = BANDS * ROWS) -> np.ndarray:
-    """(lines, width) minima of one hash a shingle, dealt over ``width`` bins; empty bins borrow from the next full one."""
+    """(lines, width) minima of one hash a shingle, dealt over ``width`` bins; worked on in pieces of about STEP characters."""
+    ends = np.cumsum([len(s) for s in lines])
+    out, at = [], 0
+    while at < len(lines):
+        stop = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + STEP)))
+        out.append(piece_signatures(lines[at:stop], k, width))
+        at = stop
+    return np.concatenate(out) if out else np.zeros((0, width), np.uint32)
+
+
+def piece_signatures(lines: list[str], k: int, width: int) -> np.ndarray:
+    """Signatures of a few lines; empty bins borrow from the next full one."""
     text = "".join([s if len(s) >= k else s.ljust(k, "\x00") for s in lines])
     size = np.array([max(len(s), k) for s in lines], np.int64)
     h = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
