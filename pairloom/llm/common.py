@@ -48,6 +48,19 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def quoted(name: str) -> str:
+    """A column's name as an expression, whatever characters it has."""
+    return "`" + name.replace("`", "``") + "`"
+
+
+def free_name(df: DataFrame, base: str) -> str:
+    """``base``, or ``base`` with underscores before it, so that no column of df has the name."""
+    taken = {c.lower() for c in df.columns}
+    while base.lower() in taken:
+        base = "_" + base
+    return base
+
+
 def with_length(docs: DataFrame) -> DataFrame:
     """docs with n_chars, where there is such a column, set to the length of a text that is not null."""
     if "n_chars" not in docs.columns:

@@ -24,8 +24,9 @@ import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
-from .common import drop_path, run_bounds, slices, sorted_runs, table, with_length, written
+from .common import drop_path, free_name, run_bounds, slices, sorted_runs, table, with_length, written
 from .components import connected_components
 
 SHINGLE = 8
@@ -342,15 +343,16 @@ def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BA
 
 def without_lines(docs: DataFrame, gone: DataFrame, counts: bool = False) -> DataFrame:
     """docs with the lines of ``gone`` cut out of text; with ``counts`` also n_lines and n_dropped."""
-    joined = docs.join(gone.select(F.col("doc_id").alias("_doc"), F.col("gone").alias("_gone")).hint("merge"), docs["doc_id"].cast("long") == F.col("_doc"), "left").drop("_doc")
+    doc, drop = free_name(docs, "_doc"), free_name(docs, "_gone")
+    joined = docs.join(gone.select(F.col("doc_id").alias(doc), F.col("gone").alias(drop)).hint("merge"), docs["doc_id"].cast("long") == F.col(doc), "left").drop(doc)
     columns = docs.columns
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema) + ", n_lines long, n_dropped long" * counts
+    schema = StructType([*docs.schema, *([StructField("n_lines", LongType()), StructField("n_dropped", LongType())] if counts else [])])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for b in slices(whole, "text"):
                 at = b.schema.get_field_index("text")
-                col, drops = b.column(at), b.column(b.schema.get_field_index("_gone")).to_pylist()
+                col, drops = b.column(at), b.column(b.schema.get_field_index(drop)).to_pylist()
                 mask = np.array([d is not None for d in drops], bool) & np.asarray(pc.is_valid(col))
                 lost = np.zeros(len(drops), np.int64)
                 if mask.any():

@@ -18,12 +18,10 @@ import functools
 import os
 import re
 import struct
-import unicodedata
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 from pairloom import _tokenizer_assets
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -209,13 +207,14 @@ def packed(cut: DataFrame, capacity: int = CAPACITY, group_pieces: int = GROUP_P
     """``cut`` (of pieces()) with sequence_id and offset."""
     groups = max(1, -(-cut.count() // group_pieces))
 
-    def run(key: tuple, part: pd.DataFrame) -> pd.DataFrame:
-        part = part.sort_values(["doc_id", "piece", "start", "ids_crc32"], kind="stable")
+    def run(key: tuple, part: pa.Table) -> pa.Table:
+        part = part.sort_by([("doc_id", "ascending"), ("piece", "ascending"), ("ids_crc32", "ascending")])
         where, offset = pack_lengths(part["length"].to_numpy(), capacity)
-        return part.drop(columns=["salt", "pack_group"]).assign(sequence_id=(int(key[0]) << 40) + where, offset=offset)
+        kept = part.select(["doc_id", "piece", "start", "length", "ids_crc32"])
+        return kept.append_column("sequence_id", pa.array((key[0].as_py() << 40) + where)).append_column("offset", pa.array(offset))
 
     keyed = cut.withColumn("pack_group", F.pmod("salt", F.lit(groups)).cast("int"))
-    return keyed.groupBy("pack_group").applyInPandas(run, "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
+    return keyed.groupBy("pack_group").applyInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
 
 
 def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -21,8 +21,9 @@ import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField, StructType
 
-from .common import slices, table
+from .common import free_name, quoted, slices, table
 
 #: Labelled rows of each class that the fit reads, those of smallest hash.
 FIT_ROWS = 1_600
@@ -150,17 +151,17 @@ def labelled(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS, chars: in
     return texts[1], texts[0], min(max(share, 1e-3), 1 - 1e-3) if total else 0.5
 
 
-def scored(docs: DataFrame, model: Model, keep: list[str] | None = None) -> DataFrame:
+def scored(docs: DataFrame, model: Model, keep: list[str] | None = None, score_name: str = "_score") -> DataFrame:
     """(doc_id, score) a row, or with ``keep`` those columns and the score."""
     columns = keep if keep is not None else ["doc_id"]
-    src = docs.select(*columns, *([] if "text" in columns else ["text"]))
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in src.schema if f.name in columns) + ", _score double"
+    src = docs.select(*map(quoted, columns), *([] if "text" in columns else ["text"]))
+    schema = StructType([*(f for f in src.schema if f.name in columns), StructField(score_name, DoubleType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for b in slices(whole, "text"):
                 s = score(model, b.column(b.schema.get_field_index("text")).to_pylist())
-                yield pa.RecordBatch.from_arrays([*(b.column(b.schema.get_field_index(c)) for c in columns), pa.array(s)], names=[*columns, "_score"])
+                yield pa.RecordBatch.from_arrays([*(b.column(b.schema.get_field_index(c)) for c in columns), pa.array(s)], names=[*columns, score_name])
 
     return src.mapInArrow(run, schema)
 
@@ -176,4 +177,5 @@ def op9_quality_compression(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stage_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier takes for good, all columns kept."""
     model = fit(*labelled(docs, table(spark, sf_dir, "labels")))
-    return scored(docs, model, docs.columns).where("_score >= 0.5").drop("_score")
+    name = free_name(docs, "_score")
+    return scored(docs, model, docs.columns, name).where(F.col(name) >= 0.5).drop(name)

@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import slices, table, with_length, written
+from .common import free_name, slices, table, with_length, written
 
 # The base kinds of the contract, in their order.
 BASE_KINDS = ("assign", "access", "hex")
@@ -153,13 +153,14 @@ def redacted(docs: DataFrame, repo_column: str = "doc_id", owner_column: str = "
     """docs with the secrets in text replaced; every row and column stays. A null text stays null."""
     rows, _ = written(scan(docs, repo_column, owner_column).where(F.size("found") > 0), "secret-candidates")
     live = rows.select("row_id", "doc_id").join(judged(rows, copied_owners), "row_id").groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_list("live_hashes"))).alias("_live"))
-    joined = docs.join(live.withColumnRenamed("doc_id", "_doc"), docs["doc_id"].cast("long").eqNullSafe(F.col("_doc")), "left").drop("_doc")
+    doc, mark = free_name(docs, "_doc"), free_name(docs, "_live")
+    joined = docs.join(live.select(F.col("doc_id").alias(doc), F.col("_live").alias(mark)), docs["doc_id"].cast("long").eqNullSafe(F.col(doc)), "left").drop(doc)
     columns = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for b in slices(whole, "text"):
-                i, j = b.schema.get_field_index("text"), b.schema.get_field_index("_live")
+                i, j = b.schema.get_field_index("text"), b.schema.get_field_index(mark)
                 marks, texts = b.column(j).to_pylist(), []
                 for t, m in zip(b.column(i), marks, strict=True):
                     texts.append(t.as_py() if m is None or not t.is_valid else redact(t.as_py(), set(m)))

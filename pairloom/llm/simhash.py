@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import drop_path, run_bounds, sorted_runs, table, written
+from .common import quoted, run_bounds, sorted_runs, table, written
 from .components import connected_components
 
 BITS = 64
@@ -273,7 +273,5 @@ def keep_one(docs: DataFrame, radius: int = 3, words: int = 3) -> DataFrame:
     gone = near_duplicates(docs, radius, words).where("component_id < doc_id").select("doc_id").distinct()
     kept = docs.join(gone, "doc_id", "left_anti")
     named = kept.where("doc_id is not null").dropDuplicates(["doc_id"])
-    return named.unionByName(kept.where("doc_id is null")).select(*docs.columns)
+    return named.unionByName(kept.where("doc_id is null")).select(*map(quoted, docs.columns))
 
-
-__all__ = ["op1_simhash_near_dedup", "near_duplicates", "keep_one", "stage_near_dedup", "drop_path"]
