@@ -162,23 +162,24 @@ add("agg_min_sketch", on("events", lambda e: e.agg(F.length(F.count_min_sketch("
 
 # -- windows, order, sets -----------------------------------------------------------------------------------------
 
-_W = W.partitionBy("o_orderstatus").orderBy("o_custkey")
-_U = W.partitionBy("o_orderstatus").orderBy("o_custkey", "o_orderkey")
+# windows are functions: they need a session, which imports do not have
+_W = lambda: W.partitionBy("o_orderstatus").orderBy("o_custkey")
+_U = lambda: W.partitionBy("o_orderstatus").orderBy("o_custkey", "o_orderkey")
 _OW, _OU = "partition by o_orderstatus order by o_custkey", "partition by o_orderstatus order by o_custkey, o_orderkey"
 add(
     "win_rank",
-    on("orders", lambda o: o.select("o_orderkey", F.rank().over(_W).alias("r"), F.dense_rank().over(_W).alias("dr"), F.row_number().over(_U).alias("rn"), F.ntile(4).over(_U).alias("q"), F.round(F.percent_rank().over(_W), 9).alias("pr"), F.round(F.cume_dist().over(_W), 9).alias("cd"))),
+    on("orders", lambda o: o.select("o_orderkey", F.rank().over(_W()).alias("r"), F.dense_rank().over(_W()).alias("dr"), F.row_number().over(_U()).alias("rn"), F.ntile(4).over(_U()).alias("q"), F.round(F.percent_rank().over(_W()), 9).alias("pr"), F.round(F.cume_dist().over(_W()), 9).alias("cd"))),
     f"select o_orderkey, cast(rank() over ({_OW}) as integer) as r, cast(dense_rank() over ({_OW}) as integer) as dr, cast(row_number() over ({_OU}) as integer) as rn, cast(ntile(4) over ({_OU}) as integer) as q, round(percent_rank() over ({_OW}), 9) as pr, round(cume_dist() over ({_OW}), 9) as cd from orders",
 )
-_E = W.partitionBy("user_id").orderBy("event_id")
+_E = lambda: W.partitionBy("user_id").orderBy("event_id")
 _EW = "partition by user_id order by event_id"
-_ALL = _E.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
+_ALL = lambda: _E().rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
 add(
     "win_lag_lead",
-    on("events", lambda e: e.select("event_id", F.lag("value").over(_E).alias("before"), F.lead("value", 2).over(_E).alias("after"), F.first("event_id").over(_ALL).alias("f"), F.last("event_id").over(_ALL).alias("l"), F.nth_value("event_id", 2).over(_ALL).alias("second"))),
+    on("events", lambda e: e.select("event_id", F.lag("value").over(_E()).alias("before"), F.lead("value", 2).over(_E()).alias("after"), F.first("event_id").over(_ALL()).alias("f"), F.last("event_id").over(_ALL()).alias("l"), F.nth_value("event_id", 2).over(_ALL()).alias("second"))),
     f"select event_id, lag(value) over ({_EW}) as before, lead(value, 2) over ({_EW}) as after, first_value(event_id) over w as f, last_value(event_id) over w as l, nth_value(event_id, 2) over w as second from events window w as ({_EW} rows between unbounded preceding and unbounded following)",
 )
-add("win_rows", on("events", lambda e: e.select("event_id", F.sum(cents("value")).over(_E.rowsBetween(-9, 0)).alias("last_ten"))), f"select event_id, cast(sum({_CENTS('value')}) over ({_EW} rows between 9 preceding and current row) as bigint) as last_ten from events")
+add("win_rows", on("events", lambda e: e.select("event_id", F.sum(cents("value")).over(_E().rowsBetween(-9, 0)).alias("last_ten"))), f"select event_id, cast(sum({_CENTS('value')}) over ({_EW} rows between 9 preceding and current row) as bigint) as last_ten from events")
 add(
     "win_range",
     on("events", lambda e: e.withColumn("us", F.unix_micros(col("ts").cast("timestamp"))).select("event_id", F.sum(cents("value")).over(W.partitionBy("user_id").orderBy("us").rangeBetween(-86_400_000_000, 0)).alias("day_sum"))),

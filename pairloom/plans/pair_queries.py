@@ -199,7 +199,7 @@ add("node_max", node_maxima, nearest_sql("customers", 2) + " select '0' as path,
 
 # -- layers -------------------------------------------------------------------------------------------------------
 
-_HOT = nearest_sql("customers", 2) + ", f as (select id, nn_id, cmp from n where r = 1), g as (select max(cmp) as g from (select cmp from f order by cmp limit 100))"
+_HOT = nearest_sql("customers", 2) + ", f as (select id, nn_id, cmp from n where r = 1), g as (select max(cmp) as g from (select cmp, row_number() over (order by cmp) as i, count(*) over () as n from f) where i <= greatest(1, least(100, n // 2)))"
 add("hot_threshold", lambda s, d: s.createDataFrame([(L.build_layers(bare(points(s, d, "customers")), 100).g,)], "g double"), _HOT + " select g from g")
 add(
     "hot_pairs",
