@@ -11,6 +11,10 @@ from pyspark.sql import functions as F
 from .common import drop_path, written
 
 
+#: Edges in one file of a round.
+EDGES_A_FILE = 500_000
+
+
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """(a, b) undirected edges over long ids -> (node, root) for every node with an edge to another; root is the smallest id reached.
 
@@ -30,7 +34,8 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         large = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         down = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(down, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).union(down.select("u", F.col("m").alias("v"))).distinct()
-        e, new_path = written(small, "edges")
+        # contraction makes no new edges: as few files as the last count asks for
+        e, new_path = written(small.coalesce(max(1, -(-seen[0] // EDGES_A_FILE))), "edges")
         now = _mark(e)
         drop_path(spark, path)
         path = new_path
