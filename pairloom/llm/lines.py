@@ -344,7 +344,7 @@ def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BA
 def without_lines(docs: DataFrame, gone: DataFrame, counts: bool = False) -> DataFrame:
     """docs with the lines of ``gone`` cut out of text; with ``counts`` also n_lines and n_dropped."""
     doc, drop = free_name(docs, "_doc"), free_name(docs, "_gone")
-    joined = docs.join(gone.select(F.col("doc_id").alias(doc), F.col("gone").alias(drop)).hint("merge"), docs["doc_id"].cast("long") == F.col(doc), "left").drop(doc)
+    joined = docs.join(gone.select(F.col("doc_id").alias(doc), F.col("gone").alias(drop)).hint("shuffle_hash"), docs["doc_id"].cast("long") == F.col(doc), "left").drop(doc)
     columns = docs.columns
     schema = StructType([*docs.schema, *([StructField("n_lines", LongType()), StructField("n_dropped", LongType())] if counts else [])])
 
