@@ -121,22 +121,34 @@ def all_nearest(pts: DataFrame, metric: Metric = EUCLID, rho: str | None = None,
     same = pts.select("id", *xs).alias("p").join(groups.where("n > 1").withColumnRenamed("id", "rep").alias("g"), [F.col(f"p.{x}") == F.col(f"g.{x}") for x in xs]).select(F.col("p.id").alias("id"), "rep")
     others = same.where("id <> rep").select("id", F.col("rep").alias("nn_id"), F.lit(0.0).alias("cmp"))
     reps = same.where("id <> rep").groupBy("rep").agg(F.min("id").alias("nn_id")).select(F.col("rep").alias("id"), "nn_id", F.lit(0.0).alias("cmp"))
-    alone = groups.where("n = 1 and rho is not null").withColumn("reach", metric.reach(F.col("rho")))
+    met = met_in_cells(groups.where("n = 1 and rho is not null"), groups, metric, step, axes)
+    if met is None:
+        return others.unionByName(reps)
+    met = met.select("id", F.struct("cmp", F.col("other").alias("nn_id")).alias("best"))
+    found = met.groupBy("id").agg(F.min("best").alias("best")).select("id", "best.nn_id", "best.cmp")
+    return found.unionByName(others).unionByName(reps)
+
+
+def met_in_cells(probes: DataFrame, pts: DataFrame, metric: Metric = EUCLID, step: int = 2, axes: int = AXES) -> DataFrame | None:
+    """(id, other, cmp) of each probe (id, x.., rho) and the points in the cells that its radius meets; None without probes.
+
+    The side of a probe's cells is the power of 2^step that holds its diameter; points take part at every side in use.
+    """
+    xs = coords(pts)
+    sized = probes.select("id", *xs, metric.reach(F.col("rho")).alias("reach"))
     level = F.when(F.col("reach") > 0, (F.ceil(F.log2(2 * F.col("reach")) / step) * step).cast("int")).otherwise(F.lit(0))
-    probe = alone.withColumn("level", level)
+    probe = sized.withColumn("level", level)
     levels = sorted(r[0] for r in probe.select("level").distinct().collect())  # at most one a power of two
     if not levels:
-        return others.unionByName(reps)
-    build = groups.select("id", *xs).withColumn("level", F.explode(F.array(*[F.lit(v) for v in levels])))
+        return None
+    build = pts.select("id", *xs).withColumn("level", F.explode(F.array(*[F.lit(v) for v in levels])))
     side = F.pow(F.lit(2.0), F.col("level"))
     build = build.withColumns({f"_c{j}": cell(F.col(x), side) for j, x in enumerate(xs[:axes])})
     probe = _probe(probe, xs[:axes], F.col("reach"), side)
     on = (F.col("a.level") == F.col("b.level")) & (F.col("a.id") != F.col("b.id"))
     for j in range(min(axes, len(xs))):
         on = on & (F.col(f"a._c{j}") == F.col(f"b._c{j}"))
-    met = probe.alias("a").join(build.alias("b"), on).select(F.col("a.id").alias("id"), F.struct(metric.between("a", "b", xs).alias("cmp"), F.col("b.id").alias("nn_id")).alias("best"))
-    found = met.groupBy("id").agg(F.min("best").alias("best")).select("id", "best.nn_id", "best.cmp")
-    return found.unionByName(others).unionByName(reps)
+    return probe.alias("a").join(build.alias("b"), on).select(F.col("a.id").alias("id"), F.col("b.id").alias("other"), metric.between("a", "b", xs).alias("cmp"))
 
 
 def morton_radius(pts: DataFrame, metric: Metric = EUCLID, domain: Domain | None = None) -> DataFrame:

@@ -334,15 +334,14 @@ add("suggested_tau", lambda s, d: s.createDataFrame([(k, L.suggest_tau(k, 1.0, u
 
 
 def accesses(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Points that one nearest-neighbour search meets on average, by leaf bounds of either tree and by the Morton radius."""
+    """Points that one nearest-neighbour search meets in its cells on average, by leaf bounds of either tree and by the Morton radius."""
     pts = cut(bare(points(spark, sf_dir, "customers")))
     dom = T.Domain.of(pts)
     tree = cut(T.dense_tree(pts, dom))
     side = lambda df: df.select("id", "x0", "x1", (F.lit(2 * 2**0.5 * dom.unit) * F.pow(F.lit(2.0), F.col("exp"))).alias("rho"))
     out = None
     for kind, df in (("halving", side(T.halving_leaves(pts, dom))), ("dense_cube", side(T.dense_leaves(pts, tree, dom))), ("morton", P.morton_radius(pts, domain=dom).select("id", "x0", "x1", "rho"))):
-        box = pts.select(F.col("x0").alias("y0"), F.col("x1").alias("y1"))
-        met = df.join(box, (F.abs(F.col("x0") - F.col("y0")) <= F.col("rho")) & (F.abs(F.col("x1") - F.col("y1")) <= F.col("rho"))).groupBy("id").count().agg(F.lit(kind).alias("radius_from"), F.avg("count").alias("points_met"))
+        met = P.met_in_cells(df, pts).groupBy("id").count().agg(F.lit(kind).alias("radius_from"), F.avg("count").alias("points_met"))
         out = met if out is None else out.unionByName(met)
     return out
 
