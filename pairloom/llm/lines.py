@@ -5,9 +5,8 @@ a one-permutation MinHash signature over their character shingles, cut into band
 candidates, and candidates are linked where the exact Jaccard similarity of their shingle sets is at least the
 threshold. Distributed union-find joins the links; of each component the line of smallest (doc_id, line number) stays.
 
-Texts of candidates are fetched in a second pass over the documents, behind a bitmap of fixed size; in a run of lines
-under one band key a breadth-first search reaches each line once, so no list of all pairs arises, and a pair is looked
-at only under the first band that it shares.
+Texts of candidates are fetched in a second pass over the documents, behind a bitmap of fixed size; keys with the
+same smallest line form one group, in which a breadth-first search reaches each line once, so no list of all pairs arises.
 
 Cases: blank lines always stay; null texts stay null; a document all of whose lines go has an empty text; rows without
 doc_id stay as they are; repeated rows of one doc_id count as one document; an empty table gives an empty result; extra
@@ -168,33 +167,43 @@ def hashed_lines(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, k: int =
 
 
 def shared_keys(lines: DataFrame) -> DataFrame:
-    """(key, id) of the band keys that at least two distinct lines have."""
+    """(rep, id): the lines that share a band key with another, under the smallest id of their key.
+
+    Keys with the same smallest line fall together, so a group of near-equal lines is met once and not in every band.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last: tuple[int, int] | None = None
-        told = False
+        last: tuple[int, int, int, bool] | None = None  # key, id, the key's smallest id, whether that is all so far
         for b in batches:
             if not b.num_rows:
                 continue
             key, ident = b.column(0).to_numpy(), b.column(1).to_numpy()
-            if last is not None:
-                key, ident = np.r_[last[0], key], np.r_[last[1], ident]
             new = np.ones(len(key), bool)
             new[1:] = (key[1:] != key[:-1]) | (ident[1:] != ident[:-1])
-            first_old = told
+            if last is not None:
+                new[0] = (key[0], ident[0]) != last[:2]
             key, ident = key[new], ident[new]
-            same = np.zeros(len(key) + 1, bool)
-            same[1:-1] = key[1:] == key[:-1]
-            out = same[:-1] | same[1:]
-            told = bool(out[-1]) and (len(key) > 1 or first_old) or (len(key) == 1 and first_old)
-            if first_old:  # the carried row was sent before
-                out[0] = False
-            last = (int(key[-1]), int(ident[-1]))
-            if out.any():
-                yield pa.RecordBatch.from_arrays([pa.array(key[out]), pa.array(ident[out])], ["key", "id"])
+            if not len(key):
+                continue
+            start = np.ones(len(key), bool)
+            start[1:] = key[1:] != key[:-1]
+            second = ~start
+            second[1:] &= start[:-1]
+            if last is not None and key[0] == last[0]:  # the key goes on from the batch before
+                start[0], second[0] = False, last[3]
+                if len(key) > 1 and not start[1]:
+                    second[1] = False
+            at = np.maximum.accumulate(np.where(start, np.arange(len(key)), -1))
+            rep = np.where(at >= 0, ident[at], last[2] if last is not None else 0)
+            own = rep[second]
+            more = ~start
+            last = (int(key[-1]), int(ident[-1]), int(rep[-1]), bool(start[-1]))
+            if more.any():
+                yield pa.RecordBatch.from_arrays([pa.array(np.r_[own, rep[more]]), pa.array(np.r_[own, ident[more]])], ["rep", "id"])
 
     rows = lines.select(F.explode("keys").alias("key"), F.col("h1").alias("id"))
-    return rows.repartition("key").sortWithinPartitions("key", "id").mapInArrow(run, "key long, id long")
+    met = rows.repartition("key").sortWithinPartitions("key", "id").mapInArrow(run, "rep long, id long")
+    return met.distinct()
 
 
 def candidate_map(shared: DataFrame, bits: int = MAP_BITS) -> np.ndarray:
@@ -207,8 +216,8 @@ def candidate_map(shared: DataFrame, bits: int = MAP_BITS) -> np.ndarray:
     return out
 
 
-def candidate_texts(docs: DataFrame, seen_map: np.ndarray, bands: int = BANDS, rows: int = ROWS, k: int = SHINGLE, bits: int = MAP_BITS) -> DataFrame:
-    """(id, line, keys binary) of lines whose id is on the map, with their band keys; each task sends a line once."""
+def candidate_texts(docs: DataFrame, seen_map: np.ndarray, bits: int = MAP_BITS) -> DataFrame:
+    """(id, line) of lines whose id is on the map; each task sends a line once."""
     shared_map = docs.sparkSession.sparkContext.broadcast(seen_map)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -236,11 +245,9 @@ def candidate_texts(docs: DataFrame, seen_map: np.ndarray, bands: int = BANDS, r
                         sent.add(ids[i])
                         take.append(i)
                 if take:
-                    some = [lines[i] for i in take]
-                    keys = band_keys(signatures(some, k, bands * rows), bands)
-                    yield pa.RecordBatch.from_arrays([pa.array(a[take]), pa.array(some, pa.string()), pa.array([x.tobytes() for x in keys], pa.binary())], ["id", "line", "keys"])
+                    yield pa.RecordBatch.from_arrays([pa.array(a[take]), pa.array([lines[i] for i in take], pa.string())], ["id", "line"])
 
-    return docs.where("doc_id is not null").select(F.col("text").cast("string").alias("text")).mapInArrow(run, "id long, line string, keys binary")
+    return docs.where("doc_id is not null").select(F.col("text").cast("string").alias("text")).mapInArrow(run, "id long, line string")
 
 
 def bitmap_place(bit: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -250,8 +257,8 @@ def bitmap_place(bit: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return bucket, place
 
 
-def link_lines(lines: list[str], ids: list[int], keys: np.ndarray, band: int, threshold: float, k: int) -> tuple[list[int], list[int]]:
-    """Edges of a forest over the links of one run; pairs that share an earlier band are left to it."""
+def link_lines(lines: list[str], ids: list[int], threshold: float, k: int) -> tuple[list[int], list[int]]:
+    """Edges of a forest over the links of one group: a breadth-first search that reaches each line once."""
     sets: dict[int, frozenset[str]] = {}
 
     def of(i: int) -> frozenset[str]:
@@ -261,28 +268,26 @@ def link_lines(lines: list[str], ids: list[int], keys: np.ndarray, band: int, th
             sets[i] = shingles(lines[i], k)
         return sets[i]
 
-    left = np.arange(len(lines))
+    size = [max(1, len(s) - k + 1) for s in lines]  # the set is no larger
+    left = list(range(len(lines)))
     a: list[int] = []
     b: list[int] = []
     while len(left) > 1:
-        front, left = [int(left[0])], left[1:]
-        while front and len(left):
+        front, left = [left[0]], left[1:]
+        while front and left:
             f = front.pop()
-            open_ = ~(keys[left, :band] == keys[f, :band]).any(axis=1) if band else np.ones(len(left), bool)
-            gone = []
-            mine = None
-            for pos in np.flatnonzero(open_):
-                j = int(left[pos])
-                mine = of(f) if mine is None else mine
-                other = of(j)
-                lo, hi = sorted((len(mine), len(other)))
-                if lo >= threshold * hi and jaccard(mine, other) >= threshold:
-                    a.append(ids[f])
-                    b.append(ids[j])
-                    front.append(j)
-                    gone.append(pos)
-            if gone:
-                left = np.delete(left, gone)
+            mine, rest = of(f), []
+            least = threshold * len(mine)
+            for j in left:
+                if size[j] >= least:
+                    other = of(j)
+                    if len(other) * threshold <= len(mine) and len(other) >= least and jaccard(mine, other) >= threshold:
+                        a.append(ids[f])
+                        b.append(ids[j])
+                        front.append(j)
+                        continue
+                rest.append(j)
+            left = rest
     return a, b
 
 
@@ -290,32 +295,21 @@ def links(shared: DataFrame, texts: DataFrame, threshold: float, k: int) -> Data
     """(a, b) edges between ids of lines that are similar enough."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for t in sorted_runs(batches, ["key"]):
-            key, ids, lines = t.column("key").to_numpy(), t.column("id").to_pylist(), t.column("line").to_pylist()
-            at = run_bounds([key])
-            keys = np.frombuffer(b"".join(t.column("keys").to_pylist()), np.int64).reshape(len(ids), -1)
-            band = (keys == key[:, None]).argmax(axis=1)
-            size = np.diff(at)
-            two = at[:-1][size == 2]
-            same = keys[two] == keys[two + 1]
-            pairs = two[same.argmax(axis=1) == band[two]]  # this band is the first that they share
+        for t in sorted_runs(batches, ["rep"]):
+            at = run_bounds([t.column("rep").to_numpy()]).tolist()
+            ids, lines = t.column("id").to_pylist(), t.column("line").to_pylist()
             a: list[int] = []
             b: list[int] = []
-            for i in pairs.tolist():
-                x, y = shingles(lines[i], k), shingles(lines[i + 1], k)
-                if min(len(x), len(y)) >= threshold * max(len(x), len(y)) and jaccard(x, y) >= threshold:
-                    a.append(ids[i])
-                    b.append(ids[i + 1])
-            for r in np.flatnonzero(size > 2):
-                s, e = int(at[r]), int(at[r + 1])
-                x, y = link_lines(lines[s:e], ids[s:e], keys[s:e], int(band[s]), threshold, k)
-                a.extend(x)
-                b.extend(y)
+            for s, e in zip(at, at[1:], strict=False):
+                if e - s > 1:
+                    x, y = link_lines(lines[s:e], ids[s:e], threshold, k)
+                    a.extend(x)
+                    b.extend(y)
             if a:
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
     once = texts.dropDuplicates(["id"])
-    together = shared.join(once, "id").select("key", "id", "line", "keys").repartition("key").sortWithinPartitions("key", "id")
+    together = shared.join(once, "id").select("rep", "id", "line").repartition("rep").sortWithinPartitions("rep", "id")
     return together.mapInArrow(run, "a long, b long")
 
 
@@ -324,7 +318,7 @@ def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BA
     spark = docs.sparkSession
     lines, lines_path = written(hashed_lines(docs, bands, rows, k), "lines")
     shared, shared_path = written(shared_keys(lines), "shared-bands")
-    texts = candidate_texts(docs, candidate_map(shared), bands, rows, k)
+    texts = candidate_texts(docs, candidate_map(shared))
     comp = connected_components(links(shared, texts, threshold, k))
     # (doc_id, line_no) as one number, so that minima stay in hash aggregates
     occ = lines.select("h1", "h2", "doc_id", "line_no", (F.col("doc_id").cast("decimal(20,0)") * F.lit(1 << 31).cast("decimal(11,0)") + F.col("line_no")).cast("decimal(38,0)").alias("place"))
