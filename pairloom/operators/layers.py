@@ -407,6 +407,20 @@ def reserve_pairs(state: Layers) -> DataFrame:
     return grid_pairs(last, 2 * floor, state.metric).where(F.col("cmp") >= state.floors[-1])
 
 
+def aux_leaves(known: DataFrame | None, state: Layers, lo: int, turn: int, keep: int = 4) -> DataFrame:
+    """(id, exp, turn): leaf cubes of the points that took part in the last ``keep`` repairs, those of layers ``lo`` and later taken anew.
+
+    A small table beside the state, from which a repair of these points can seed its layers without a tree over all points.
+    """
+    xs = coords(state.objects)
+    tail = state.objects.where(F.col("layer") >= lo).select("id", *xs)
+    now = halving_leaves(tail, state.domain).select("id", "exp", F.lit(turn).alias("turn"))
+    if known is None:
+        return cut(now)
+    alive = known.where(F.col("turn") > turn - keep).join(state.objects.select("id"), "id", "left_semi").join(tail.select("id"), "id", "left_anti")
+    return cut(now.unionByName(alive.select("id", "exp", "turn")))
+
+
 def maintained(state: Layers) -> Layers:
     """Checks the three triggers and repairs: too few hot pairs, a layer smaller than its tail, a last layer with few hot points."""
     if state.n == 0:

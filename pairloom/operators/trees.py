@@ -287,3 +287,68 @@ def rebuild_heavy(pts: DataFrame, tree: DataFrame, domain: Domain, share: float
         return out
 
     return hit.where("root is null").drop("root").unionByName(part.groupBy("root").applyInPandas(build, NODE))
+
+
+def node_cells(tree: DataFrame, members: DataFrame, names: list[str]) -> DataFrame:
+    """(path, exp, n, cell0..) of inner nodes: the place of each node's cube, from any point below it."""
+    parts = F.split("path", r"\.")
+    below = tree.where("id >= 0").select("path", "id").join(members.select("id", *names), "id")
+    up = below.select(F.explode(F.transform(F.sequence(F.lit(1), F.size(parts)), lambda i: F.array_join(F.slice(parts, 1, i), "."))).alias("path"), *names)
+    some = up.groupBy("path").agg(*[F.min(q).alias(q) for q in names])
+    inner = tree.where("id < 0").select("path", "exp", "n").join(some, "path")
+    return inner.select("path", "exp", "n", *[F.expr(f"shiftright({q}, exp)").alias(f"cell{j}") for j, q in enumerate(names)])
+
+
+def update_tree(pts: DataFrame, tree: DataFrame, domain: Domain, fresh: DataFrame | None = None, gone: DataFrame | None = None, local_cap: int = LOCAL_CAP) -> DataFrame:
+    """The tree after deletions and insertions; ``pts`` are the points after them.
+
+    A changed point is located in the deepest inner node whose cube holds it, by an equi-join on (exponent, cell); only
+    the subtree there is built anew from its members, or, under a node above ``local_cap``, the child in whose corner the
+    point lies. Counts of the nodes above follow from the leaves. Places that are coincident change only their multiplicity.
+    """
+    names = [f"q{j}" for j in range(domain.d)]
+    now = cut(domain.quantised(pts).groupBy(*names).agg(F.min("id").alias("id")))
+    old = tree.where("id >= 0").select("path", "id")
+    changed = None
+    for part in (fresh, gone):
+        if part is not None:
+            q = domain.quantised(part).select(*names)
+            changed = q if changed is None else changed.unionByName(q)
+    if changed is None or not tree.where("id < 0").take(1):
+        return tree if changed is None else dense_tree(pts, domain, local_cap)
+    whole = pts.select("id", *coords(pts))
+    if gone is not None:
+        whole = whole.unionByName(gone.select("id", *coords(pts))).dropDuplicates(["id"])
+    cells = cut(node_cells(tree, domain.quantised(whole), names))
+    exps = sorted(r[0] for r in cells.select("exp").distinct().collect())  # at most one a bit
+    probe = changed.distinct().withColumn("exp", F.explode(F.array(*[F.lit(e) for e in exps])))
+    for j, q in enumerate(names):
+        probe = probe.withColumn(f"cell{j}", F.expr(f"shiftright({q}, exp)"))
+    keys = ["exp", *[f"cell{j}" for j in range(domain.d)]]
+    corner = F.concat_ws("", *[F.expr(f"cast(shiftright({q}, cast(exp - 1 as int)) & 1 as string)") for q in names])
+    hit = probe.join(cells, keys).groupBy(*names).agg(F.max(F.struct(F.length("path").alias("len"), "path", "exp", "n")).alias("b")).select(*names, "b.path", "b.exp", "b.n")
+    if probe.select(*names).distinct().count() != hit.count():  # a point outside the root's cube: the root grows
+        return dense_tree(pts, domain, local_cap)
+    spots = cut(hit.select(*names, F.when(F.col("n") > local_cap, F.concat("path", F.lit("."), corner)).otherwise(F.col("path")).alias("root"), F.when(F.col("n") > local_cap, F.col("exp") - 1).otherwise(F.col("exp")).alias("given")))
+    roots = spots.select("root", "given").distinct()
+    top = roots.alias("h").join(roots.alias("g"), F.col("h.root").startswith(F.concat("g.root", F.lit("."))), "left_anti")
+    top = cut(top)
+    within = lambda path: (F.col(path) == F.col("root")) | F.col(path).startswith(F.concat("root", F.lit(".")))
+    # members of a rebuilt subtree: old leaves below its root that are still there, and new places located in it
+    stay = old.join(now, "id").join(F.broadcast(top) if top.limit(10_001).count() <= 10_000 else top, within("path")).select("root", "given", "id", *names)
+    come = spots.join(now, names).alias("s").join(top.select(F.col("root").alias("top"), F.col("given").alias("side")), (F.col("root") == F.col("top")) | F.col("root").startswith(F.concat("top", F.lit(".")))).select(F.col("top").alias("root"), F.col("side").alias("given"), "id", *names)
+    part = stay.unionByName(come).dropDuplicates(["id"])
+    dense = tree.select(F.col("path").alias("root"), F.col("dense").alias("was_dense"))
+
+    def build(rows: pd.DataFrame) -> pd.DataFrame:
+        out = pd.DataFrame(list(grow(rows["id"].to_numpy(), rows[names].to_numpy(), rows["root"].iloc[0], int(rows["given"].iloc[0]))), columns=["path", "exp", "n", "dense", "id", "leaf_exp"])
+        out.loc[0, "dense"] = bool(rows["was_dense"].iloc[0])
+        return out
+
+    rebuilt = part.join(dense, "root", "left").na.fill({"was_dense": False}).groupBy("root").applyInPandas(build, NODE)
+    kept = tree.join(top, within("path"), "left_anti")
+    # a point below a kept leaf's place may have another representative now
+    both = cut(kept.unionByName(rebuilt))
+    parts = F.split("path", r"\.")
+    counts = both.where("id >= 0").select(F.explode(F.transform(F.sequence(F.lit(1), F.size(parts)), lambda i: F.array_join(F.slice(parts, 1, i), "."))).alias("path")).groupBy("path").agg(F.count("*").alias("n"))
+    return both.drop("n").join(counts, "path").select("path", "exp", "n", "dense", "id", "leaf_exp")

@@ -107,6 +107,22 @@ def test_heavy_subtrees_are_built_anew(spark):
     assert T.rebuild_heavy(pts, tree, dom).count() == tree.count()
 
 
+def test_tree_follows_updates(spark):
+    pts = grid(140, 2, 256, 17)
+    df, dom = frame(spark, pts), Domain((0.0, 0.0), 1.0, 8)
+    start = cut(df.where("id < 100"))
+    tree = cut(T.dense_tree(start, dom))
+    for cap in (T.LOCAL_CAP, 12):
+        gone, fresh = cut(start.where("id % 5 = 2")), cut(df.where("id >= 100"))
+        now = cut(start.join(gone.select("id"), "id", "left_anti").unionByName(fresh))
+        new = cut(T.update_tree(now, tree, dom, fresh, gone, cap))
+        places = {(int(r.x0), int(r.x1)) for r in now.collect()}
+        assert new.where("id >= 0").count() == len(places) and new.where("path = '0'").first().n == len(places)
+        want = rows(P.all_nearest(now).select("id", "nn_id", "cmp").orderBy("id"))
+        assert rows(T.leaf_nearest(T.dense_leaves(now, new, dom), dom).select("id", "nn_id", "cmp").orderBy("id")) == want
+    assert T.update_tree(start, tree, dom).count() == tree.count()
+
+
 # -- layers -------------------------------------------------------------------------------------------------------
 
 
@@ -192,6 +208,10 @@ def test_isolated_arrival_and_shrinking_to_nothing(spark):
 
 def test_reserve_and_tau(spark):
     state = L.build_layers(frame(spark, grid(100, 2, 300, 3)), 10)
+    aux = L.aux_leaves(None, state, state.m, 1)
+    assert aux.count() == state.objects.where(F.col("layer") == state.m).count()
+    aux = L.aux_leaves(aux, state, 2, 5)
+    assert aux.count() == state.objects.where("layer >= 2").count() and {r.turn for r in aux.collect()} == {5}
     low, high = state.floors[-1], 4 * state.floors[-1]
     assert all(low <= r.cmp <= high * (1 + 1e-12) for r in L.reserve_pairs(state).collect())
     assert L.suggest_tau(10, 1.0, 1000.0, 10**6) <= L.suggest_tau(1000, 1000.0, 1.0, 10**6)
