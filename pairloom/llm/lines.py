@@ -38,6 +38,8 @@ SEEN = 200_000
 MAP_BITS = 1 << 25
 #: Characters signed together, which bounds a worker's memory.
 STEP = 1 << 18
+#: Buckets of the shingle histograms that rule out pairs before their sets are compared; a power of two.
+BUCKETS = 256
 #: Shingle sets kept while a run is searched.
 SETS = 2_000
 EMPTY = np.uint32(0xFFFFFFFF)
@@ -64,17 +66,12 @@ def jaccard(a: frozenset, b: frozenset) -> float:
 
 def signatures(lines: list[str], k: int = SHINGLE, width: int = BANDS * ROWS) -> np.ndarray:
     """(lines, width) minima of one hash a shingle, dealt over ``width`` bins; worked on in pieces of about STEP characters."""
-    ends = np.cumsum([len(s) for s in lines])
-    out, at = [], 0
-    while at < len(lines):
-        stop = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + STEP)))
-        out.append(piece_signatures(lines[at:stop], k, width))
-        at = stop
+    out = [piece_signatures(lines[a:b], k, width) for a, b in pieces(lines)]
     return np.concatenate(out) if out else np.zeros((0, width), np.uint32)
 
 
-def piece_signatures(lines: list[str], k: int, width: int) -> np.ndarray:
-    """Signatures of a few lines; empty bins borrow from the next full one."""
+def shingle_hashes(lines: list[str], k: int) -> tuple[np.ndarray, np.ndarray]:
+    """(hash, line) of every k-character piece of every line; a shorter line is padded to one piece."""
     text = "".join([s if len(s) >= k else s.ljust(k, "\x00") for s in lines])
     size = np.array([max(len(s), k) for s in lines], np.int64)
     h = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
@@ -94,6 +91,39 @@ def piece_signatures(lines: list[str], k: int, width: int) -> np.ndarray:
     h *= np.uint64(0x94D049BB133111EB)
     h ^= h >> np.uint64(29)
     h *= np.uint64(0xBF58476D1CE4E5B9)
+    return h, own
+
+
+def pieces(lines: list[str]) -> Iterator[tuple[int, int]]:
+    """Bounds of pieces of about STEP characters; a longer line stands alone."""
+    ends = np.cumsum([len(s) for s in lines])
+    at = 0
+    while at < len(lines):
+        stop = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + STEP)))
+        yield at, stop
+        at = stop
+
+
+def histograms(lines: list[str], k: int = SHINGLE) -> np.ndarray:
+    """(lines, BUCKETS) distinct shingles of each line by bucket of their hash.
+
+    The sum of the smaller counts of two lines bounds their common shingles from above.
+    """
+    out = np.zeros((len(lines), BUCKETS), np.int32)
+    for a, b in pieces(lines):
+        for c in range(a, b, 1 << 16):
+            d = min(b, c + (1 << 16))
+            h, own = shingle_hashes(lines[c:d], k)
+            key = np.sort((own.astype(np.uint64) << np.uint64(48)) | (h >> np.uint64(16)))
+            key = key[np.r_[True, key[1:] != key[:-1]]] if len(key) else key
+            at = (key >> np.uint64(48)).astype(np.int64) * BUCKETS + (key & np.uint64(BUCKETS - 1)).astype(np.int64)
+            out[c:d] = np.bincount(at, minlength=(d - c) * BUCKETS).reshape(d - c, BUCKETS)
+    return out
+
+
+def piece_signatures(lines: list[str], k: int, width: int) -> np.ndarray:
+    """Signatures of a few lines; empty bins borrow from the next full one."""
+    h, own = shingle_hashes(lines, k)
     bins = ((h >> np.uint64(32)) * np.uint64(width)) >> np.uint64(32)
     sig = np.full(len(lines) * width, EMPTY, np.uint32)
     np.minimum.at(sig, own * width + bins.astype(np.int64), (h & np.uint64(0xFFFFFFFE)).astype(np.uint32))
@@ -257,7 +287,13 @@ def bitmap_place(bit: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return bucket, place
 
 
-def link_lines(lines: list[str], ids: list[int], threshold: float, k: int) -> tuple[list[int], list[int]]:
+def at_most(mine: np.ndarray, others: np.ndarray) -> np.ndarray:
+    """Upper bounds of the Jaccard similarity of a line and others, from histograms (one more for a hash collision)."""
+    both = np.minimum(mine, others).sum(axis=-1) + 1
+    return both / np.maximum(mine.sum(axis=-1) + others.sum(axis=-1) - both, 1)
+
+
+def link_lines(lines: list[str], ids: list[int], hist: np.ndarray, threshold: float, k: int) -> tuple[list[int], list[int]]:
     """Edges of a forest over the links of one group: a breadth-first search that reaches each line once."""
     sets: dict[int, frozenset[str]] = {}
 
@@ -268,26 +304,21 @@ def link_lines(lines: list[str], ids: list[int], threshold: float, k: int) -> tu
             sets[i] = shingles(lines[i], k)
         return sets[i]
 
-    size = [max(1, len(s) - k + 1) for s in lines]  # the set is no larger
-    left = list(range(len(lines)))
+    left = np.arange(len(lines))
     a: list[int] = []
     b: list[int] = []
     while len(left) > 1:
-        front, left = [left[0]], left[1:]
-        while front and left:
+        front, left = [int(left[0])], left[1:]
+        while front and len(left):
             f = front.pop()
-            mine, rest = of(f), []
-            least = threshold * len(mine)
-            for j in left:
-                if size[j] >= least:
-                    other = of(j)
-                    if len(other) * threshold <= len(mine) and len(other) >= least and jaccard(mine, other) >= threshold:
-                        a.append(ids[f])
-                        b.append(ids[j])
-                        front.append(j)
-                        continue
-                rest.append(j)
-            left = rest
+            gone = [p for p in np.flatnonzero(at_most(hist[f], hist[left]) >= threshold).tolist() if jaccard(of(f), of(int(left[p]))) >= threshold]
+            for p in gone:
+                j = int(left[p])
+                a.append(ids[f])
+                b.append(ids[j])
+                front.append(j)
+            if gone:
+                left = np.delete(left, gone)
     return a, b
 
 
@@ -298,11 +329,17 @@ def links(shared: DataFrame, texts: DataFrame, threshold: float, k: int) -> Data
         for t in sorted_runs(batches, ["rep"]):
             at = run_bounds([t.column("rep").to_numpy()]).tolist()
             ids, lines = t.column("id").to_pylist(), t.column("line").to_pylist()
+            hist = histograms(lines, k)
             a: list[int] = []
             b: list[int] = []
+            two = np.array([s for s, e in zip(at, at[1:], strict=False) if e - s == 2], np.int64)
+            for i in two[at_most(hist[two], hist[two + 1]) >= threshold].tolist():
+                if jaccard(shingles(lines[i], k), shingles(lines[i + 1], k)) >= threshold:
+                    a.append(ids[i])
+                    b.append(ids[i + 1])
             for s, e in zip(at, at[1:], strict=False):
-                if e - s > 1:
-                    x, y = link_lines(lines[s:e], ids[s:e], threshold, k)
+                if e - s > 2:
+                    x, y = link_lines(lines[s:e], ids[s:e], hist[s:e], threshold, k)
                     a.extend(x)
                     b.extend(y)
             if a:

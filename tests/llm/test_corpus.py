@@ -535,3 +535,16 @@ def test_pipeline_against_brute_force(spark):
             assert after.columns == columns
         docs, before = after, rows
     assert corpus_pipeline.ORACLE_SQL is None
+
+
+def test_histograms_bound_jaccard():
+    rng = random.Random(2)
+    made = []
+    for _ in range(60):
+        words = [f"{rng.getrandbits(16):x}" for _ in range(rng.randrange(1, 60))]
+        made += [" ".join(words), " ".join(w if rng.random() < 0.9 else "q" for w in words), " ".join(words * 2)]
+    hist = lines.histograms(made)
+    for i in range(0, len(made), 5):
+        bound = lines.at_most(hist[i], hist)
+        assert all(bound[j] >= lines.jaccard(lines.shingles(made[i]), lines.shingles(made[j])) for j in range(len(made)))
+    assert hist.sum(axis=1).tolist() == [len(lines.shingles(s)) for s in made]
