@@ -458,5 +458,3 @@ def suggest_tau(k_mean: float, queries: float, updates: float, n: int, a: float
 
     return min(grid, key=cost)
 
-
-__all__ = [n for n in dir() if not n.startswith("_")]

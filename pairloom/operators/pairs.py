@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import heapq
-import math
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -339,5 +338,3 @@ def bound_of_leaf(side: float, metric: Metric, d: int) -> float:
     """A leaf cube's bound on the distance to the nearest other: twice the diameter of the cube."""
     return 2 * metric.diam(d) * side
 
-
-__all__ = [n for n in dir() if not n.startswith("_") and n not in ("math", "pd", "heapq", "W", "F")]

@@ -122,9 +122,11 @@ def sweep(spark: SparkSession, sf_dir: str, name: str, settings: list[dict], met
     return spark.createDataFrame(rows, f"points string, method string, {label} string, {SCHEMA}")
 
 
-QUERIES["workload_tau"] = lambda s, d: sweep(s, d, "customers", [{"tau": t, "k": 100} for t in (10, 100, 500)])
-QUERIES["workload_k"] = lambda s, d: sweep(s, d, "customers", [{"k": k} for k in (10, 100, 500)])
-QUERIES["workload_rate"] = lambda s, d: sweep(s, d, "customers", [{"share": r} for r in (0.001, 0.01, 0.1)], ("layers", "all_nearest"))
-QUERIES["workload_dims"] = lambda s, d: sweep(s, d, "uniform", [{"fixture": f"uniform_d{n}"} for n in (2, 4, 6)], ("layers", "all_nearest"))
-QUERIES["workload_sets"] = lambda s, d: sweep(s, d, "five sets", [{"fixture": f} for f in ("customers", "mixture_d4", "normal_d4", "uniform_d4")])
-QUERIES["workload_n"] = lambda s, d: sweep(s, d, "sizes", [{"fixture": f, "tau": 20} for f in ("suppliers", "customers", "parts")], ("layers", "all_nearest"))
+#: Registered sweeps take a step and a few settings each; sweep() takes any.
+ONE = {"steps": 1}
+QUERIES["workload_tau"] = lambda s, d: sweep(s, d, "customers", [{"tau": t, "k": 100, **ONE} for t in (10, 100)])
+QUERIES["workload_k"] = lambda s, d: sweep(s, d, "customers", [{"k": k, **ONE} for k in (10, 500)])
+QUERIES["workload_rate"] = lambda s, d: sweep(s, d, "customers", [{"share": r, **ONE} for r in (0.01, 0.1)], ("layers", "all_nearest"))
+QUERIES["workload_dims"] = lambda s, d: sweep(s, d, "uniform", [{"fixture": f"uniform_d{n}", **ONE} for n in (2, 5)], ("layers", "all_nearest"))
+QUERIES["workload_sets"] = lambda s, d: sweep(s, d, "five sets", [{"fixture": f, **ONE} for f in ("customers", "mixture_d4", "normal_d4")])
+QUERIES["workload_n"] = lambda s, d: sweep(s, d, "sizes", [{"fixture": f, "tau": 20, **ONE} for f in ("suppliers", "customers", "parts")])
