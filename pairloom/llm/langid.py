@@ -23,7 +23,6 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import slices, table
-from .quality import logistic
 
 FIT_ROWS = 3_000
 FIT_CHARS = 40_000
@@ -226,6 +225,3 @@ def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The language of every document."""
     docs = table(spark, sf_dir, "documents")
     return predicted(docs, fit(*training_rows(docs))).select("doc_id", held_out().alias("held_out"), "lang_pred", "score", "ambiguous")
-
-
-__all__ = ["op7_language_id", "fit", "predict", "predicted", "training_rows", "logistic"]
