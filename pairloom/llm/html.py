@@ -31,9 +31,11 @@ BOILERPLATE = frozenset("nav header footer aside form menu dialog".split())
 CONTAINERS = frozenset("article main section div body td center form blockquote html".split())
 ROLES = frozenset("navigation banner contentinfo complementary search dialog alert alertdialog menu menubar form".split())
 MARKED = re.compile(
-    r"(?:^|[\s_-])(?:ads?|advert\w*|adsense|banner|sponsor\w*|promo\w*|nav\w*|menu|breadcrumbs?|sidebar|side|header|footer|foot|cookies?|consent|gdpr|notice|popup|modal|overlay|newsletter|subscribe|signup|login|comments?|respond|replies|disqus|share|sharing|social|related|recommend\w*|widget|pagination|pager|copyright|legal|disclaimer|skip|toolbar|masthead)(?:$|[\s_-])",
+    r"(?<!with-)(?<!has-)(?<!no-)(?<![a-z0-9])(?:ads?|advert\w*|adsense|banner|sponsor\w*|promo\w*|nav\w*|menu|breadcrumbs?|sidebar|side|header|footer|foot|cookies?|consent|gdpr|notice|popup|modal|overlay|newsletter|subscribe|signup|login|comments?|respond|replies|disqus|share|sharing|social|related|recommend\w*|widget|pagination|pager|copyright|legal|disclaimer|skip|toolbar|masthead)(?:$|[\s_-])",
     re.IGNORECASE,
 )
+#: Marks that hold even around an article: what readers wrote.
+READERS = re.compile(r"(?<![a-z0-9])(?:comments?|comment-\w+|respond|replies|disqus)(?:$|[\s_-])", re.IGNORECASE)
 #: Which open elements a start tag ends.
 CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}, "tbody": {"tbody", "thead", "tfoot", "tr", "td", "th"}}
 #: Elements beyond which an implied end does not reach.
@@ -47,7 +49,7 @@ class Lines(HTMLParser):
 
     def __init__(self) -> None:
         super().__init__(convert_charrefs=True)
-        self.stack: list[tuple[str, int, bool, bool]] = []  # name, element number, boilerplate, silent
+        self.stack: list[tuple[str, int, int, bool]] = []  # name, element number, mark (0, 1 by a name, 2 for sure), silent
         self.n_elements = 0
         self.names: dict[int, str] = {}
         self.lines: list[tuple[str, int, bool, tuple[int, ...]]] = []
@@ -92,27 +94,35 @@ class Lines(HTMLParser):
                     break
         if tag in VOID:
             return
-        outer = self.stack[-1] if self.stack else ("", 0, False, False)
-        marked = outer[2] or self.is_marked(tag, attrs)
+        outer = self.stack[-1] if self.stack else ("", 0, 0, False)
+        own = self.mark(tag, attrs)
+        # a wrapper whose name sounds like boilerplate does not hold an article down
+        marked = own if tag in ("article", "main") and outer[2] == 1 else max(outer[2], own)
         self.n_elements += 1
         self.names[self.n_elements] = tag
         self.stack.append((tag, self.n_elements, marked, outer[3] or tag in SILENT))
 
-    def is_marked(self, tag: str, attrs: list[tuple[str, str | None]]) -> bool:
+    def mark(self, tag: str, attrs: list[tuple[str, str | None]]) -> int:
         if tag in BOILERPLATE and not (tag == "header" and any(x[0] == "article" for x in self.stack)):
-            return True
-        if tag in ("html", "body", "article", "main"):
-            return False
+            return 2
+        if tag in ("html", "body"):
+            return 0
+        mark = 0
         for name, value in attrs:
             if name in ("hidden", "inert") or (name == "aria-hidden" and value == "true"):
-                return True
+                return 2
             if value and name == "role" and value.lower() in ROLES:
-                return True
-            if value and name in ("class", "id") and MARKED.search(value):
-                return True
+                return 2
+            if value and name in ("class", "id"):
+                if READERS.search(value):
+                    return 2
+                found = tag not in ("article", "main") and MARKED.search(value)
+                # a head inside an article is its own
+                if found and not ("head" in found[0].lower() and any(x[0] == "article" for x in self.stack)):
+                    mark = 1
             if value and name == "style" and "display:none" in value.replace(" ", "").lower():
-                return True
-        return False
+                return 2
+        return mark
 
     def handle_startendtag(self, tag: str, attrs: list[tuple[str, str | None]]) -> None:
         self.handle_starttag(tag, attrs)
@@ -135,8 +145,8 @@ class Lines(HTMLParser):
             if data.isspace():
                 return
             chain = tuple(x[1] for x in self.stack if x[0] in CONTAINERS)
-            self.where = (bool(self.stack) and self.stack[-1][2], chain)
-        elif self.stack and self.stack[-1][2] and not self.where[0]:
+            self.where = (bool(self.stack) and self.stack[-1][2] > 0, chain)
+        elif self.stack and self.stack[-1][2] > 0 and not self.where[0]:
             return  # a marked inline part of a block
         self.text.append(data)
 

@@ -166,6 +166,10 @@ def test_html():
     assert main_text(None) == main_text("") == main_text("<p>") == main_text("<script>x</script>") == ""
     assert main_text("plain text only") == "plain text only"
     assert main_text("<div><p>a long first part of the text in one div</p></div><div><p>rest</p></div>") == "a long first part of the text in one div\nrest"
+    wrapped = '<div class="page has-sidebar"><p>The text of a page without an article element, long enough.</p></div><div class="sidebar"><p>beside</p></div>'
+    assert main_text(wrapped) == "The text of a page without an article element, long enough."
+    held = '<div id="layout-header"><article class="post"><p>Body text.</p></article></div><div id="comments"><article class="x"><p>I say so too, and at length.</p></article></div>'
+    assert main_text(held) == "Body text."
     deep = "<div>" * 3000 + "deep" + "</div>" * 3000
     assert main_text(deep) == "deep"
 
