@@ -69,10 +69,6 @@ def with_length(docs: DataFrame) -> DataFrame:
     return docs.withColumn("n_chars", F.when(F.col("text").isNotNull(), F.length("text")).otherwise(F.col("n_chars")).cast(kind))
 
 
-def partitions(spark: SparkSession) -> int:
-    return int(spark.conf.get("spark.sql.shuffle.partitions"))
-
-
 def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Cuts a batch so that the strings of ``column`` in one slice hold about ``most_bytes`` (a longer single row stands alone)."""
     col = batch.column(batch.schema.get_field_index(column))

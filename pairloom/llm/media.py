@@ -90,6 +90,7 @@ def from_png(media: bytes) -> bytes:
 
 def filesystem(url: str) -> tuple[pafs.FileSystem, str]:
     """A file system that drivers and executors open alike, and the path in it."""
+    url = url.replace("s3a://", "s3://", 1)
     return pafs.FileSystem.from_uri(url) if "://" in url or url.startswith("file:") else (pafs.LocalFileSystem(), url)
 
 
