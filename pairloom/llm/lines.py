@@ -7,6 +7,7 @@ threshold. Distributed union-find joins the links; of each component the line of
 
 Texts of candidates are fetched in a second pass over the documents, behind a bitmap of fixed size; keys with the
 same smallest line form one group, in which a breadth-first search reaches each line once, so no list of all pairs arises.
+Large groups are split into chunks that meet one another.
 
 Cases: blank lines always stay; null texts stay null; a document all of whose lines go has an empty text; rows without
 doc_id stay as they are; repeated rows of one doc_id count as one document; an empty table gives an empty result; extra
@@ -40,6 +41,9 @@ MAP_BITS = 1 << 25
 STEP = 1 << 18
 #: Buckets of the shingle histograms that rule out pairs before their sets are compared; a power of two.
 BUCKETS = 256
+#: Lines of a group beyond which it is split, and salts that its lines are dealt over.
+HOT_GROUP = 4_000
+SALTS = 16
 #: Shingle sets kept while a run is searched.
 SETS = 2_000
 EMPTY = np.uint32(0xFFFFFFFF)
@@ -322,12 +326,53 @@ def link_lines(lines: list[str], ids: list[int], hist: np.ndarray, threshold: fl
     return a, b
 
 
-def links(shared: DataFrame, texts: DataFrame, threshold: float, k: int) -> DataFrame:
+def groups(shared: DataFrame, once: DataFrame, threshold: float, k: int, hot: int) -> tuple[DataFrame, DataFrame | None]:
+    """((rep, u, a, id, line) rows whose groups are searched one by one, (a, b) edges found on the way or None).
+
+    A group over ``hot`` lines is split: its lines are first compared with its smallest line alone, wherever they are.
+    Those that link to it are joined already; only pairs with a line that does not can add links, so chunks of these
+    meet chunks of all lines of the group. No group is larger than about ``hot`` lines then, and no pair is lost.
+    """
+    size = shared.groupBy("rep").agg(F.count("*").alias("n")).where(F.col("n") > hot)
+    whole = F.lit(-1)
+    if not size.take(1):
+        return shared.join(once, "id").select("rep", whole.alias("u"), whole.alias("a"), "id", "line"), None
+    large, _ = written(size, "hot-groups")
+    plain = shared.join(large, "rep", "left_anti").join(once, "id").select("rep", whole.alias("u"), whole.alias("a"), "id", "line")
+    members, _ = written(shared.join(large, "rep").join(once, "id").select("rep", "n", "id", "line"), "hot-lines")
+    salt = F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int")
+    first = members.where("id = rep").select("rep", F.col("line").alias("rep_line"), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+
+    def star(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rep, mine = None, frozenset()
+        for b in batches:
+            near = []
+            for r, line, rep_line in zip(*(b.column(c).to_pylist() for c in (0, 2, 3)), strict=True):
+                if r != rep:
+                    rep, mine = r, shingles(rep_line, k)
+                near.append(jaccard(mine, shingles(line, k)) >= threshold)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(near, pa.bool_())], ["rep", "id", "near"])
+
+    asked = members.withColumn("salt", salt).join(first, ["rep", "salt"]).select("rep", "id", "line", "rep_line")
+    told, _ = written(asked.mapInArrow(star, "rep long, id long, near boolean"), "hot-stars")
+    far = told.where("not near")
+    left = far.groupBy("rep").agg(F.count("*").alias("m"))
+    half = max(1, hot // 2)
+    chunk = lambda n, seed: F.pmod(F.xxhash64("id", F.lit(seed)), F.ceil(F.col(n) / half)).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), (F.ceil(F.col(n) / half) - 1).cast("int")))
+    both = members.join(left, "rep")
+    rest = both.join(far.select("rep", "id"), ["rep", "id"]).select("rep", chunk("m", 1).alias("u"), every("n").alias("a"), "id", "line")
+    all_ = both.select("rep", every("m").alias("u"), chunk("n", 2).alias("a"), "id", "line")
+    return plain.unionByName(rest.unionByName(all_).dropDuplicates(["rep", "u", "a", "id"])), told.where("near and rep <> id").select(F.col("rep").alias("a"), F.col("id").alias("b"))
+
+
+def links(shared: DataFrame, texts: DataFrame, threshold: float, k: int, hot: int = HOT_GROUP) -> DataFrame:
     """(a, b) edges between ids of lines that are similar enough."""
+    names = ["rep", "u", "a"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for t in sorted_runs(batches, ["rep"]):
-            at = run_bounds([t.column("rep").to_numpy()]).tolist()
+        for t in sorted_runs(batches, names):
+            at = run_bounds([t.column(c).to_numpy() for c in names]).tolist()
             ids, lines = t.column("id").to_pylist(), t.column("line").to_pylist()
             hist = histograms(lines, k)
             a: list[int] = []
@@ -345,18 +390,18 @@ def links(shared: DataFrame, texts: DataFrame, threshold: float, k: int) -> Data
             if a:
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
-    once = texts.dropDuplicates(["id"])
-    together = shared.join(once, "id").select("rep", "id", "line").repartition("rep").sortWithinPartitions("rep", "id")
-    return together.mapInArrow(run, "a long, b long")
+    rows, known = groups(shared, texts.dropDuplicates(["id"]), threshold, k, hot)
+    met = rows.repartition(*names).sortWithinPartitions(*names, "id").mapInArrow(run, "a long, b long")
+    return met if known is None else met.unionByName(known)
 
 
-def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, k: int = SHINGLE) -> DataFrame:
+def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, k: int = SHINGLE, hot: int = HOT_GROUP) -> DataFrame:
     """(doc_id, gone array<int>): the numbers of the lines that go, for documents that lose any."""
     spark = docs.sparkSession
     lines, lines_path = written(hashed_lines(docs, bands, rows, k), "lines")
     shared, shared_path = written(shared_keys(lines), "shared-bands")
     texts = candidate_texts(docs, candidate_map(shared))
-    comp = connected_components(links(shared, texts, threshold, k))
+    comp = connected_components(links(shared, texts, threshold, k, hot))
     # (doc_id, line_no) as one number, so that minima stay in hash aggregates
     occ = lines.select("h1", "h2", "doc_id", "line_no", (F.col("doc_id").cast("decimal(20,0)") * F.lit(1 << 31).cast("decimal(11,0)") + F.col("line_no")).cast("decimal(38,0)").alias("place"))
     # one shuffle by the first half of the hash serves classes and links; classes whose second halves differ are left alone

@@ -303,6 +303,8 @@ def test_lines_against_brute_force(spark):
     want = brute_lines(docs)
     # banding may miss a pair near the threshold; single links between classes are rare
     assert sum(got[d] != want[d] for d in want) <= 2
+    # groups of over ten lines are split, with the same result
+    assert {r.doc_id: r.text for r in lines.without_lines(df, lines.dropped_lines(df, hot=10)).collect()} == got
 
 
 def test_minhash_estimates_jaccard():
