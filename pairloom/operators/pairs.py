@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions.cubes import AXES, Domain, ball_cells, cell, morton, side_for
 from ..functions.metric import Metric, coords
+from ..plans.scratch import cut
 
 EUCLID = Metric.euclidean()
 #: Nearest pairs beyond which the closure is joined by grid instead of pair by pair.
@@ -66,10 +67,24 @@ def grid_pairs(pts: DataFrame, r: float, metric: Metric = EUCLID, extra: Column
     return grid_join(pts, pts, r, metric, once if extra is None else once & extra, keys).withColumnsRenamed({"a_id": "lo", "b_id": "hi"})
 
 
+def by_range(df: DataFrame, order: list[str]) -> DataFrame:
+    """df with _part, the number of its range partition. It is written once: range bounds are sampled, and a second run could draw others."""
+    parts = max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return cut(df.repartitionByRange(parts, *order).withColumn("_part", F.spark_partition_id()))
+
+
+def ranked_globally(df: DataFrame, order: list[str], name: str) -> DataFrame:
+    """df with the place of each row, from 0, in a global order: counts of range partitions shift the places inside them."""
+    dealt = by_range(df, order)
+    # one row a partition
+    shift = dealt.groupBy("_part").agg(F.count("*").alias("_n")).select("_part", (F.sum("_n").over(W.orderBy("_part")) - F.col("_n")).alias("_shift"))
+    inside = F.row_number().over(W.partitionBy("_part").orderBy(*order)) - 1
+    return dealt.withColumn("_i", inside).join(F.broadcast(shift), "_part").withColumn(name, (F.col("_i") + F.col("_shift")).cast("long")).drop("_part", "_i", "_shift")
+
+
 def in_order(df: DataFrame, order: list[str], carry: list[str]) -> DataFrame:
     """df with prev_* and next_* of ``carry`` in a global order, by range partitions; only the first and last rows of partitions cross over."""
-    parts = max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    dealt = df.repartitionByRange(parts, *order).withColumn("_part", F.spark_partition_id())
+    dealt = by_range(df, order)
     inside = W.partitionBy("_part").orderBy(*order)
     row = F.struct(*carry)
     near = dealt.withColumn("_prev", F.lag(row).over(inside)).withColumn("_next", F.lead(row).over(inside))

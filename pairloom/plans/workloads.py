@@ -59,16 +59,13 @@ def window(pts: DataFrame, share: float, steps: int) -> tuple[DataFrame, list[tu
     n = pts.count()
     batch = max(1, round(n * share))
     size = max(2, n - batch * steps)
-    place = cut(P.in_order(pts, ["id"], ["id"]).select(*pts.columns))
-    edge = [r[0] for r in place.select("id").orderBy("id").collect()] if n <= 200_000 else None
-    if edge is None:
-        raise ValueError("the driver lists the arrival order: sweeps take up to 200,000 points")
-    cond = lambda a, b: (F.col("id") >= edge[a]) & (F.col("id") <= edge[b - 1])
-    first = cut(place.where(cond(0, size)))
+    place = cut(P.ranked_globally(pts, ["id"], "seq"))
+    slot = lambda a, b: place.where(F.col("seq").between(a, b - 1)).drop("seq")
+    first = cut(slot(0, size))
     moves = []
     for s in range(steps):
-        come = cut(place.where(cond(size + s * batch, size + (s + 1) * batch)))
-        go = cut(place.where(cond(s * batch, (s + 1) * batch)).select("id"))
+        come = cut(slot(size + s * batch, size + (s + 1) * batch))
+        go = cut(slot(s * batch, (s + 1) * batch).select("id"))
         moves.append((come, go))
     return first, moves
 

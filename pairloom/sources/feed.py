@@ -7,17 +7,17 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceStreamReader, InputPartition
 
+from ..operators.pairs import ranked_globally
+
 #: (step, op 'I'/'D', id): deletions of a step come before its insertions.
 
 
 def count_window(pts: DataFrame, order: str, n: int, per_step: int) -> DataFrame:
     """A point leaves after the next n arrivals; ``per_step`` arrive in each step."""
-    seq = F.row_number().over(W.orderBy(order, "id")) - 1  # the arrival order is global by nature
-    ranked = pts.select("id", seq.cast("long").alias("seq"))
+    ranked = ranked_globally(pts.select(*dict.fromkeys(["id", order])), list(dict.fromkeys([order, "id"])), "seq").select("id", "seq")
     come = ranked.select(F.floor(F.col("seq") / per_step).cast("int").alias("step"), F.lit("I").alias("op"), "id", "seq")
     leave = ranked.select(F.floor((F.col("seq") + n) / per_step).cast("int").alias("step"), F.lit("D").alias("op"), "id", "seq")
     return come.unionByName(leave)
