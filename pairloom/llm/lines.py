@@ -16,7 +16,7 @@ columns are kept.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -44,8 +44,9 @@ BUCKETS = 256
 #: Lines of a group beyond which it is split, and salts that its lines are dealt over.
 HOT_GROUP = 4_000
 SALTS = 16
-#: Shingle sets kept while a run is searched.
+#: Shingle sets, and shingles in all, kept while a run is searched.
 SETS = 2_000
+PIECES = 1 << 20
 EMPTY = np.uint32(0xFFFFFFFF)
 
 
@@ -297,15 +298,19 @@ def at_most(mine: np.ndarray, others: np.ndarray) -> np.ndarray:
     return both / np.maximum(mine.sum(axis=-1) + others.sum(axis=-1) - both, 1)
 
 
-def link_lines(lines: list[str], ids: list[int], hist: np.ndarray, threshold: float, k: int) -> tuple[list[int], list[int]]:
+def link_lines(lines: list[str], ids: list[int], hist: np.ndarray, threshold: float, k: int, cut: Callable = shingles) -> tuple[list[int], list[int]]:
     """Edges of a forest over the links of one group: a breadth-first search that reaches each line once."""
-    sets: dict[int, frozenset[str]] = {}
+    sets: dict[int, frozenset] = {}
+    held = 0
 
-    def of(i: int) -> frozenset[str]:
+    def of(i: int) -> frozenset:
+        nonlocal held
         if i not in sets:
-            if len(sets) >= SETS:
+            if len(sets) >= SETS or held >= PIECES:
                 sets.clear()
-            sets[i] = shingles(lines[i], k)
+                held = 0
+            sets[i] = cut(lines[i], k)
+            held += len(sets[i])
         return sets[i]
 
     left = np.arange(len(lines))
@@ -326,7 +331,7 @@ def link_lines(lines: list[str], ids: list[int], hist: np.ndarray, threshold: fl
     return a, b
 
 
-def groups(shared: DataFrame, once: DataFrame, threshold: float, k: int, hot: int) -> tuple[DataFrame, DataFrame | None]:
+def groups(shared: DataFrame, once: DataFrame, threshold: float, k: int, hot: int, cut: Callable = shingles) -> tuple[DataFrame, DataFrame | None]:
     """((rep, u, a, id, line) rows whose groups are searched one by one, (a, b) edges found on the way or None).
 
     A group over ``hot`` lines is split: its lines are first compared with its smallest line alone, wherever they are.
@@ -349,8 +354,8 @@ def groups(shared: DataFrame, once: DataFrame, threshold: float, k: int, hot: in
             near = []
             for r, line, rep_line in zip(*(b.column(c).to_pylist() for c in (0, 2, 3)), strict=True):
                 if r != rep:
-                    rep, mine = r, shingles(rep_line, k)
-                near.append(jaccard(mine, shingles(line, k)) >= threshold)
+                    rep, mine = r, cut(rep_line, k)
+                near.append(jaccard(mine, cut(line, k)) >= threshold)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(near, pa.bool_())], ["rep", "id", "near"])
 
     asked = members.withColumn("salt", salt).join(first, ["rep", "salt"]).select("rep", "id", "line", "rep_line")
@@ -366,31 +371,31 @@ def groups(shared: DataFrame, once: DataFrame, threshold: float, k: int, hot: in
     return plain.unionByName(rest.unionByName(all_).dropDuplicates(["rep", "u", "a", "id"])), told.where("near and rep <> id").select(F.col("rep").alias("a"), F.col("id").alias("b"))
 
 
-def links(shared: DataFrame, texts: DataFrame, threshold: float, k: int, hot: int = HOT_GROUP) -> DataFrame:
-    """(a, b) edges between ids of lines that are similar enough."""
+def links(shared: DataFrame, texts: DataFrame, threshold: float, k: int, hot: int = HOT_GROUP, cut: Callable = shingles, count: Callable = histograms) -> DataFrame:
+    """(a, b) edges between ids of lines that are similar enough; ``cut`` gives a line's pieces, ``count`` their histograms."""
     names = ["rep", "u", "a"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in sorted_runs(batches, names):
             at = run_bounds([t.column(c).to_numpy() for c in names]).tolist()
             ids, lines = t.column("id").to_pylist(), t.column("line").to_pylist()
-            hist = histograms(lines, k)
+            hist = count(lines, k)
             a: list[int] = []
             b: list[int] = []
             two = np.array([s for s, e in zip(at, at[1:], strict=False) if e - s == 2], np.int64)
             for i in two[at_most(hist[two], hist[two + 1]) >= threshold].tolist():
-                if jaccard(shingles(lines[i], k), shingles(lines[i + 1], k)) >= threshold:
+                if jaccard(cut(lines[i], k), cut(lines[i + 1], k)) >= threshold:
                     a.append(ids[i])
                     b.append(ids[i + 1])
             for s, e in zip(at, at[1:], strict=False):
                 if e - s > 2:
-                    x, y = link_lines(lines[s:e], ids[s:e], hist[s:e], threshold, k)
+                    x, y = link_lines(lines[s:e], ids[s:e], hist[s:e], threshold, k, cut)
                     a.extend(x)
                     b.extend(y)
             if a:
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
-    rows, known = groups(shared, texts.dropDuplicates(["id"]), threshold, k, hot)
+    rows, known = groups(shared, texts.dropDuplicates(["id"]), threshold, k, hot, cut)
     met = rows.repartition(*names).sortWithinPartitions(*names, "id").mapInArrow(run, "a long, b long")
     return met if known is None else met.unionByName(known)
 

@@ -8,6 +8,9 @@ plan gives the same links, only at another cost.
 Cases: a null or blank text has no words and fingerprint zero, linked like any other; one or two words are one shingle;
 exact copies share one fingerprint and are linked once; rows with a null doc_id get a fingerprint but link nothing
 (component_id null); an empty table gives an empty result; extra columns are ignored.
+
+The pipeline's stage does not use fingerprints: it links texts whose five-word shingles have a Jaccard similarity of 0.8
+or more, found by MinHash bands and checked exactly.
 """
 
 from __future__ import annotations
@@ -21,9 +24,11 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, LongType, StructField, StructType
 
-from .common import quoted, run_bounds, sorted_runs, table, written
+from .common import free_name, quoted, run_bounds, slices, sorted_runs, table, written
 from .components import connected_components
+from .lines import BUCKETS, band_keys, links, shared_keys
 
 BITS = 64
 SEED = 42
@@ -31,6 +36,13 @@ SEED = 42
 PLAN_SAMPLE = 2048
 #: Distinct fingerprints under one key beyond which the key is split by the bits that it leaves open.
 HOT_KEY = 50_000
+#: The near-duplicate stage: words of a shingle, least similarity, bands and rows of its signature (0.9999994 of the pairs
+#: at exactly 0.8 share a band), and texts of a group beyond which it is split.
+WORDS = 5
+SIMILARITY = 0.8
+BANDS = 20
+ROWS = 3
+HOT_TEXTS = 1_000
 
 
 def fingerprint(text: str | None, words: int = 3) -> int:
@@ -263,15 +275,78 @@ def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
 
 
+def word_shingles(text: str | None, words: int) -> frozenset[bytes]:
+    """The set of pieces of ``words`` words; a shorter text is one piece."""
+    ws = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    return frozenset(map(b" ".join, zip(*(ws[i:] for i in range(words)), strict=False))) or frozenset([b" ".join(ws)])
+
+
+def shingle_digests(text: str | None, words: int) -> np.ndarray:
+    """Distinct 64-bit digests of a text's word shingles, in order."""
+    digest = xxhash.xxh64_intdigest
+    return np.unique(np.array([digest(s, SEED) for s in word_shingles(text, words)], np.uint64))
+
+
+def word_histograms(texts: list[str], words: int) -> np.ndarray:
+    """(texts, BUCKETS) distinct word shingles of each text by bucket of their digest."""
+    if not texts:
+        return np.zeros((0, BUCKETS), np.int32)
+    return np.stack([np.bincount((shingle_digests(t, words) & np.uint64(BUCKETS - 1)).astype(np.int64), minlength=BUCKETS) for t in texts]).astype(np.int32)
+
+
+def minima(digests: np.ndarray, width: int = BANDS * ROWS) -> np.ndarray:
+    """One minimum a permutation, each over all shingles, so that short texts do not share bins."""
+    out, keys = np.zeros(width, np.uint64), np.random.default_rng(SEED).integers(0, 1 << 64, (2, width), np.uint64)
+    for i in range(0, len(digests), 4096):
+        h = digests[i : i + 4096, None] * (keys[0] | np.uint64(1)) ^ keys[1]
+        h = (h ^ (h >> np.uint64(32))) * np.uint64(0x9E3779B97F4A7C15)
+        low = h.min(axis=0)
+        out = np.minimum(out, low) if i else low
+    return out
+
+
+def tagged(docs: DataFrame, words: int, names: tuple[str, str, str]) -> DataFrame:
+    """docs with a long doc_id, the class of its shingle set (texts of equal sets share it), and its band keys."""
+
+    schema = StructType([*docs.schema, StructField(names[0], LongType()), StructField(names[1], LongType()), StructField(names[2], ArrayType(LongType()))])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for b in slices(whole, "text"):
+                classes, sigs = [], []
+                for t in b.column(b.schema.get_field_index("text")).to_pylist():
+                    d = shingle_digests(t, words)
+                    classes.append(xxhash.xxh3_64_intdigest(d.tobytes(), SEED))
+                    sigs.append(minima(d))
+                keys = band_keys(np.array(sigs), BANDS)
+                at = pa.array(np.arange(0, keys.size + 1, BANDS, dtype=np.int32))
+                # the long doc_id comes in as the last column
+                own = [pa.array(np.array(classes, np.uint64).view(np.int64)), pa.ListArray.from_arrays(at, pa.array(keys.ravel()))]
+                yield pa.RecordBatch.from_arrays([*b.columns, *own], names=schema.names)
+
+    return docs.withColumn(names[0], F.col("doc_id").cast("long")).mapInArrow(run, schema)
+
+
 def stage_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps, of each component, the document with the smallest doc_id (all rows of that doc_id's first text); rows without doc_id stay."""
+    """Keeps, of texts joined by steps of similarity 0.8 or more in five-word shingles, the one of smallest doc_id; rows without doc_id stay."""
     return keep_one(docs)
 
 
-def keep_one(docs: DataFrame, radius: int = 3, words: int = 3) -> DataFrame:
-    """Docs without those whose component has a smaller doc_id; repeated rows of one doc_id are cut to one."""
-    gone = near_duplicates(docs, radius, words).where("component_id < doc_id").select("doc_id").distinct()
-    kept = docs.join(gone, "doc_id", "left_anti")
-    named = kept.where("doc_id is not null").dropDuplicates(["doc_id"])
-    return named.unionByName(kept.where("doc_id is null")).select(*map(quoted, docs.columns))
+def keep_one(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY, hot: int = HOT_TEXTS) -> DataFrame:
+    """Docs with one row of each component of near-equal texts; repeated rows of one doc_id are cut to one.
 
+    Candidates share a band of MinHash minima and are linked where the exact Jaccard similarity of their shingles is at
+    least ``similarity``. Texts are told apart by doc_id and shingle set, so rows that clash in doc_id lose only their own.
+    """
+    doc, cls, keys = names = tuple(free_name(docs, n) for n in ("_doc", "_class", "_keys"))
+    rows, _ = written(tagged(docs, words, names), "tagged-documents")
+    named = rows.where(F.col(doc).isNotNull())
+    classes, _ = written(named.groupBy(F.col(cls).alias("h1")).agg(F.min(doc).alias("doc"), F.first(keys).alias("keys")), "text-classes")
+    shared, _ = written(shared_keys(classes), "shared-text-bands")
+    asked = shared.select("id").distinct().join(classes.select(F.col("h1").alias("id"), "doc"), "id")
+    texts = named.select(F.col(doc).alias("doc"), F.col(cls).alias("id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("line")).join(asked, ["doc", "id"])
+    comp = connected_components(links(shared, texts, similarity, words, hot, word_shingles, word_histograms))
+    roots = classes.join(comp, classes.h1 == comp.node, "left").select("doc", "h1", F.coalesce("root", "h1").alias("root"))
+    first = roots.groupBy("root").agg(F.min(F.struct("doc", "h1")).alias("keep")).select(F.col("keep.doc").alias(doc), F.col("keep.h1").alias(cls))
+    kept = named.join(first, [doc, cls], "left_semi").dropDuplicates([doc, cls])
+    return kept.select(*map(quoted, docs.columns)).unionByName(rows.where(F.col(doc).isNull()).select(*map(quoted, docs.columns)))

@@ -152,6 +152,38 @@ def test_near_dedup_odd_rows(odd, clash, none):
     assert simhash.near_duplicates(none).count() == 0 and simhash.keep_one(none).count() == 0
 
 
+def edited(rng, n, similarity):
+    """A text of n words and a copy with words changed until five-word similarity is just above ``similarity``."""
+    a = [f"{rng.getrandbits(24):x}" for _ in range(n)]
+    b, sets = list(a), simhash.word_shingles(" ".join(a), 5)
+    for i in rng.sample(range(n), n):
+        c = [*b[:i], "new", *b[i + 1 :]]
+        if lines.jaccard(sets, simhash.word_shingles(" ".join(c), 5)) >= similarity:
+            b = c
+    return " ".join(a), " ".join(b)
+
+
+def test_stage_drops_near_copies_by_five_word_similarity(spark):
+    rng = random.Random(6)
+    pairs = [edited(rng, n, s) for n in (30, 60, 100, 300, 1000) for s in (0.8, 0.9) for _ in range(4)]
+    far = [edited(rng, 100, 0.6) for _ in range(6)]
+    assert all(lines.jaccard(*(simhash.word_shingles(t, 5) for t in p)) < 0.8 for p in far)
+    docs = [t for p in pairs + far for t in p]
+    df = spark.createDataFrame(list(enumerate(docs)), "doc_id long, text string")
+    want = set(range(0, 2 * len(pairs), 2)) | set(range(2 * len(pairs), len(docs)))
+    assert {r.doc_id for r in simhash.stage_near_dedup(spark, df, SF).collect()} == want
+    # groups over two texts are split, with the same result
+    chain = [(i, " ".join(f"w{j}" for j in range(3 * i, 100 + 3 * i))) for i in range(12)]
+    df = spark.createDataFrame(chain, "doc_id long, text string")
+    assert [r.doc_id for r in simhash.keep_one(df).collect()] == [r.doc_id for r in simhash.keep_one(df, hot=2).collect()] == [0]
+
+
+def test_clashing_ids_keep_their_own_texts(spark):
+    copy, other = " ".join(f"a{i}" for i in range(50)), " ".join(f"b{i}" for i in range(50))
+    df = spark.createDataFrame([(1, copy), (2, copy), (2, other), (2, other)], "doc_id long, text string")
+    assert sorted(map(tuple, simhash.keep_one(df).collect())) == [(1, copy), (2, other)]
+
+
 # -- 2 ------------------------------------------------------------------------------------------------------------
 
 
