@@ -9,6 +9,9 @@ Texts of candidates are fetched in a second pass over the documents, behind a bi
 same smallest line form one group, in which a breadth-first search reaches each line once, so no list of all pairs arises.
 Large groups are split into chunks that meet one another.
 
+A changed character in mid-line changes five shingles: 0.8 is reached from 49 characters on, in shorter lines near the
+ends only. A changed word needs more.
+
 Cases: blank lines always stay; null texts stay null; a document all of whose lines go has an empty text; rows without
 doc_id stay as they are; repeated rows of one doc_id count as one document; an empty table gives an empty result; extra
 columns are kept.
@@ -29,10 +32,10 @@ from pyspark.sql.types import LongType, StructField, StructType
 from .common import drop_path, free_name, run_bounds, slices, sorted_runs, table, with_length, written
 from .components import connected_components
 
-SHINGLE = 8
+SHINGLE = 5
 THRESHOLD = 0.8
-BANDS = 10
-ROWS = 4
+BANDS = 14
+ROWS = 5
 #: Hashes of lines that a task remembers, to send a line's bands once.
 SEEN = 200_000
 #: Bits of the map of candidate lines (a fixed number of bytes on the driver and in each worker).
@@ -69,7 +72,7 @@ def jaccard(a: frozenset, b: frozenset) -> float:
     return both / (len(a) + len(b) - both)
 
 
-def signatures(lines: list[str], k: int = SHINGLE, width: int = BANDS * ROWS) -> np.ndarray:
+def signatures(lines: list[str], k: int = SHINGLE, width: int = 40) -> np.ndarray:
     """(lines, width) minima of one hash a shingle, dealt over ``width`` bins; worked on in pieces of about STEP characters."""
     out = [piece_signatures(lines[a:b], k, width) for a, b in pieces(lines)]
     return np.concatenate(out) if out else np.zeros((0, width), np.uint32)

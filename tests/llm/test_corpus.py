@@ -339,6 +339,26 @@ def test_lines_against_brute_force(spark):
     assert {r.doc_id: r.text for r in lines.without_lines(df, lines.dropped_lines(df, hot=10)).collect()} == got
 
 
+def test_short_lines_with_one_edit(spark):
+    rng = random.Random(12)
+    made = [("they wende to the blest haoner a ou thinstsh ershshor.", "they wende to the blest haoner of ou thinstsh ershshor.", True)]
+    for size in range(30, 81):
+        words = ""
+        while len(words) < size:
+            words += "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randrange(3, 8))) + " "
+        a = lines.normal(words[: size - 1] + ".")
+        mid = len(a) // 2
+        made.append((a, a[:mid] + "Q" + a[mid + 1 :], len(a) >= 49))
+        ws = a.split()
+        ws[0] = "X"
+        made.append((a[::-1], " ".join(ws)[::-1], None))
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(t for a, b, _ in made for t in (a, b))], "doc_id long, text string")
+    got = {r.doc_id: r.text for r in lines.without_lines(df, lines.dropped_lines(df)).collect()}
+    for i, (a, b, near) in enumerate(made):
+        same = lines.jaccard(lines.shingles(a, 5), lines.shingles(b, 5)) >= 0.8
+        assert near in (None, same) and got[2 * i] == a and got[2 * i + 1] == ("" if same else b), (a, b)
+    assert sum(got[i] == "" for i in got) > 40
+
 def test_minhash_estimates_jaccard():
     rng = random.Random(9)
     words = [f"{rng.getrandbits(30):x}" for _ in range(300)]
