@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, replace
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -85,28 +86,49 @@ def cross_tag(pts: DataFrame, k: int, same: bool = False, metric: Metric = P.EUC
         r = max(r * 2, dom.unit)
 
 
-def greedy_matching(pts: DataFrame, metric: Metric = P.EUCLID, max_rounds: int = 64) -> DataFrame:
+def greedy_matching(pts: DataFrame, metric: Metric = P.EUCLID, rest: int = 1_000) -> DataFrame:
     """(lo, hi, cmp): the closest pair leaves, again and again, until at most one point is left.
 
-    In every round all pairs that are each other's nearest leave at once: nothing outside can come between them.
+    In every round all pairs that are each other's nearest leave at once: nothing outside can come between them. Ties
+    can leave one such pair a round, so the last ``rest`` points are matched over all their pairs, in order.
     """
     left = cut(pts.select("id", *coords(pts)))
-    out = None
-    for _ in range(max_rounds):
-        if left.limit(2).count() < 2:
-            break
-        pairs = cut(P.mutual_pairs(cut(P.all_nearest(left, metric))))
+    out, rounds = None, 0
+    while (n := left.count()) > max(1, rest):
+        pairs = cut(P.mutual_pairs(cut(P.all_nearest(left, metric))).select("lo", "hi", "cmp"))
         out = pairs if out is None else out.unionByName(pairs)
+        rounds += 1
+        if rounds % 32 == 0:
+            out = cut(out)
         left = cut(left.join(pairs.select(F.explode(F.array("lo", "hi")).alias("id")), "id", "left_anti"))
+    if n > 1:
+        last = in_order(P.all_pairs(left, metric).select("lo", "hi", "cmp"))
+        out = last if out is None else out.unionByName(last)
     return out if out is not None else pts.sparkSession.createDataFrame([], "lo long, hi long, cmp double")
 
 
-def single_link(pts: DataFrame, r: float, metric: Metric = P.EUCLID, max_rounds: int = 64) -> DataFrame:
+def in_order(pairs: DataFrame) -> DataFrame:
+    """Takes pairs by (cmp, lo, hi) where neither end is taken yet; one task, for the pairs of few points."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        used: set[int] = set()
+        for b in batches:
+            at = []
+            for i, (lo, hi) in enumerate(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)):
+                if lo not in used and hi not in used:
+                    used.update((lo, hi))
+                    at.append(i)
+            yield b.take(pa.array(at, pa.int64()))
+
+    return cut(pairs.coalesce(1).sortWithinPartitions("cmp", "lo", "hi").mapInArrow(run, pairs.schema))
+
+
+def single_link(pts: DataFrame, r: float, metric: Metric = P.EUCLID) -> DataFrame:
     """(id, cluster): clusters of points joined by steps of at most r; the cluster is its smallest id."""
     pairs = cut(P.grid_pairs(pts, r, metric).select("lo", "hi"))
     both = cut(pairs.unionByName(pairs.select(F.col("hi").alias("lo"), F.col("lo").alias("hi"))))
     label = cut(pts.select("id", F.col("id").alias("cluster")))
-    for _ in range(max_rounds):
+    while True:  # labels only fall, so this ends
         near = both.join(label.select(F.col("id").alias("hi"), "cluster"), "hi").groupBy(F.col("lo").alias("id")).agg(F.min("cluster").alias("c"))
         met = label.join(near, "id", "left").select("id", "cluster", F.least("cluster", F.coalesce("c", "cluster")).alias("c"))
         # a label's own label is at least as small

@@ -185,3 +185,10 @@ def test_plans_prune_and_join_by_key(spark):
     box = in_box(to_points(load(spark, "/root/testdata/sf0.001", "events"), PointSpec("event_id", ("value",))), (10.0,), (20.0,))
     text = box._jdf.queryExecution().executedPlan().toString()
     assert "GreaterThanOrEqual(value,10.0)" in text and "props" not in text.split("ReadSchema")[1]
+
+
+def test_matching_of_even_spacing_is_whole(spark):
+    """Ties leave one mutual pair a round."""
+    line = frame(spark, [(i,) for i in range(400)])
+    assert {(r.lo, r.hi) for r in greedy_matching(line).collect()} == {(i, i + 1) for i in range(0, 400, 2)}
+    assert {(r.lo, r.hi) for r in greedy_matching(line.where("id < 9"), rest=5).collect()} == {(0, 1), (2, 3), (4, 5), (6, 7)}
