@@ -13,12 +13,13 @@ A changed character in mid-line changes five shingles: 0.8 is reached from 49 ch
 ends only. A changed word needs more.
 
 Cases: blank lines always stay; null texts stay null; a document all of whose lines go has an empty text; rows without
-doc_id stay as they are; repeated rows of one doc_id count as one document; an empty table gives an empty result; extra
-columns are kept.
+doc_id stay as they are; repeated rows of one doc_id and text count as one document, rows that clash in doc_id are told
+apart by their text and lose only their own lines; an empty table gives an empty result; extra columns are kept.
 """
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -29,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
-from .common import drop_path, free_name, run_bounds, slices, sorted_runs, table, with_length, written
+from .common import drop_path, free_name, quoted, run_bounds, slices, sorted_runs, table, with_length, written
 from .components import connected_components
 
 SHINGLE = 5
@@ -47,29 +48,25 @@ BUCKETS = 256
 #: Lines of a group beyond which it is split, and salts that its lines are dealt over.
 HOT_GROUP = 4_000
 SALTS = 16
-#: Shingle sets, and shingles in all, kept while a run is searched.
-SETS = 2_000
-PIECES = 1 << 20
+#: Bits that hold a line's number beside its shingles' hashes while those are sorted; the other bits are the hash.
+OWN_BITS = 12
 EMPTY = np.uint32(0xFFFFFFFF)
+#: White space other than a blank or the end of a line.
+ODD_SPACE = tuple(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n")
 
 
 def normal(line: str) -> str:
     return " ".join(line.split())
 
 
-def line_hash(line: str) -> tuple[int, int]:
-    raw = xxhash.xxh3_128_digest(line.encode("utf-8", "surrogatepass"))
-    return int.from_bytes(raw[:8], "big", signed=True), int.from_bytes(raw[8:], "big", signed=True)
+def line_digest(line: str) -> bytes:
+    return xxhash.xxh3_128_digest(line.encode("utf-8", "surrogatepass"))
 
 
-def shingles(line: str, k: int = SHINGLE) -> frozenset[str]:
-    """The set of k-character pieces; a shorter line is one piece."""
-    return frozenset([line[i : i + k] for i in range(len(line) - k + 1)] or [line])
-
-
-def jaccard(a: frozenset, b: frozenset) -> float:
-    both = len(a & b)
-    return both / (len(a) + len(b) - both)
+def halves(digests: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Both halves of 128-bit digests as signed longs."""
+    both = np.frombuffer(b"".join(digests), ">i8").reshape(-1, 2).astype(np.int64)
+    return both[:, 0], both[:, 1]
 
 
 def signatures(lines: list[str], k: int = SHINGLE, width: int = 40) -> np.ndarray:
@@ -112,21 +109,26 @@ def pieces(lines: list[str]) -> Iterator[tuple[int, int]]:
         at = stop
 
 
-def histograms(lines: list[str], k: int = SHINGLE) -> np.ndarray:
-    """(lines, BUCKETS) distinct shingles of each line by bucket of their hash.
-
-    The sum of the smaller counts of two lines bounds their common shingles from above.
-    """
-    out = np.zeros((len(lines), BUCKETS), np.int32)
+def digests(lines: list[str], k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
+    """(flat, bounds): the distinct shingles of each line as sorted 52-bit hashes, those of line i at bounds[i]:bounds[i + 1]."""
+    parts, counts = [], [np.zeros(1, np.int64)]
+    low = np.uint64(64 - OWN_BITS)
     for a, b in pieces(lines):
-        for c in range(a, b, 1 << 16):
-            d = min(b, c + (1 << 16))
+        for c in range(a, b, 1 << OWN_BITS):
+            d = min(b, c + (1 << OWN_BITS))
             h, own = shingle_hashes(lines[c:d], k)
-            key = np.sort((own.astype(np.uint64) << np.uint64(48)) | (h >> np.uint64(16)))
-            key = key[np.r_[True, key[1:] != key[:-1]]] if len(key) else key
-            at = (key >> np.uint64(48)).astype(np.int64) * BUCKETS + (key & np.uint64(BUCKETS - 1)).astype(np.int64)
-            out[c:d] = np.bincount(at, minlength=(d - c) * BUCKETS).reshape(d - c, BUCKETS)
-    return out
+            key = np.sort((own.astype(np.uint64) << low) | (h >> np.uint64(OWN_BITS)))
+            key = key[np.r_[True, key[1:] != key[:-1]]]
+            counts.append(np.bincount((key >> low).astype(np.int64), minlength=d - c))
+            parts.append(key & ((np.uint64(1) << low) - np.uint64(1)))
+    return np.concatenate(parts) if parts else np.zeros(0, np.uint64), np.cumsum(np.concatenate(counts))
+
+
+def histograms(flat: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    """(lines, BUCKETS) shingles of each line by bucket; the sum of the smaller counts of two lines bounds what they share."""
+    n = len(bounds) - 1
+    own = np.repeat(np.arange(n), np.diff(bounds))
+    return np.bincount(own * BUCKETS + (flat & np.uint64(BUCKETS - 1)).astype(np.int64), minlength=n * BUCKETS).astype(np.int32).reshape(n, BUCKETS)
 
 
 def piece_signatures(lines: list[str], k: int, width: int) -> np.ndarray:
@@ -159,49 +161,65 @@ def band_keys(sig: np.ndarray, bands: int = BANDS) -> np.ndarray:
     return h.view(np.int64)
 
 
-def split_lines(text: str) -> Iterator[tuple[int, str]]:
+def tidy(text: str) -> bool:
+    """Whether every line is its own normal form; told by a few searches in the whole text."""
+    return not ("  " in text or " \n" in text or "\n " in text or text[0] == " " or text[-1] == " " or any(c in text for c in ODD_SPACE))
+
+
+def split_lines(text: str) -> list[tuple[int, str]]:
     """(number, normal form) of the lines that are not blank."""
-    for i, line in enumerate(text.split("\n")):
-        s = normal(line)
-        if s:
-            yield i, s
+    lines = text.split("\n")
+    if text and not tidy(text):
+        lines = map(normal, lines)
+    return [(i, s) for i, s in enumerate(lines) if s]
+
+
+def text_mark(text: str) -> int:
+    """31 bits that tell texts of rows with one doc_id apart; mark_column() is the same in Spark."""
+    return zlib.crc32(text.encode("utf-8", "surrogatepass")) >> 1
+
+
+def mark_column(text: str) -> F.Column:
+    return F.shiftright(F.crc32(F.col(quoted(text)).cast("string").cast("binary")), 1).cast("int")
 
 
 def hashed_lines(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, k: int = SHINGLE) -> DataFrame:
-    """(h1, h2, doc_id, line_no, keys): every line that is not blank; band keys at its first sight in a task."""
+    """(h1, h2, doc_id, mark, line_no, keys): every line that is not blank; band keys at its first sight in a task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: set[tuple[int, int]] = set()
+        seen: set[bytes] = set()
         for whole in batches:
             for b in slices(whole, "text", 2 << 20):
-                h1, h2, doc, no, fresh, at = [], [], [], [], [], []
+                raw, doc, mark, no, fresh, at = [], [], [], [], [], []
                 for d, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                     if not t:
                         continue
-                    for i, s in split_lines(t):
-                        h = line_hash(s)
+                    found = split_lines(t)
+                    for i, s in found:
+                        h = line_digest(s)
                         if h not in seen:
                             if len(seen) >= SEEN:
                                 seen.clear()
                             seen.add(h)
                             fresh.append(s)
-                            at.append(len(h1))
-                        h1.append(h[0])
-                        h2.append(h[1])
-                        doc.append(d)
+                            at.append(len(raw))
+                        raw.append(h)
                         no.append(i)
-                if not h1:
+                    doc += [d] * len(found)
+                    mark += [text_mark(t)] * len(found)
+                if not raw:
                     continue
-                count = np.zeros(len(h1) + 1, np.int32)
+                count = np.zeros(len(raw) + 1, np.int32)
                 flat = np.zeros(0, np.int64)
                 if fresh:
                     flat = band_keys(signatures(fresh, k, bands * rows), bands).ravel()
                     count[np.array(at) + 1] = bands
                 keys = pa.ListArray.from_arrays(pa.array(np.cumsum(count, dtype=np.int32)), pa.array(flat))
-                yield pa.RecordBatch.from_arrays([pa.array(h1, pa.int64()), pa.array(h2, pa.int64()), pa.array(doc, pa.int64()), pa.array(no, pa.int32()), keys], ["h1", "h2", "doc_id", "line_no", "keys"])
+                h1, h2 = halves(raw)
+                yield pa.RecordBatch.from_arrays([pa.array(h1), pa.array(h2), pa.array(doc, pa.int64()), pa.array(mark, pa.int32()), pa.array(no, pa.int32()), keys], ["h1", "h2", "doc_id", "mark", "line_no", "keys"])
 
     src = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return src.mapInArrow(run, "h1 long, h2 long, doc_id long, line_no int, keys array<long>")
+    return src.mapInArrow(run, "h1 long, h2 long, doc_id long, mark int, line_no int, keys array<long>")
 
 
 def shared_keys(lines: DataFrame) -> DataFrame:
@@ -263,24 +281,19 @@ def candidate_texts(docs: DataFrame, seen_map: np.ndarray, bits: int = MAP_BITS)
         sent: set[int] = set()
         for whole in batches:
             for b in slices(whole, "text", 2 << 20):
-                ids, lines = [], []
-                for t in b.column(0).to_pylist():
-                    if t:
-                        for _, s in split_lines(t):
-                            ids.append(line_hash(s)[0])
-                            lines.append(s)
-                if not ids:
+                lines = [s for t in b.column(0).to_pylist() if t for _, s in split_lines(t)]
+                if not lines:
                     continue
-                a = np.array(ids, np.int64)
+                a, _ = halves(list(map(line_digest, lines)))
                 bit = np.mod(a, bits)
                 bucket, place = bitmap_place(bit)
                 hit = (on[bucket, place >> 3] >> (place & 7)) & 1 == 1
-                take = []
-                for i in np.flatnonzero(hit).tolist():
-                    if ids[i] not in sent:
+                take, at = [], np.flatnonzero(hit)
+                for i, h in zip(at.tolist(), a[at].tolist(), strict=True):
+                    if h not in sent:
                         if len(sent) >= SEEN:
                             sent.clear()
-                        sent.add(ids[i])
+                        sent.add(h)
                         take.append(i)
                 if take:
                     yield pa.RecordBatch.from_arrays([pa.array(a[take]), pa.array([lines[i] for i in take], pa.string())], ["id", "line"])
@@ -296,45 +309,66 @@ def bitmap_place(bit: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def at_most(mine: np.ndarray, others: np.ndarray) -> np.ndarray:
-    """Upper bounds of the Jaccard similarity of a line and others, from histograms (one more for a hash collision)."""
-    both = np.minimum(mine, others).sum(axis=-1) + 1
+    """Upper bounds of the Jaccard similarity of lines, from histograms."""
+    both = np.minimum(mine, others).sum(axis=-1)
     return both / np.maximum(mine.sum(axis=-1) + others.sum(axis=-1) - both, 1)
 
 
-def link_lines(lines: list[str], ids: list[int], hist: np.ndarray, threshold: float, k: int, cut: Callable = shingles) -> tuple[list[int], list[int]]:
-    """Edges of a forest over the links of one group: a breadth-first search that reaches each line once."""
-    sets: dict[int, frozenset] = {}
-    held = 0
+def similarity(x: np.ndarray, y: np.ndarray) -> float:
+    """The Jaccard similarity of two sorted arrays of distinct hashes."""
+    if len(x) > len(y):
+        x, y = y, x
+    at = np.searchsorted(y, x)
+    at[at == len(y)] = 0
+    both = int((y[at] == x).sum())
+    return both / (len(x) + len(y) - both)
 
-    def of(i: int) -> frozenset:
-        nonlocal held
-        if i not in sets:
-            if len(sets) >= SETS or held >= PIECES:
-                sets.clear()
-                held = 0
-            sets[i] = cut(lines[i], k)
-            held += len(sets[i])
-        return sets[i]
 
-    left = np.arange(len(lines))
+def link_lines(flat: np.ndarray, bounds: np.ndarray, hist: np.ndarray, front: list[int], left: np.ndarray, threshold: float) -> tuple[list[int], list[int]]:
+    """Edges, as row numbers, of a forest over the links of one group: a breadth-first search from ``front`` that reaches each row of ``left`` once."""
+    at = bounds.tolist()
     a: list[int] = []
     b: list[int] = []
-    while len(left) > 1:
-        front, left = [int(left[0])], left[1:]
-        while front and len(left):
-            f = front.pop()
-            gone = [p for p in np.flatnonzero(at_most(hist[f], hist[left]) >= threshold).tolist() if jaccard(of(f), of(int(left[p]))) >= threshold]
-            for p in gone:
-                j = int(left[p])
-                a.append(ids[f])
-                b.append(ids[j])
-                front.append(j)
-            if gone:
-                left = np.delete(left, gone)
+    while len(left):
+        if not front:
+            front, left = [int(left[0])], left[1:]
+        f = front.pop()
+        mine = flat[at[f] : at[f + 1]]
+        maybe = np.flatnonzero(at_most(hist[f], hist[left]) >= threshold)
+        gone = [p for p, j in zip(maybe.tolist(), left[maybe].tolist(), strict=True) if similarity(mine, flat[at[j] : at[j + 1]]) >= threshold]
+        if gone:
+            new = left[gone].tolist()
+            a += [f] * len(new)
+            b += new
+            front += new
+            left = np.delete(left, gone)
+    return a, b
+
+
+def links_in_runs(starts: np.ndarray, flat: np.ndarray, bounds: np.ndarray, threshold: float) -> tuple[list[int], list[int]]:
+    """Edges, as row numbers, inside runs of rows: all rows meet the first of their run at once; only runs that this leaves open are searched on."""
+    hist = histograms(flat, bounds)
+    size = np.diff(starts)
+    first = np.repeat(starts[:-1], size)
+    rows = np.arange(len(first))
+    ask = rows[rows != first]
+    ask = np.concatenate([c[at_most(hist[c], hist[first[c]]) >= threshold] for c in np.array_split(ask, max(1, len(ask) // 4096))])
+    at = bounds.tolist()
+    near = [(f, j) for f, j in zip(first[ask].tolist(), ask.tolist(), strict=True) if similarity(flat[at[f] : at[f + 1]], flat[at[j] : at[j + 1]]) >= threshold]
+    a, b = [f for f, _ in near], [j for _, j in near]
+    met = np.zeros(len(first), bool)
+    met[first] = True
+    met[b] = True
+    left = np.add.reduceat(~met, starts[:-1])
+    for r in np.flatnonzero((left > 0) & (size > 2)).tolist():
+        run = np.arange(starts[r], starts[r + 1])
+        x, y = link_lines(flat, bounds, hist, run[met[run]][1:].tolist(), run[~met[run]], threshold)
+        a += x
+        b += y
     return a, b
 
 
-def groups(shared: DataFrame, once: DataFrame, threshold: float, k: int, hot: int, cut: Callable = shingles) -> tuple[DataFrame, DataFrame | None]:
+def groups(shared: DataFrame, once: DataFrame, threshold: float, k: int, hot: int, cut: Callable = digests) -> tuple[DataFrame, DataFrame | None]:
     """((rep, u, a, id, line) rows whose groups are searched one by one, (a, b) edges found on the way or None).
 
     A group over ``hot`` lines is split: its lines are first compared with its smallest line alone, wherever they are.
@@ -352,13 +386,14 @@ def groups(shared: DataFrame, once: DataFrame, threshold: float, k: int, hot: in
     first = members.where("id = rep").select("rep", F.col("line").alias("rep_line"), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
 
     def star(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rep, mine = None, frozenset()
+        rep, mine = None, np.zeros(0, np.uint64)
         for b in batches:
             near = []
-            for r, line, rep_line in zip(*(b.column(c).to_pylist() for c in (0, 2, 3)), strict=True):
+            flat, bounds = cut(b.column(2).to_pylist(), k)
+            for i, (r, rep_line) in enumerate(zip(b.column(0).to_pylist(), b.column(3), strict=True)):
                 if r != rep:
-                    rep, mine = r, cut(rep_line, k)
-                near.append(jaccard(mine, cut(line, k)) >= threshold)
+                    rep, mine = r, cut([rep_line.as_py()], k)[0]
+                near.append(similarity(mine, flat[bounds[i] : bounds[i + 1]]) >= threshold)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(near, pa.bool_())], ["rep", "id", "near"])
 
     asked = members.withColumn("salt", salt).join(first, ["rep", "salt"]).select("rep", "id", "line", "rep_line")
@@ -374,29 +409,16 @@ def groups(shared: DataFrame, once: DataFrame, threshold: float, k: int, hot: in
     return plain.unionByName(rest.unionByName(all_).dropDuplicates(["rep", "u", "a", "id"])), told.where("near and rep <> id").select(F.col("rep").alias("a"), F.col("id").alias("b"))
 
 
-def links(shared: DataFrame, texts: DataFrame, threshold: float, k: int, hot: int = HOT_GROUP, cut: Callable = shingles, count: Callable = histograms) -> DataFrame:
-    """(a, b) edges between ids of lines that are similar enough; ``cut`` gives a line's pieces, ``count`` their histograms."""
+def links(shared: DataFrame, texts: DataFrame, threshold: float, k: int, hot: int = HOT_GROUP, cut: Callable = digests) -> DataFrame:
+    """(a, b) edges between ids of lines that are similar enough; ``cut`` gives the sorted hashes of lines' pieces."""
     names = ["rep", "u", "a"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in sorted_runs(batches, names):
-            at = run_bounds([t.column(c).to_numpy() for c in names]).tolist()
-            ids, lines = t.column("id").to_pylist(), t.column("line").to_pylist()
-            hist = count(lines, k)
-            a: list[int] = []
-            b: list[int] = []
-            two = np.array([s for s, e in zip(at, at[1:], strict=False) if e - s == 2], np.int64)
-            for i in two[at_most(hist[two], hist[two + 1]) >= threshold].tolist():
-                if jaccard(cut(lines[i], k), cut(lines[i + 1], k)) >= threshold:
-                    a.append(ids[i])
-                    b.append(ids[i + 1])
-            for s, e in zip(at, at[1:], strict=False):
-                if e - s > 2:
-                    x, y = link_lines(lines[s:e], ids[s:e], hist[s:e], threshold, k, cut)
-                    a.extend(x)
-                    b.extend(y)
+            ids = t.column("id").to_numpy()
+            a, b = links_in_runs(run_bounds([t.column(c).to_numpy() for c in names]), *cut(t.column("line").to_pylist(), k), threshold)
             if a:
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+                yield pa.RecordBatch.from_arrays([pa.array(ids[a]), pa.array(ids[b])], ["a", "b"])
 
     rows, known = groups(shared, texts.dropDuplicates(["id"]), threshold, k, hot, cut)
     met = rows.repartition(*names).sortWithinPartitions(*names, "id").mapInArrow(run, "a long, b long")
@@ -404,14 +426,15 @@ def links(shared: DataFrame, texts: DataFrame, threshold: float, k: int, hot: in
 
 
 def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, k: int = SHINGLE, hot: int = HOT_GROUP) -> DataFrame:
-    """(doc_id, gone array<int>): the numbers of the lines that go, for documents that lose any."""
+    """(doc_id, mark, gone array<int>): the numbers of the lines that go, for documents that lose any."""
     spark = docs.sparkSession
     lines, lines_path = written(hashed_lines(docs, bands, rows, k), "lines")
     shared, shared_path = written(shared_keys(lines), "shared-bands")
     texts = candidate_texts(docs, candidate_map(shared))
     comp = connected_components(links(shared, texts, threshold, k, hot))
-    # (doc_id, line_no) as one number, so that minima stay in hash aggregates
-    occ = lines.select("h1", "h2", "doc_id", "line_no", (F.col("doc_id").cast("decimal(20,0)") * F.lit(1 << 31).cast("decimal(11,0)") + F.col("line_no")).cast("decimal(38,0)").alias("place"))
+    # (doc_id, mark, line_no) as one number, so that minima stay in hash aggregates
+    inside = F.shiftleft(F.col("mark").cast("long"), 31) + F.col("line_no")
+    occ = lines.select("h1", "h2", "doc_id", "mark", "line_no", (F.col("doc_id").cast("decimal(19,0)") * F.lit(1 << 62).cast("decimal(19,0)") + inside.cast("decimal(19,0)")).cast("decimal(38,0)").alias("place"))
     # one shuffle by the first half of the hash serves classes and links; classes whose second halves differ are left alone
     classes = occ.groupBy("h1").agg(F.min("place").alias("keep"), F.count("*").alias("n"), F.min("h2").alias("low"), F.max("h2").alias("high")).where("low = high")
     named = classes.join(comp.hint("shuffle_hash"), classes.h1 == comp.node, "left").where("n > 1 or root is not null").select("h1", "keep", "root")
@@ -419,7 +442,7 @@ def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BA
     first = marked.where("root is not null").groupBy("root").agg(F.min("keep").alias("keep"))
     kept = marked.where("root is not null").select("h1", "root").join(first, "root").select("h1", "keep").unionByName(marked.where("root is null").select("h1", "keep"))
     gone = occ.join(kept.hint("shuffle_hash"), "h1").where(F.col("place") != F.col("keep"))
-    out, _ = written(gone.groupBy("doc_id").agg(F.collect_set("line_no").alias("gone")), "dropped-lines")
+    out, _ = written(gone.groupBy("doc_id", "mark").agg(F.collect_set("line_no").alias("gone")), "dropped-lines")
     drop_path(spark, lines_path)
     drop_path(spark, shared_path)
     return out
@@ -427,8 +450,9 @@ def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BA
 
 def without_lines(docs: DataFrame, gone: DataFrame, counts: bool = False) -> DataFrame:
     """docs with the lines of ``gone`` cut out of text; with ``counts`` also n_lines and n_dropped."""
-    doc, drop = free_name(docs, "_doc"), free_name(docs, "_gone")
-    joined = docs.join(gone.select(F.col("doc_id").alias(doc), F.col("gone").alias(drop)).hint("shuffle_hash"), docs["doc_id"].cast("long") == F.col(doc), "left").drop(doc)
+    doc, mark, drop = (free_name(docs, n) for n in ("_doc", "_mark", "_gone"))
+    named = gone.select(F.col("doc_id").alias(doc), F.col("mark").alias(mark), F.col("gone").alias(drop))
+    joined = docs.join(named.hint("shuffle_hash"), (docs["doc_id"].cast("long") == F.col(doc)) & (mark_column("text") == F.col(mark)), "left").drop(doc, mark)
     columns = docs.columns
     schema = StructType([*docs.schema, *([StructField("n_lines", LongType()), StructField("n_dropped", LongType())] if counts else [])])
 

@@ -28,7 +28,7 @@ from pyspark.sql.types import ArrayType, LongType, StructField, StructType
 
 from .common import free_name, quoted, run_bounds, slices, sorted_runs, table, written
 from .components import connected_components
-from .lines import BUCKETS, band_keys, links, shared_keys
+from .lines import band_keys, links, shared_keys
 
 BITS = 64
 SEED = 42
@@ -287,11 +287,10 @@ def shingle_digests(text: str | None, words: int) -> np.ndarray:
     return np.unique(np.array([digest(s, SEED) for s in word_shingles(text, words)], np.uint64))
 
 
-def word_histograms(texts: list[str], words: int) -> np.ndarray:
-    """(texts, BUCKETS) distinct word shingles of each text by bucket of their digest."""
-    if not texts:
-        return np.zeros((0, BUCKETS), np.int32)
-    return np.stack([np.bincount((shingle_digests(t, words) & np.uint64(BUCKETS - 1)).astype(np.int64), minlength=BUCKETS) for t in texts]).astype(np.int32)
+def word_digests(texts: list[str], words: int) -> tuple[np.ndarray, np.ndarray]:
+    """(flat, bounds): the distinct word shingles of each text as sorted hashes."""
+    each = [shingle_digests(t, words) for t in texts]
+    return np.concatenate(each) if each else np.zeros(0, np.uint64), np.cumsum([0, *map(len, each)])
 
 
 def minima(digests: np.ndarray, width: int = BANDS * ROWS) -> np.ndarray:
@@ -345,7 +344,7 @@ def keep_one(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY
     shared, _ = written(shared_keys(classes), "shared-text-bands")
     asked = shared.select("id").distinct().join(classes.select(F.col("h1").alias("id"), "doc"), "id")
     texts = named.select(F.col(doc).alias("doc"), F.col(cls).alias("id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("line")).join(asked, ["doc", "id"])
-    comp = connected_components(links(shared, texts, similarity, words, hot, word_shingles, word_histograms))
+    comp = connected_components(links(shared, texts, similarity, words, hot, word_digests))
     roots = classes.join(comp, classes.h1 == comp.node, "left").select("doc", "h1", F.coalesce("root", "h1").alias("root"))
     first = roots.groupBy("root").agg(F.min(F.struct("doc", "h1")).alias("keep")).select(F.col("keep.doc").alias(doc), F.col("keep.h1").alias(cls))
     kept = named.join(first, [doc, cls], "left_semi").dropDuplicates([doc, cls])

@@ -158,7 +158,7 @@ def edited(rng, n, similarity):
     b, sets = list(a), simhash.word_shingles(" ".join(a), 5)
     for i in rng.sample(range(n), n):
         c = [*b[:i], "new", *b[i + 1 :]]
-        if lines.jaccard(sets, simhash.word_shingles(" ".join(c), 5)) >= similarity:
+        if jaccard(sets, simhash.word_shingles(" ".join(c), 5)) >= similarity:
             b = c
     return " ".join(a), " ".join(b)
 
@@ -167,7 +167,7 @@ def test_stage_drops_near_copies_by_five_word_similarity(spark):
     rng = random.Random(6)
     pairs = [edited(rng, n, s) for n in (30, 60, 100, 300, 1000) for s in (0.8, 0.9) for _ in range(4)]
     far = [edited(rng, 100, 0.6) for _ in range(6)]
-    assert all(lines.jaccard(*(simhash.word_shingles(t, 5) for t in p)) < 0.8 for p in far)
+    assert all(jaccard(*(simhash.word_shingles(t, 5) for t in p)) < 0.8 for p in far)
     docs = [t for p in pairs + far for t in p]
     df = spark.createDataFrame(list(enumerate(docs)), "doc_id long, text string")
     want = set(range(0, 2 * len(pairs), 2)) | set(range(2 * len(pairs), len(docs)))
@@ -293,6 +293,14 @@ def test_few_vectors(spark):
 # -- 5 ------------------------------------------------------------------------------------------------------------
 
 
+def shingles(line, k=5):
+    return frozenset([line[i : i + k] for i in range(len(line) - k + 1)] or [line])
+
+
+def jaccard(a, b):
+    return len(a & b) / len(a | b)
+
+
 def brute_lines(docs):
     first = {}
     for d, t in docs:
@@ -300,7 +308,7 @@ def brute_lines(docs):
             first.setdefault(s, (d, i))
             first[s] = min(first[s], (d, i))
     names = list(first)
-    sets = [lines.shingles(s) for s in names]
+    sets = [shingles(s) for s in names]
     root = list(range(len(names)))
 
     def find(x):
@@ -311,7 +319,7 @@ def brute_lines(docs):
     for i in range(len(names)):
         for j in range(i):
             lo, hi = sorted((len(sets[i]), len(sets[j])))
-            if lo >= 0.8 * hi and lines.jaccard(sets[i], sets[j]) >= 0.8:
+            if lo >= 0.8 * hi and jaccard(sets[i], sets[j]) >= 0.8:
                 root[find(i)] = find(j)
     keep = {}
     for i, s in enumerate(names):
@@ -355,7 +363,7 @@ def test_short_lines_with_one_edit(spark):
     df = spark.createDataFrame([(i, t) for i, t in enumerate(t for a, b, _ in made for t in (a, b))], "doc_id long, text string")
     got = {r.doc_id: r.text for r in lines.without_lines(df, lines.dropped_lines(df)).collect()}
     for i, (a, b, near) in enumerate(made):
-        same = lines.jaccard(lines.shingles(a, 5), lines.shingles(b, 5)) >= 0.8
+        same = jaccard(shingles(a, 5), shingles(b, 5)) >= 0.8
         assert near in (None, same) and got[2 * i] == a and got[2 * i + 1] == ("" if same else b), (a, b)
     assert sum(got[i] == "" for i in got) > 40
 
@@ -366,7 +374,7 @@ def test_minhash_estimates_jaccard():
         a = " ".join(words)
         b = " ".join(w if i >= change else "zz" for i, w in enumerate(words))
         s = lines.signatures([a, b], width=2048)
-        assert abs((s[0] == s[1]).mean() - lines.jaccard(lines.shingles(a), lines.shingles(b))) < 0.05
+        assert abs((s[0] == s[1]).mean() - jaccard(shingles(a), shingles(b))) < 0.05
     assert lines.signatures([]).shape == (0, 40)
 
 
@@ -601,8 +609,25 @@ def test_histograms_bound_jaccard():
     for _ in range(60):
         words = [f"{rng.getrandbits(16):x}" for _ in range(rng.randrange(1, 60))]
         made += [" ".join(words), " ".join(w if rng.random() < 0.9 else "q" for w in words), " ".join(words * 2)]
-    hist = lines.histograms(made)
+    flat, bounds = lines.digests(made)
+    hist = lines.histograms(flat, bounds)
     for i in range(0, len(made), 5):
         bound = lines.at_most(hist[i], hist)
-        assert all(bound[j] >= lines.jaccard(lines.shingles(made[i]), lines.shingles(made[j])) for j in range(len(made)))
-    assert hist.sum(axis=1).tolist() == [len(lines.shingles(s)) for s in made]
+        assert all(bound[j] >= jaccard(shingles(made[i]), shingles(made[j])) for j in range(len(made)))
+    assert hist.sum(axis=1).tolist() == [len(shingles(s)) for s in made]
+    for i, j in [(rng.randrange(len(made)), rng.randrange(len(made))) for _ in range(300)]:
+        assert lines.similarity(flat[bounds[i] : bounds[i + 1]], flat[bounds[j] : bounds[j + 1]]) == jaccard(shingles(made[i]), shingles(made[j]))
+
+
+def test_lines_in_normal_form():
+    odd = ["a b", " a", "a ", "a  b", "a\tb", "a\u2003b", "a\x85", "a\n b\n", "a\n\nb", "\x1c", "", "a \nb", "\u3000"]
+    for t in odd:
+        assert lines.split_lines(t) == [(i, s) for i, s in enumerate(map(lines.normal, t.split("\n"))) if s], repr(t)
+        assert not t or not lines.tidy(t) or all(x == lines.normal(x) for x in t.split("\n"))
+
+
+def test_clashing_documents_lose_their_own_lines(spark):
+    rows = [(1, "the first line is held by one document\nonly here in the first of these texts"), (5, "the first line is held by one document\nunlike anything else that was written"), (5, "a text of its own that nobody else has\nthe first line is held by one document"), (5, "a text of its own that nobody else has\nthe first line is held by one document")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted((r.doc_id, r.text) for r in lines.without_lines(df, lines.dropped_lines(df)).collect())
+    assert got == [(1, rows[0][1]), (5, "a text of its own that nobody else has"), (5, "a text of its own that nobody else has"), (5, "unlike anything else that was written")]
