@@ -9,13 +9,15 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a local folder only where the session names none."""
+    """spark.checkpoint.dir of the session; a local folder only where a local session names none."""
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if named:
         return named
     known = spark.sparkContext._jsc.sc().getCheckpointDir()
     if known.isDefined():
         return known.get()
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="pairloom-shared-"))
     return spark.sparkContext._jsc.sc().getCheckpointDir().get()
 
