@@ -6,7 +6,8 @@ piece gives way to two unpacked pieces that fit the expanded gap more tightly. P
 so ties cost nothing and any piece of a length stands for the others.
 
 The tokenizer lower-cases and drops white space, so a text falls into words that encode by themselves; words met before
-are looked up, new ones are encoded together. A text with characters outside the plain range goes through the tokenizer whole.
+are looked up, new ones are encoded together. A text with characters outside the plain range, or that spells out one of the
+tokenizer's added tokens (which then stands for that token, as in the library), goes through the tokenizer whole.
 
 Cases: a null or empty text is its end id alone; repeated rows are packed once each; an empty table gives an empty
 result; extra columns are ignored.
@@ -24,6 +25,7 @@ from collections.abc import Iterator
 import numpy as np
 from pairloom import _tokenizer_assets
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -52,7 +54,7 @@ class WordTokenizer:
         from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
-        self.whole.encode_special_tokens = True
+        self.special = [t.content for t in self.whole.get_added_tokens_decoder().values()]
         self.ends = np.zeros(self.whole.get_vocab_size() + 1, bool)
         for token, i in self.whole.get_vocab().items():
             self.ends[i] = token.endswith("</w>")
@@ -60,7 +62,7 @@ class WordTokenizer:
         self.cache: dict[str, bytes] = {}
 
     def encode(self, text: str) -> bytes:
-        if not self.plain or UNPLAIN.search(text):
+        if not self.plain or self.spelled(text) or UNPLAIN.search(text):
             return np.array(self.whole.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
         if len(text) <= SEGMENT:
             return self.encode_words(WORDS.findall(text.lower()))
@@ -74,6 +76,10 @@ class WordTokenizer:
             at = stop
         return b"".join(out)
 
+    def spelled(self, text: str) -> bool:
+        """Whether an added token is spelled out, which the tokenizer takes as that token."""
+        return any(t in text for t in self.special)
+
     def learn(self, words: list[str]) -> None:
         """Encodes words not met before in one call and cuts the ids at word ends."""
         if not words:
@@ -121,11 +127,14 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = E
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tok = tokenizer(path)
+        ctx = TaskContext.get()
+        row = (ctx.partitionId() if ctx else 0) << 40
         for whole in batches:
             for b in slices(whole, "text", 4 << 20):
                 ids, no, start, length, crc, salt = [], [], [], [], [], []
                 for doc, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                     raw = tok.encode(text or "") + tail
+                    row += 1
                     for k, at in enumerate(range(0, len(raw), 4 * capacity)):
                         part = raw[at : at + 4 * capacity]
                         ids.append(doc)
@@ -133,7 +142,7 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = E
                         start.append(at // 4)
                         length.append(len(part) // 4)
                         crc.append(zlib.crc32(part))
-                        salt.append(zlib.crc32(struct.pack("<qqI", doc or 0, k, crc[-1])))
+                        salt.append(zlib.crc32(struct.pack("<qq", row, k)))  # repeated rows are dealt apart
                 yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(no, pa.int32()), *(pa.array(x, pa.int64()) for x in (start, length, crc, salt))], ["doc_id", "piece", "start", "length", "ids_crc32", "salt"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
