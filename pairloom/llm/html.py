@@ -26,7 +26,8 @@ from .common import slices, table
 # Element names by their role.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 BLOCK = frozenset("address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol p pre search section summary table tbody td tfoot th thead tr ul".split())
-SILENT = frozenset("script style noscript template head title iframe object svg canvas audio video map math select option button textarea datalist".split())
+SILENT = frozenset("script style noscript template head title iframe object svg canvas audio video map annotation annotation-xml select option button textarea datalist".split())
+IN_HEAD = frozenset("base link meta noscript script style template title".split())
 BOILERPLATE = frozenset("nav header footer aside form menu dialog".split())
 CONTAINERS = frozenset("article main section div body td center form blockquote html".split())
 ROLES = frozenset("navigation banner contentinfo complementary search dialog alert alertdialog menu menubar form".split())
@@ -70,8 +71,17 @@ class Lines(HTMLParser):
             self.end_line()
         del self.stack[at:]
 
+    def end_head(self) -> None:
+        """The head may be left open; the first thing that cannot be in it ends it."""
+        for i, x in enumerate(self.stack[:4]):
+            if x[0] == "head":
+                self.pop_to(i)
+                return
+
     def handle_starttag(self, tag: str, attrs: list[tuple[str, str | None]]) -> None:
         self.tags += 1
+        if self.stack and self.stack[-1][0] == "head" and tag not in IN_HEAD:
+            self.end_head()
         if tag == "br":
             self.text.append(" ")
             return
@@ -104,7 +114,8 @@ class Lines(HTMLParser):
 
     def mark(self, tag: str, attrs: list[tuple[str, str | None]]) -> int:
         if tag in BOILERPLATE and not (tag == "header" and any(x[0] == "article" for x in self.stack)):
-            return 2
+            # a form may wrap the whole page: an article inside it is lifted out
+            return 1 if tag == "form" else 2
         if tag in ("html", "body"):
             return 0
         mark = 0
@@ -139,6 +150,8 @@ class Lines(HTMLParser):
                 return  # a stray inline end does not close a block
 
     def handle_data(self, data: str) -> None:
+        if self.stack and self.stack[-1][0] == "head" and not data.isspace():
+            self.end_head()
         if self.stack and self.stack[-1][3]:
             return
         if self.where is None:
