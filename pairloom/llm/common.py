@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -12,18 +11,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; only where the session names none (as in tests) a local one is made."""
-    sc = spark.sparkContext
-    named = sc.getConf().get("spark.checkpoint.dir")
-    if not named:
-        known = sc._jsc.sc().getCheckpointDir()
-        if known.isDefined():
-            return known.get()
-        named = "file://" + tempfile.mkdtemp(prefix="pairloom-shared-")
-        sc.setCheckpointDir(named)
-    return named
+from ..plans.scratch import shared_dir
 
 
 def scratch_path(spark: SparkSession, name: str) -> str:

@@ -4,8 +4,8 @@ Every language has a codeword; a linear logistic classifier over hashed characte
 language whose codeword has the smallest weighted loss against all predicted bits wins. A small gap between the two
 nearest codewords flags the text as ambiguous.
 
-The fit reads a bounded sample (FIT_ROWS rows of smallest hash with a language, texts up to FIT_CHARS); predictions read
-whole texts.
+The fit reads a bounded sample (FIT_ROWS rows with a language, in which the languages take turns; texts up to FIT_CHARS);
+predictions read whole texts.
 
 Cases: a null text or one without a letter is `und` with score 0; without any learned language every text is `und`;
 repeated rows give repeated results; extra columns are ignored.
@@ -20,6 +20,7 @@ from itertools import product
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .common import slices, table
@@ -201,10 +202,13 @@ def held_out(doc_id: str = "doc_id") -> F.Column:
 
 
 def training_rows(docs: DataFrame, rows: int = FIT_ROWS, chars: int = FIT_CHARS) -> tuple[list[str], list[str]]:
-    """(texts, languages): the rows of smallest hash with a language, not held out."""
+    """(texts, languages) of at most ``rows`` ids with a language, not held out: the languages take turns, each by smallest hash; one row an id."""
     ok = docs.where("lang is not null and doc_id is not null").where(~held_out()).where(F.length("text").between(1, chars))
-    ids = ok.select("doc_id", "lang").orderBy(F.xxhash64("doc_id"), "doc_id", "lang").limit(rows)
-    got = ok.select("doc_id", "lang", "text").join(F.broadcast(ids.select("doc_id").distinct()), "doc_id").collect()
+    turn = F.row_number().over(W.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id"))
+    first = ok.groupBy("doc_id").agg(F.min("lang").alias("lang")).withColumn("turn", turn).where(F.col("turn") <= rows)
+    ids = first.orderBy("turn", "lang").limit(rows).select("doc_id", "lang")
+    found = ok.select("doc_id", "lang", "text").join(F.broadcast(ids), ["doc_id", "lang"])
+    got = found.groupBy("doc_id", "lang").agg(F.min(F.struct(F.xxhash64("text").alias("h"), "text")).alias("r")).select("doc_id", "lang", "r.text").collect()
     got.sort(key=lambda r: (r.doc_id, r.lang, r.text))
     return [r.text for r in got], [r.lang for r in got]
 

@@ -71,8 +71,7 @@ def features(raw: np.ndarray, with_good: np.ndarray, with_bad: np.ndarray) -> np
     diff = (with_bad - with_good) / n
     norm = (with_bad - with_good) / np.maximum(with_bad + with_good, 1)
     rg, rb = with_good / n, with_bad / n
-    short = np.log1p(raw)
-    return np.stack([diff, norm, rg, rb, short, diff * diff, rg * rg, norm * short, rg * short], axis=1)
+    return np.stack([diff, norm, rg, rb, diff * diff, rg * rg], axis=1)
 
 
 def train_dictionary(texts: list[str]) -> bytes:
@@ -107,7 +106,7 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3, rounds: int = 60
 def fit(good: list[str], bad: list[str], prior: float) -> Model:
     """Half of each class trains the dictionaries, the other half the calibration, weighted to the given share of good."""
     if not good or not bad:
-        return Model(b"\x00" * 16, b"\x00" * 16, (0.0,) * 10, (0.0,) * 9, (1.0,) * 9, prior)
+        return Model(b"\x00" * 16, b"\x00" * 16, (0.0,) * 7, (0.0,) * 6, (1.0,) * 6, prior)
     dg, db = train_dictionary(good[::2] or good), train_dictionary(bad[::2] or bad)
     rest_g, rest_b = good[1::2] or good, bad[1::2] or bad
     z = np.array([sizes(t, dg, db) for t in [*rest_g, *rest_b]], float)
@@ -141,8 +140,9 @@ def labelled(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS, chars: in
     for q in (0, 1):
         part = known.where(F.col("quality") == q).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
         picked = part if picked is None else picked.unionByName(part)
-    # at most 2 * rows ids
-    got = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where(F.length("text").between(1, chars)).join(F.broadcast(picked), "doc_id")
+    # at most 2 * rows ids, and one row of each
+    found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where(F.length("text").between(1, chars)).join(F.broadcast(picked), "doc_id")
+    got = found.groupBy("doc_id", "quality").agg(F.min(F.struct(F.xxhash64("text").alias("h"), "text")).alias("r")).select("doc_id", "quality", "r.text")
     texts: dict[int, list[str]] = {0: [], 1: []}
     for r in sorted(got.collect(), key=lambda r: (r.doc_id, r.text)):
         texts[r.quality].append(r.text)

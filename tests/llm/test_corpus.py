@@ -19,7 +19,9 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 import corpus_pipeline
-from pairloom.llm import bpe, langid, lines, media, packing, quality, secrets, simhash, vectors
+from pairloom.llm import bpe
+from pairloom.llm import html as html_module
+from pairloom.llm import langid, lines, media, packing, quality, secrets, simhash, vectors
 from pairloom.llm.common import table, written
 from pairloom.llm.components import connected_components
 from pairloom.llm.html import main_text
@@ -39,6 +41,7 @@ ODD = [
     (6, "the quick brown fox jumps over the lazy dog\nsame line here and more of it", "en", "c", 10),
     (7, "naïve café İstanbul ſ 日本 語 🙂 x don't 'S <|endoftext|> a_b", "fr", "d", 1),
     (8, "12345 67890 !!! ???", None, "d", 1),
+    (9, "hello <|endoftext|> plain <|ENDOFTEXT|> a<|startoftext|>b", "en", "d", 1),
     (None, "a row without an id", "en", None, None),
 ]
 
@@ -398,7 +401,7 @@ WORDS = _tokenizer_assets.path("word_bpe_49k.json")
 def test_packing(spark, odd, none):
     got = packing.stage_packing(spark, odd, SF).collect()
     tok = Tokenizer.from_file(WORDS)
-    tok.encode_special_tokens = True
+    assert 49407 in tok.encode(ODD[7][1], add_special_tokens=False).ids  # a spelled-out token stands for itself
     want = Counter()
     for i, t, *_ in ODD:
         ids = tok.encode(t or "", add_special_tokens=False).ids + [1]
@@ -631,3 +634,19 @@ def test_clashing_documents_lose_their_own_lines(spark):
     df = spark.createDataFrame(rows, "doc_id long, text string")
     got = sorted((r.doc_id, r.text) for r in lines.without_lines(df, lines.dropped_lines(df)).collect())
     assert got == [(1, rows[0][1]), (5, "a text of its own that nobody else has"), (5, "a text of its own that nobody else has"), (5, "unlike anything else that was written")]
+
+
+def test_html_of_hostile_pages(monkeypatch):
+    assert main_text("<html><head><title>t</title><p>The head was left open before this paragraph.</p>") == "The head was left open before this paragraph."
+    assert main_text("<head><meta charset=utf-8><style>p {}</style>plain words after an open head") == "plain words after an open head"
+    math_ = "<article><p>We know that <math><mi>a</mi><mo>=</mo><mi>b</mi><annotation>a=b</annotation></math> holds here.</p></article>"
+    assert main_text(math_) == "We know that a=b holds here."
+    assert main_text("<form><label>Find</label><article><p>A page that sits in one form as a whole.</p><form><label>Mail</label></form></article></form>") == "A page that sits in one form as a whole."
+    # nothing is marked here: only the smoothed ratios tell the links from the text
+    links = "".join(f'<li><a href="/{i}"><b><i>{w}</i></b></a></li>' for i, w in enumerate("north south east west spring summer autumn winter red green blue white".split() * 6))
+    body = "".join(f"<p>Paragraph {i} of the text goes on for a while, as paragraphs do, and says a thing or two.</p>" for i in range(8))
+    page = f"<body><div><ul>{links}</ul></div><div>{body}<p>Short.</p></div><div><ul>{links}</ul></div></body>"
+    want = "\n".join([f"Paragraph {i} of the text goes on for a while, as paragraphs do, and says a thing or two." for i in range(8)] + ["Short."])
+    assert main_text(page) == want
+    monkeypatch.setattr(html_module, "content_lines", lambda lines: np.ones(len(lines), bool))
+    assert main_text(page) != want
