@@ -4,8 +4,8 @@ Vectors are cut into short subspaces, each coded with one of 16 centres, two cod
 bounded sample so that the part of the residual parallel to the vector, which is what hurts large inner products,
 weighs more than the orthogonal part; codes of all vectors are refined under the same loss by coordinate descent.
 Search goes over blocks of queries against blocks of codes: a query's table of 256 sums for each byte is scanned over
-the codes; every candidate whose estimate could still reach the best k by a margin from its own residual is scored
-exactly, so no cap on candidates is needed, however dense a cluster is.
+the codes; every candidate whose estimate, with a margin from its own residual, reaches the k-th best estimate of the block
+is scored exactly, so no cap on candidates is needed, however dense a cluster is.
 
 Cases: vectors that are null, zero, of another length, or hold a null or non-finite component take no part; rows with a
 null id take none either; repeated rows count once each; fewer candidates than k give them all; an empty table gives an
@@ -33,8 +33,8 @@ SUB = 2
 CENTRES = 16
 #: Weight of the parallel residual against the orthogonal one.
 PARALLEL = 4.0
-#: Candidates are kept within this many typical errors of the k-th best.
-MARGIN = 3.5
+#: Candidates are kept within this many typical errors of the k-th best estimate.
+MARGIN = 3.0
 #: Vectors of one code block and queries of one query block.
 CODE_BLOCK = 16_384
 QUERY_BLOCK = 4_096
@@ -149,11 +149,11 @@ def search_block(book: Codebook, q_id: np.ndarray, q: np.ndarray, v_id: np.ndarr
             n = len(v_id) - int(me.sum())
             if n <= 0:
                 continue
-            low = est[r] - slack[r]
-            low[me] = -np.inf
+            mine = est[r]
+            mine[me] = -np.inf
             if n > k:
-                floor = np.partition(low, len(low) - k)[len(low) - k]
-                near = np.flatnonzero((est[r] + slack[r] >= floor) & ~me)
+                floor = np.partition(mine, len(mine) - k)[len(mine) - k]
+                near = np.flatnonzero(mine + slack[r] >= floor)
             else:
                 near = np.flatnonzero(~me)
             score = np.einsum("ij,j->i", v[near], qs[r])

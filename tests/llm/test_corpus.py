@@ -257,6 +257,16 @@ def test_bpe_rows(odd, none):
         want[i, len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256((t or "").encode()).hexdigest()] += 1
     assert Counter((r.doc_id, r.n_tokens, r.ids_sha256, r.decoded_sha256) for r in got) == want
     assert bpe.encoded(none, RANKS, _tokenizer_assets.PATTERN).count() == 0
+    # all texts dealt by chunks, among them some whose chunks do not meet in their overlaps
+    rng = random.Random(8)
+    alphabet = ["a", "b", " ", "  ", "\n", "\n\n ", "'s", "'", "1", "23", "é", "日", "!", "--", "\t", "x" * 40, " "]
+    made = ["".join(rng.choice(alphabet) for _ in range(900)) for _ in range(30)] + ["7" * 3001, "x" * 900, " " * 900, "ab " * 300 + "5" * 800 + " z" * 300, "ab cd " * 400_000]
+    rows = [(i, t) for i, t in enumerate(made)] + [(0, made[0]), (3, "short"), (4, None)]
+    df = odd.sparkSession.createDataFrame(rows, "doc_id long, text string")
+    small = bpe.encoded(df.where("length(text) < 100000 or text is null"), RANKS, _tokenizer_assets.PATTERN, chunk=50, overlap=20, long_chars=100)
+    large = bpe.encoded(df.where("length(text) >= 100000"), RANKS, _tokenizer_assets.PATTERN, long_chars=40_000)
+    got = Counter((r.doc_id, r.n_tokens, tuple(r.ids), r.decoded_sha256) for r in small.unionByName(large).collect())
+    assert got == Counter((i, len(ids), tuple(ids), hashlib.sha256((t or "").encode()).hexdigest()) for i, t in rows for ids in [enc.encode_ordinary(t or "")])
 
 
 # -- 4 ------------------------------------------------------------------------------------------------------------
