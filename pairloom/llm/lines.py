@@ -132,7 +132,10 @@ def histograms(flat: np.ndarray, bounds: np.ndarray) -> np.ndarray:
 
 
 def piece_signatures(lines: list[str], k: int, width: int) -> np.ndarray:
-    """Signatures of a few lines; empty bins borrow from the next full one."""
+    """Signatures of a few lines; empty bins borrow from the next full one.
+
+    The bins of short lines borrow in runs; they are put in a fixed random order, so that the rows of a band do not repeat one another.
+    """
     h, own = shingle_hashes(lines, k)
     bins = ((h >> np.uint64(32)) * np.uint64(width)) >> np.uint64(32)
     sig = np.full(len(lines) * width, EMPTY, np.uint32)
@@ -148,7 +151,7 @@ def piece_signatures(lines: list[str], k: int, width: int) -> np.ndarray:
         nxt = np.minimum.accumulate(at[:, ::-1], axis=1)[:, ::-1][:, :width]
         far = nxt - np.arange(width)
         sig[part] = np.take_along_axis(s, nxt % width, axis=1) + far.astype(np.uint32) * np.uint32(0x85EBCA6B)
-    return sig
+    return sig[:, np.random.default_rng(11).permutation(width)]
 
 
 def band_keys(sig: np.ndarray, bands: int = BANDS) -> np.ndarray:
