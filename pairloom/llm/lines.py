@@ -51,6 +51,8 @@ SALTS = 16
 #: Bits that hold a line's number beside its shingles' hashes while those are sorted; the other bits are the hash.
 OWN_BITS = 12
 EMPTY = np.uint32(0xFFFFFFFF)
+#: Random bins that an empty bin asks before its neighbours.
+RANDOM_LENDERS = 6
 #: White space other than a blank or the end of a line.
 ODD_SPACE = tuple(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n")
 
@@ -132,9 +134,9 @@ def histograms(flat: np.ndarray, bounds: np.ndarray) -> np.ndarray:
 
 
 def piece_signatures(lines: list[str], k: int, width: int) -> np.ndarray:
-    """Signatures of a few lines; empty bins borrow from the next full one.
+    """Signatures of a few lines; an empty bin borrows from other bins, drawn at random but alike for all lines, and at last from its neighbours in turn.
 
-    The bins of short lines borrow in runs; they are put in a fixed random order, so that the rows of a band do not repeat one another.
+    The bins of short lines are mostly borrowed; drawn like this, the rows of a band seldom repeat one another.
     """
     h, own = shingle_hashes(lines, k)
     bins = ((h >> np.uint64(32)) * np.uint64(width)) >> np.uint64(32)
@@ -142,16 +144,22 @@ def piece_signatures(lines: list[str], k: int, width: int) -> np.ndarray:
     np.minimum.at(sig, own * width + bins.astype(np.int64), (h & np.uint64(0xFFFFFFFE)).astype(np.uint32))
     sig = sig.reshape(len(lines), width)
     part = np.flatnonzero((sig == EMPTY).any(axis=1))
-    if len(part):
-        s = sig[part]
-        full = s != EMPTY
-        # distance to the next full bin, around the end
-        two = np.concatenate([full, full], axis=1)
-        at = np.where(two, np.arange(2 * width), 1 << 30)
-        nxt = np.minimum.accumulate(at[:, ::-1], axis=1)[:, ::-1][:, :width]
-        far = nxt - np.arange(width)
-        sig[part] = np.take_along_axis(s, nxt % width, axis=1) + far.astype(np.uint32) * np.uint32(0x85EBCA6B)
-    return sig[:, np.random.default_rng(11).permutation(width)]
+    full, out = sig[part], sig[part]
+    for source in lenders(width):
+        rows = np.flatnonzero((out == EMPTY).any(axis=1))
+        if not len(rows):
+            break
+        some = out[rows]
+        out[rows] = np.where(some == EMPTY, full[rows][:, source], some)
+    sig[part] = out
+    return sig
+
+
+def lenders(width: int) -> Iterator[np.ndarray]:
+    """The bins that each empty bin asks, one after the other."""
+    yield from np.random.default_rng(11).integers(0, width, (RANDOM_LENDERS, width))
+    for i in range(1, width):
+        yield (np.arange(width) + i) % width
 
 
 def band_keys(sig: np.ndarray, bands: int = BANDS) -> np.ndarray:
