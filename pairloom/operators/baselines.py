@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions.cubes import AXES, Domain, cell, cube_min_cmp, neighbours, side_for
+from ..functions.cubes import AXES, Domain, cell, neighbours, side_for
 from ..functions.metric import Metric, coords
 from ..plans.scratch import cut
 from .layers import Layers, cp_layers, hot_points, tau_of
@@ -21,8 +21,10 @@ from .trees import dense_leaves, dense_tree, halving_leaves, leaf_nearest
 
 #: Points of a box or ball.
 FANOUT = 64
-#: Boxes or pivots up to this number are broadcast; beyond it points meet by grid.
+#: Boxes or pivots up to this number are broadcast; more boxes are met from the top down.
 MOST_BOXES = 4_096
+#: Shells of a ball.
+SHELLS = 16
 
 
 class Unsupported(ValueError):
@@ -98,19 +100,67 @@ def box_radius(boxed: DataFrame, metric: Metric) -> DataFrame:
     return whole.select(*boxed.columns, (metric.dist(F.coalesce("_in", out)) * (1 + 1e-12)).alias("rho"))
 
 
-def box_nearest(boxed: DataFrame, metric: Metric) -> DataFrame:
-    """All nearest neighbours over boxes: a point asks the boxes that its radius meets; the table of boxes is broadcast up to a checked size."""
+def box_levels(boxes: DataFrame) -> list[DataFrame]:
+    """The boxes, and the boxes over runs of FANOUT of their numbers, up to a level of at most MOST_BOXES."""
+    axes = [c[2:] for c in boxes.columns if c.startswith("lo")]
+    levels = [boxes]
+    while levels[-1].count() > MOST_BOXES:
+        up = levels[-1].groupBy(F.floor(F.col("box") / FANOUT).cast("long").alias("box"))
+        levels.append(cut(up.agg(*[F.min(f"lo{x}").alias(f"lo{x}") for x in axes], *[F.max(f"hi{x}").alias(f"hi{x}") for x in axes])))
+    return levels
+
+
+def box_asks(probes: DataFrame, boxes: DataFrame, metric: Metric) -> DataFrame:
+    """(id, x.., rho, box): the boxes (box, lo.., hi..) that each probe's ball meets.
+
+    Boxes are grouped by runs of their numbers, as often as it takes to get to a few; only that top is broadcast, and every
+    step down is an equi-join on the group.
+    """
+    xs = coords(probes)
+    levels = box_levels(boxes)
+    gaps = [F.greatest(F.col(f"lo{x}") - F.col(x), F.col(x) - F.col(f"hi{x}"), F.lit(0.0)) for x in xs]
+    near = metric.dist(metric.cmp(gaps, [F.lit(0.0) for _ in xs])) <= F.col("rho") * (1 + 1e-12)
+    out = None
+    for table in reversed(levels):
+        if out is None:
+            out = probes.select("id", *xs, "rho").join(F.broadcast(table), near)
+        else:
+            out = out.withColumnRenamed("box", "up").join(table.withColumn("up", F.floor(F.col("box") / FANOUT).cast("long")), "up").where(near)
+        out = out.select("id", *xs, "rho", "box")
+    return out
+
+
+def nearest_box(points: DataFrame, boxes: DataFrame, metric: Metric) -> DataFrame:
+    """points with box, the one of least distance to each, ties to the smaller number; found from the top down, one group a step."""
+    xs = coords(points)
+    levels = box_levels(boxes)
+    gaps = [F.greatest(F.col(f"lo{x}") - F.col(x), F.col(x) - F.col(f"hi{x}"), F.lit(0.0)) for x in xs]
+    far = F.struct(metric.cmp(gaps, [F.lit(0.0) for _ in xs]).alias("far"), "box")
+    out = points.select("id", *xs).crossJoin(F.broadcast(levels[-1])).groupBy("id", *xs).agg(F.min(far).alias("b")).select("id", *xs, F.col("b.box").alias("up"))
+    for table in reversed(levels[:-1]):
+        below = out.join(table.withColumn("up", F.floor(F.col("box") / FANOUT).cast("long")), "up")
+        out = below.groupBy("id", *xs).agg(F.min(far).alias("b")).select("id", *xs, F.col("b.box").alias("up"))
+    return out.withColumnRenamed("up", "box")
+
+
+def extents(boxed: DataFrame) -> DataFrame:
     xs = coords(boxed)
+    return boxed.groupBy("box").agg(*[F.min(x).alias(f"lo{x}") for x in xs], *[F.max(x).alias(f"hi{x}") for x in xs])
+
+
+def met_in_boxes(probes: DataFrame, boxed: DataFrame, boxes: DataFrame, metric: Metric) -> DataFrame:
+    """(id, nn_id, cmp) of probes (id, x.., rho) among the points of the boxes that they meet."""
+    xs = coords(boxed)
+    on = (F.col("a.box") == F.col("b.box")) & (F.col("a.id") != F.col("b.id"))
+    met = box_asks(probes, boxes, metric).alias("a").join(boxed.select("id", *xs, "box").alias("b"), on)
+    best = met.select(F.col("a.id").alias("id"), F.struct(metric.between("a", "b", xs).alias("cmp"), F.col("b.id").alias("nn_id")).alias("best"))
+    return best.groupBy("id").agg(F.min("best").alias("best")).select("id", "best.nn_id", "best.cmp")
+
+
+def box_nearest(boxed: DataFrame, metric: Metric) -> DataFrame:
+    """All nearest neighbours over boxes: a point asks the boxes that its radius meets."""
     sized = cut(box_radius(boxed, metric)).where("rho is not null")
-    boxes = cut(sized.groupBy("box").agg(*[F.min(x).alias(f"lo{x}") for x in xs], *[F.max(x).alias(f"hi{x}") for x in xs]))
-    if boxes.count() > MOST_BOXES or metric.kind not in ("euclidean", "weighted"):
-        return all_nearest(sized.select("id", *xs, "rho"), metric, "rho")
-    low = min(metric.weights) if metric.weights else 1.0
-    gap = cube_min_cmp([F.col(x) for x in xs], [F.col(f"lo{x}") for x in xs], [F.col(f"hi{x}") for x in xs]) * low
-    asks = sized.select("id", *xs, "rho").join(F.broadcast(boxes), gap <= F.col("rho") * F.col("rho")).select("id", *xs, "rho", "box")
-    cmp = metric.between("a", "b", xs)
-    met = asks.alias("a").join(sized.select("id", *xs, "box").alias("b"), (F.col("a.box") == F.col("b.box")) & (F.col("a.id") != F.col("b.id"))).select(F.col("a.id").alias("id"), F.struct(cmp.alias("cmp"), F.col("b.id").alias("nn_id")).alias("best"))
-    return met.groupBy("id").agg(F.min("best").alias("best")).select("id", "best.nn_id", "best.cmp")
+    return met_in_boxes(sized, sized, cut(extents(sized)), metric)
 
 
 def cp_boxes(pts: DataFrame, k: int, metric: Metric = EUCLID) -> DataFrame:
@@ -124,45 +174,71 @@ def cp_rtree(pts: DataFrame, k: int, metric: Metric = EUCLID) -> DataFrame:
 # -- lists --------------------------------------------------------------------------------------------------------
 
 
-def cp_lists(pts: DataFrame, k: int, metric: Metric = EUCLID) -> DataFrame:
-    """One sorted list an axis: the radius comes from the neighbours on the lists, candidates from one list's buckets, the others are residual tests."""
+def list_radius(pts: DataFrame, metric: Metric) -> DataFrame:
+    """(id, x.., rho) from the neighbours on one sorted list an axis."""
     xs = coords(pts)
-    base = pts.select("id", *xs)
+    near = pts.select("id", *xs)
     here = [F.col(x) for x in xs]
-    near = base
     best = None
     for i, axis in enumerate(xs):
         near = in_order(near, [axis, "id"], xs)
         both = F.least(metric.cmp(here, [F.col(f"prev_{x}") for x in xs]), metric.cmp(here, [F.col(f"next_{x}") for x in xs]))
         near = near.withColumn(f"_n{i}", both).drop(*[f"prev_{x}" for x in xs], *[f"next_{x}" for x in xs])
         best = F.col(f"_n{i}") if best is None else F.least(best, F.col(f"_n{i}"))
-    sized = near.select("id", *xs, (metric.dist(best) * (1 + 1e-12)).alias("rho"))
-    return _by_closure(pts, all_nearest(sized, metric, "rho", axes=1), k, metric)
+    return near.select("id", *xs, (metric.dist(best) * (1 + 1e-12)).alias("rho"))
+
+
+def cp_lists(pts: DataFrame, k: int, metric: Metric = EUCLID) -> DataFrame:
+    """One sorted list an axis: the radius comes from the neighbours on the lists, candidates from one list's buckets, the others are residual tests."""
+    return _by_closure(pts, all_nearest(list_radius(pts, metric), metric, "rho", axes=1), k, metric)
 
 
 # -- balls --------------------------------------------------------------------------------------------------------
 
 
-def cp_ball(pts: DataFrame, k: int, metric: Metric = EUCLID, pivots: int = 128) -> DataFrame:
-    """Balls around sampled pivots; the triangle inequality prunes balls and rings, and the closure runs over the 2k best nearest pairs."""
+def pivots_of(pts: DataFrame) -> DataFrame:
+    """(pivot, px..): points of smallest hash, as many as the square root of the set, at most MOST_BOXES."""
+    xs = coords(pts)
+    most = min(MOST_BOXES, max(1, math.isqrt(pts.count())))
+    return pts.orderBy(F.xxhash64("id"), "id").limit(most).select(F.col("id").alias("pivot"), *[F.col(x).alias(f"p{x}") for x in xs])
+
+
+def ball_home(pts: DataFrame, centre: DataFrame, metric: Metric) -> DataFrame:
+    """(id, x.., pivot, ring): each point's nearest pivot and its distance."""
     xs = coords(pts)
-    base = pts.select("id", *xs)
-    # at most ``pivots`` rows
-    centre = F.broadcast(base.orderBy(F.xxhash64("id"), "id").limit(min(pivots, MOST_BOXES)).select(F.col("id").alias("pivot"), *[F.col(x).alias(f"p{x}") for x in xs]))
     far = metric.dist(metric.cmp([F.col(x) for x in xs], [F.col(f"p{x}") for x in xs]))
-    each = base.crossJoin(centre).withColumn("ring", far)
-    home = each.groupBy("id", *xs).agg(F.min(F.struct("ring", "pivot")).alias("h")).select("id", *xs, F.col("h.pivot").alias("pivot"), F.col("h.ring").alias("ring"))
-    home = cut(home)
+    # at most MOST_BOXES pivots
+    each = pts.select("id", *xs).crossJoin(F.broadcast(centre)).withColumn("ring", far)
+    return each.groupBy("id", *xs).agg(F.min(F.struct("ring", "pivot")).alias("h")).select("id", *xs, F.col("h.pivot").alias("pivot"), F.col("h.ring").alias("ring"))
+
+
+def ball_nearest(home: DataFrame, some: DataFrame, centre: DataFrame, metric: Metric) -> DataFrame:
+    """(id, nn_id, cmp) of the points of ``some``, which are in their balls; the triangle inequality prunes balls and rings."""
+    xs = coords(home)
     w = W.partitionBy("pivot").orderBy("ring", "id")
     here = [F.col(x) for x in xs]
+    far = metric.dist(metric.cmp(here, [F.col(f"p{x}") for x in xs]))
     inside = F.least(metric.cmp(here, [F.lag(x).over(w) for x in xs]), metric.cmp(here, [F.lead(x).over(w) for x in xs]))
-    sized = home.withColumn("rho", F.coalesce(metric.dist(inside) * (1 + 1e-12), F.lit(float("inf"))))
+    sized = home.withColumn("rho", F.coalesce(metric.dist(inside) * (1 + 1e-12), F.lit(float("inf")))).join(some.select("id"), "id", "left_semi")
     balls = F.broadcast(home.groupBy("pivot").agg(F.max("ring").alias("wide")).join(centre, "pivot"))
-    asks = sized.select("id", *xs, "rho").join(balls, far <= F.col("wide") + F.col("rho")).select("id", *xs, "rho", "pivot", far.alias("away"))
-    on = (F.col("a.pivot") == F.col("b.pivot")) & (F.col("a.id") != F.col("b.id")) & (F.abs(F.col("a.away") - F.col("b.ring")) <= F.col("a.rho") * (1 + 1e-9))
-    met = asks.alias("a").join(home.alias("b"), on).select(F.col("a.id").alias("id"), F.struct(metric.between("a", "b", xs).alias("cmp"), F.col("b.id").alias("nn_id")).alias("best"))
-    nearest = met.groupBy("id").agg(F.min("best").alias("best")).select("id", "best.nn_id", "best.cmp")
-    return _by_closure(pts, nearest, k, metric, 2 * k)
+    asks = sized.select("id", *xs, "rho").join(balls, far <= (F.col("wide") + F.col("rho")) * (1 + 1e-12)).select("id", *xs, "rho", "pivot", far.alias("away"))
+    # the rings of a ball are cut into shells, so that a point meets only the shells that its radius reaches
+    step = F.greatest(F.col("wide") / SHELLS, F.lit(1e-300))
+    wide = home.groupBy("pivot").agg(F.max("ring").alias("wide"))
+    slack = F.col("rho") * (1 + 1e-9) + F.col("away") * 1e-12
+    low, high = F.greatest(F.col("away") - slack, F.lit(0.0)), F.least(F.col("away") + slack, F.col("wide"))
+    asked = asks.join(F.broadcast(wide), "pivot").where(low <= high).withColumn("shell", F.explode(F.sequence(F.floor(low / step), F.floor(high / step))))
+    held = home.join(F.broadcast(wide), "pivot").withColumn("shell", F.floor(F.col("ring") / step))
+    on = (F.col("a.pivot") == F.col("b.pivot")) & (F.col("a.shell") == F.col("b.shell")) & (F.col("a.id") != F.col("b.id"))
+    met = asked.alias("a").join(held.alias("b"), on).select(F.col("a.id").alias("id"), F.struct(metric.between("a", "b", xs).alias("cmp"), F.col("b.id").alias("nn_id")).alias("best"))
+    return met.groupBy("id").agg(F.min("best").alias("best")).select("id", "best.nn_id", "best.cmp")
+
+
+def cp_ball(pts: DataFrame, k: int, metric: Metric = EUCLID) -> DataFrame:
+    """Balls around sampled pivots; the closure runs over the 2k best nearest pairs."""
+    centre = cut(pivots_of(pts))
+    home = cut(ball_home(pts, centre, metric))
+    return _by_closure(pts, ball_nearest(home, home, centre, metric), k, metric, 2 * k)
 
 
 # -- sieve --------------------------------------------------------------------------------------------------------
@@ -223,12 +299,16 @@ def cp_sieve(pts: DataFrame, k: int, tau: int = 100, seed: int = 1, metric: Metr
 
 @dataclass
 class PairBuffer:
-    """The n' best pairs with n' between the square root of n and twice that; a query for more raises Unsupported."""
+    """The n' best pairs with n' between the square root of n and twice that; a query for more raises Unsupported.
+
+    ``mark`` is the place (cmp, lo, hi) up to which the buffer holds every pair; None where it holds all there are.
+    """
 
     pts: DataFrame
     metric: Metric = EUCLID
     pairs: DataFrame | None = None
     held: int = 0
+    mark: tuple[float, int, int] | None = None
 
     def __post_init__(self) -> None:
         self.pts = cut(self.pts.select("id", *coords(self.pts)))
@@ -240,9 +320,14 @@ class PairBuffer:
         return math.isqrt(self.n)
 
     def refill(self) -> None:
-        top = cp_radius(self.pts, max(1, 2 * self.least), self.metric).orderBy("cmp", "lo", "hi").limit(2 * self.least)
-        self.pairs = cut(top)
+        most = max(1, 2 * self.least)
+        self.pairs = cut(cp_radius(self.pts, most, self.metric).orderBy("cmp", "lo", "hi").limit(most))
         self.held = self.pairs.count()
+        self.mark = self.last() if self.held == most else None
+
+    def last(self) -> tuple[float, int, int] | None:
+        row = self.pairs.agg(F.max(F.struct("cmp", "lo", "hi"))).first()[0]
+        return tuple(row) if row else None
 
     def delete(self, ids: DataFrame) -> None:
         gone = ids.select("id")
@@ -251,31 +336,33 @@ class PairBuffer:
         kept = self.pairs.join(gone.withColumnRenamed("id", "lo"), "lo", "left_anti").join(gone.withColumnRenamed("id", "hi"), "hi", "left_anti")
         self.pairs = cut(kept.select("lo", "hi", "cmp"))
         self.held = self.pairs.count()
-        if self.held < self.least:
+        if self.held < self.least and self.mark is not None:
             self.refill()
 
     def insert(self, fresh: DataFrame) -> None:
         xs = coords(self.pts)
         fresh = cut(fresh.select("id", *xs))
-        worst = self.pairs.agg(F.max("cmp")).first()[0]
-        both = cut(self.pts.unionByName(fresh))
-        if worst is None:
-            self.pts, self.n = both, both.count()
+        self.pts = cut(self.pts.unionByName(fresh))
+        self.n = self.pts.count()
+        if self.mark is None:
             self.refill()
             return
-        met = grid_join(fresh, both, self.metric.from_cmp(worst), self.metric, F.col("a.id") != F.col("b.id")).where(F.col("cmp") <= worst)
+        met = grid_join(fresh, self.pts, self.metric.from_cmp(self.mark[0]), self.metric, F.col("a.id") != F.col("b.id"))
         news = met.select(F.least("a_id", "b_id").alias("lo"), F.greatest("a_id", "b_id").alias("hi"), "cmp").dropDuplicates(["lo", "hi"])
-        self.pts, self.n = both, both.count()
-        merged = self.pairs.unionByName(news)
-        # pairs at the old worst distance that the buffer never held may be missing: what is strictly better is whole
-        top = merged.orderBy("cmp", "lo", "hi").limit(max(2 * self.least, 1))
-        self.pairs = cut(top)
-        self.held = self.pairs.count()
+        cmp, lo, hi = (F.lit(v) for v in self.mark)
+        # a pair behind the mark has others beside it that the buffer does not know
+        news = news.where((F.col("cmp") < cmp) | ((F.col("cmp") == cmp) & ((F.col("lo") < lo) | ((F.col("lo") == lo) & (F.col("hi") <= hi)))))
+        most = max(1, 2 * self.least)
+        merged = cut(self.pairs.unionByName(news))
+        self.pairs, self.held = merged, merged.count()
+        if self.held > most:
+            self.pairs, self.held = cut(merged.orderBy("cmp", "lo", "hi").limit(most)), most
+            self.mark = self.last()
         if self.held < self.least:
             self.refill()
 
     def query(self, k: int) -> DataFrame:
-        if k > self.held:
+        if k > self.held and self.mark is not None:
             raise Unsupported(f"the buffer holds {self.held} pairs")
         return ranked(self.pairs, k, self.metric)
 

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import heapq
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
@@ -114,10 +115,19 @@ def distance_bound(pts: DataFrame, k: int, metric: Metric = EUCLID, domain: Doma
     return metric.from_cmp(row[1]) if row[0] >= k else None
 
 
+def few_a_place(pts: DataFrame, k: int, *keys: str) -> DataFrame:
+    """pts with the k + 1 smallest ids of each place (and key): the k first pairs need no others, and a place that has more holds k pairs at distance zero."""
+    place = F.row_number().over(W.partitionBy(*keys, *coords(pts)).orderBy("id"))
+    return pts.withColumn("_place", place).where(F.col("_place") <= k + 1).drop("_place")
+
+
 def cp_radius(pts: DataFrame, k: int, metric: Metric = EUCLID, domain: Domain | None = None) -> DataFrame:
     """(lo, hi, cmp) with at least the k closest pairs: a proven radius, then one grid join. Inputs with n - 1 < k are joined pair by pair."""
     r = distance_bound(pts, k, metric, domain)
-    return all_pairs(pts, metric) if r is None else grid_pairs(pts, r * (1 + 1e-12), metric)
+    if r is None:
+        return all_pairs(pts, metric)
+    # at a radius of zero every pair found is of one place
+    return grid_pairs(few_a_place(pts, k) if r == 0 else pts, r * (1 + 1e-12), metric)
 
 
 def all_nearest(pts: DataFrame, metric: Metric = EUCLID, rho: str | None = None, domain: Domain | None = None, step: int = 2, axes: int = AXES) -> DataFrame:
@@ -279,15 +289,15 @@ def cp_by(pts: DataFrame, group: str, k: int, metric: Metric = EUCLID) -> DataFr
 
     Each group's radius comes from its neighbours in Morton order; groups with fewer neighbours than k are joined pair by pair on the group key.
     """
+    pts = cut(few_a_place(pts, k, group))
     xs = coords(pts)
     domain = Domain.of(pts)
-    q = domain.quantised(pts)
     words = morton([f"q{j}" for j in range(domain.d)], domain.bits)
-    keyed = q.withColumns({f"m{i}": w for i, w in enumerate(words)})
-    w = W.partitionBy(group).orderBy(*[f"m{i}" for i in range(len(words))], "id")
-    near = keyed.select(group, metric.cmp([F.col(x) for x in xs], [F.lead(x).over(w) for x in xs]).alias("cmp")).where("cmp is not null")
-    order = near.withColumn("i", F.row_number().over(W.partitionBy(group).orderBy("cmp")))
-    bound = order.where(F.col("i") == k).select(group, F.col("cmp").alias("worst"))
+    keyed = domain.quantised(pts).withColumns({f"m{i}": w for i, w in enumerate(words)}).select("id", group, *xs, *[f"m{i}" for i in range(len(words))])
+    near = in_order(keyed.where(F.col(group).isNotNull()), [group, *[f"m{i}" for i in range(len(words))], "id"], [group, *xs]).where(F.col(f"next_{group}") == F.col(group))
+    gaps = near.select(group, metric.cmp([F.col(x) for x in xs], [F.col(f"next_{x}") for x in xs]).alias("cmp"))
+    order = gaps.withColumn("i", F.row_number().over(W.partitionBy(group).orderBy("cmp"))).where(F.col("i") <= k)
+    bound = order.groupBy(group).agg(F.max("cmp").alias("worst"), F.count("*").alias("_n")).where(F.col("_n") == k).drop("_n")
     sized = pts.join(bound, group, "left")
     reach = metric.reach(metric.dist(F.col("worst"))) * (1 + 1e-12)
     side = F.when(F.col("worst") > 0, F.pow(F.lit(2.0), F.ceil(F.log2(2 * reach)))).otherwise(F.lit(1.0))
@@ -324,32 +334,42 @@ def bichromatic(a: DataFrame, b: DataFrame, k: int, metric: Metric = EUCLID, ext
     return grid_join(a, b, top, metric, extra)
 
 
+def start_radius(pts: DataFrame, metric: Metric, sample: int = 1_000) -> float:
+    """A small distance between neighbours, estimated from a bounded sample; it bears on cost only."""
+    xs = coords(pts)
+    x = np.array([list(r) for r in pts.orderBy(F.xxhash64("id"), "id").limit(sample).select(*xs).collect()], float).reshape(-1, len(xs))
+    n = pts.count() if len(x) == sample else len(x)
+    if len(x) < 2:
+        return 1.0
+    gap = np.abs(x[:, None] - x[None]).max(axis=2)
+    np.fill_diagonal(gap, np.inf)
+    near = gap.min(axis=1)
+    near = near[near > 0]
+    return float(np.quantile(near, 0.1)) * (len(x) / n) ** (1 / len(xs)) if len(near) else 1.0
+
+
 def knn(a: DataFrame, b: DataFrame, j: int, metric: Metric = EUCLID) -> DataFrame:
-    """(id, rank, nn_id, cmp): the j nearest of b for each point of a, the point itself left out; the radius grows for points not yet served."""
-    domain = Domain.of(b)
-    r = max(metric.from_cmp(max(metric.to_cmp(domain.unit), 0.0)), domain.unit) * 2.0 ** max(0, domain.bits - 8)
+    """(id, rank, nn_id, cmp): the j nearest of b for each point of a, the point itself left out; the radius grows for points not yet served.
+
+    Of each place of b only the j + 1 smallest ids are asked, so a hot place costs no join.
+    """
+    xs = coords(a)
+    b = cut(few_a_place(b.select("id", *xs), j))
+    domain = Domain.of(a.select(*xs).union(b.select(*xs)))
     top = domain.unit * 2.0 ** (domain.bits + 1) * metric.diam(domain.d)
-    open_, parts = a, []
+    r = min(start_radius(b, metric), top)
+    open_, out = cut(a.select("id", *xs)), None
     while True:
-        met = grid_join(open_, b, min(r, top), metric, F.col("a.id") != F.col("b.id"))
+        met = grid_join(open_, b, r, metric, F.col("a.id") != F.col("b.id"))
         place = F.row_number().over(W.partitionBy("a_id").orderBy("cmp", "b_id"))
-        best = met.withColumn("rank", place.cast("int")).where(F.col("rank") <= j)
+        best = cut(met.withColumn("rank", place.cast("int")).where(F.col("rank") <= j))
+        served = best.groupBy(F.col("a_id").alias("id")).count().where(F.col("count") == j).select("id")
+        found = best if r >= top else best.join(served.withColumnRenamed("id", "a_id"), "a_id", "left_semi")
+        out = found if out is None else out.unionByName(found)
         if r >= top:
-            parts.append(best)
             break
-        served = best.groupBy("a_id").count().where(F.col("count") == j).select(F.col("a_id").alias("id"))
-        parts.append(best.join(served.withColumnRenamed("id", "a_id"), "a_id", "left_semi"))
-        open_ = open_.join(served, "id", "left_anti")
+        open_ = cut(open_.join(served, "id", "left_anti"))
         if not open_.take(1):
             break
-        r *= 4
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
+        r = min(r * 4, top)
     return out.select(F.col("a_id").alias("id"), "rank", F.col("b_id").alias("nn_id"), "cmp")
-
-
-def bound_of_leaf(side: float, metric: Metric, d: int) -> float:
-    """A leaf cube's bound on the distance to the nearest other: twice the diameter of the cube."""
-    return 2 * metric.diam(d) * side
-

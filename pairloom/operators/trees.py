@@ -8,7 +8,7 @@ A node is named by its path, so ancestors are prefixes and nothing is walked. Tr
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -21,6 +21,8 @@ from ..functions.metric import Metric, coords
 from ..plans.scratch import cut
 from .pairs import EUCLID, all_nearest, in_morton_order
 
+#: (points, some of them) -> (id, nn_id, cmp)
+Search = Callable[[DataFrame, DataFrame], DataFrame]
 #: Points of a node that one task finishes by itself.
 LOCAL_CAP = 50_000
 
@@ -198,6 +200,17 @@ def uncovered_dense(tree: DataFrame) -> DataFrame:
     return kid.join(par, "up").where(F.col("exp") >= F.col("up_exp") - 1).select("path", "exp", "up_exp")
 
 
+def unnested(tree: DataFrame, members: DataFrame, names: list[str]) -> DataFrame:
+    """Inner nodes whose cube is not inside that of their parent: none in a sound tree."""
+    cells = node_cells(tree, members, names)
+    up = cells.select(F.col("path").alias("up"), F.col("exp").alias("up_exp"), *[F.col(f"cell{j}").alias(f"up{j}") for j in range(len(names))])
+    both = cells.withColumn("up", F.regexp_replace("path", r"\.[^.]*$", "")).where(F.col("up") != F.col("path")).join(up, "up")
+    out = F.col("exp") >= F.col("up_exp")
+    for j in range(len(names)):
+        out = out | (F.expr(f"shiftright(cell{j}, greatest(up_exp - exp, 0))") != F.col(f"up{j}"))
+    return both.where(out).select("path", "exp", "up_exp")
+
+
 def range_query(leaves: DataFrame, centre: tuple[float, ...], r: float, domain: Domain, metric: Metric = EUCLID) -> DataFrame:
     """(id, cmp) of points within r of a centre; leaf cubes beyond r are pruned first, and the pruning can be counted on the plan."""
     xs = coords(leaves)
@@ -215,24 +228,26 @@ def range_query(leaves: DataFrame, centre: tuple[float, ...], r: float, domain:
 # -- dynamics of the all-pairs state ------------------------------------------------------------------------------
 
 
-def apply_deletes(pts: DataFrame, nearest: DataFrame, gone: DataFrame, metric: Metric = EUCLID) -> tuple[DataFrame, DataFrame]:
+def apply_deletes(pts: DataFrame, nearest: DataFrame, gone: DataFrame, metric: Metric = EUCLID, search: Search | None = None) -> tuple[DataFrame, DataFrame]:
     """(pts, nearest) without the ids of ``gone``; only points whose nearest left, and which stayed, are searched again."""
+    search = search or (lambda all_, some: research(all_, some, metric))
     left = cut(pts.join(gone.select("id"), "id", "left_anti"))
     kept = nearest.join(gone.select("id"), "id", "left_anti")
     lost = kept.join(gone.select(F.col("id").alias("nn_id")), "nn_id", "left_semi")
     stay = kept.join(gone.select(F.col("id").alias("nn_id")), "nn_id", "left_anti").select("id", "nn_id", "cmp")
-    again = research(left, left.join(lost.select("id"), "id", "left_semi"), metric)
+    again = search(left, cut(left.join(lost.select("id"), "id", "left_semi")))
     return left, cut(stay.unionByName(again))
 
 
-def apply_inserts(pts: DataFrame, nearest: DataFrame, fresh: DataFrame, metric: Metric = EUCLID) -> tuple[DataFrame, DataFrame]:
+def apply_inserts(pts: DataFrame, nearest: DataFrame, fresh: DataFrame, metric: Metric = EUCLID, search: Search | None = None) -> tuple[DataFrame, DataFrame]:
     """(pts, nearest) with the new points: each searches its nearest, and old points take a new one that is nearer.
 
     Old points are met by classes of their score, so that only cells that a new point can improve are joined.
     """
+    search = search or (lambda all_, some: research(all_, some, metric))
     xs = coords(pts)
     both = cut(pts.select("id", *xs).unionByName(fresh.select("id", *xs)))
-    mine = research(both, fresh.select("id", *xs), metric)
+    mine = search(both, fresh.select("id", *xs))
     old = pts.select("id", *xs).join(nearest, "id", "left").withColumn("reach", metric.reach(metric.dist(F.coalesce("cmp", F.lit(float("inf"))))))
     scored = old.where("cmp is not null")
     level = F.when(F.col("reach") > 0, F.ceil(F.log2(2 * F.col("reach"))).cast("int")).otherwise(F.lit(-1074))
@@ -256,7 +271,7 @@ def apply_inserts(pts: DataFrame, nearest: DataFrame, fresh: DataFrame, metric:
         known = known.unionByName(better)
     lonely = pts.select("id").join(nearest.select("id"), "id", "left_anti").take(1)
     if lonely:  # a single old point had no nearest: it searches like a new one
-        known = known.unionByName(research(both, both.join(pts.select("id").join(nearest.select("id"), "id", "left_anti"), "id", "left_semi"), metric))
+        known = known.unionByName(search(both, cut(both.join(pts.select("id").join(nearest.select("id"), "id", "left_anti"), "id", "left_semi"))))
     merged = known.groupBy("id").agg(F.min(F.struct("cmp", "nn_id")).alias("b")).select("id", "b.nn_id", "b.cmp")
     return both, cut(merged)
 

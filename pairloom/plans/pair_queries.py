@@ -167,14 +167,16 @@ add("leaf_bound_violations", leaf_bounds, "select t as tree, (select count(*) fr
 
 
 def dense_checks(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Points in leaves, grandchildren above half of a node, and dense cubes that are too large."""
+    """Leaves, dense cubes that are too large, cubes outside their parent's, and grandchildren above half of a node (where centres are exact)."""
     pts, tree, dom = _dense(spark, sf_dir, "event_plane", local_cap=2_000)
-    q = dom.quantised(pts).select("q0", "q1").distinct().count()
-    leaves = tree.where("id >= 0").count()
-    return spark.createDataFrame([(leaves == q, T.uncovered_dense(tree).count())], "leaves_match boolean, large_dense long")
+    exact = cut(T.dense_tree(pts, dom))
+    counts = [(T.uncovered_dense(tree).count(), T.unnested(tree, dom.quantised(pts), ["q0", "q1"]).count(), T.heavy_grandchildren(exact).count())]
+    found = spark.createDataFrame(counts, "large_dense long, unnested long, heavy long")
+    return tree.where("id >= 0").agg(F.count("*").alias("leaves"), F.sum("id").alias("ids")).crossJoin(F.broadcast(found))  # a row each
 
 
-add("dense_tree_checks", dense_checks, "select true as leaves_match, cast(0 as bigint) as large_dense")
+_PLACES = f"select min(id) as id from ({fixture_duck('event_plane')}) group by x0, x1"
+add("dense_tree_checks", dense_checks, f"select count(*) as leaves, cast(sum(id) as bigint) as ids, cast(0 as bigint) as large_dense, cast(0 as bigint) as unnested, cast(0 as bigint) as heavy from ({_PLACES})")
 
 
 def heights(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -258,20 +260,26 @@ def by_sql(fix: str, d: int, k: int, group: str) -> str:
 
 
 add("ticks_similar", lambda s, d: P.cp_by(cut(points(s, d, "ticks")), "grp", 3), by_sql("ticks", 2, 3, "grp"))
-_FIVE = "select id, x0, x1, cast(floor(x1 / 5) as bigint) as grp from ({0})"
 
 
 def five_minutes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Closest events by value within five-minute windows."""
-    ev = points(spark, sf_dir, "event_plane").select("id", "x0", "x1", F.floor(F.col("x1") / 5).alias("grp"))
-    return P.cp_by(cut(ev), "grp", 1)
+    """(id, other, gap): to each user the other whose events came closest in value within the last five minutes of one of the user's events.
+
+    Events meet in cells of five minutes, an event in its own and the one before; so the window slides with each event.
+    """
+    ev = points(spark, sf_dir, "event_plane").select("id", "grp", "x0", "x1")
+    asks = ev.withColumn("cell", F.explode(F.sequence(F.floor((F.col("x1") - 5) / 5), F.floor(F.col("x1") / 5))))
+    held = ev.withColumn("cell", F.floor(F.col("x1") / 5))
+    on = (F.col("a.cell") == F.col("b.cell")) & (F.col("b.x1") >= F.col("a.x1") - 5) & (F.col("b.x1") <= F.col("a.x1")) & (F.col("a.grp") != F.col("b.grp"))
+    met = asks.alias("a").join(held.alias("b"), on).groupBy(F.col("a.grp").alias("id")).agg(F.min(F.struct(F.abs(F.col("a.x0") - F.col("b.x0")).alias("gap"), F.col("b.grp").alias("other"))).alias("m"))
+    return met.select("id", "m.other", "m.gap")
 
 
 add(
     "user_five_minutes",
     five_minutes,
-    f"with p as ({_FIVE.format(fixture_duck('event_plane'))}), n as (select a.grp, a.id as lo, b.id as hi, {cmp_sql(2)} as cmp, row_number() over (partition by a.grp order by {cmp_sql(2)}, a.id, b.id) as r "
-    "from p a join p b on a.grp = b.grp and a.id < b.id) select grp, cast(r as integer) as rank, lo, hi, round(sqrt(cmp), 6) as dist from n where r <= 1",
+    f"with p as ({fixture_duck('event_plane')}), m as (select a.grp as id, b.grp as other, abs(a.x0 - b.x0) as gap, row_number() over (partition by a.grp order by abs(a.x0 - b.x0), b.grp) as r "
+    "from p a join p b on b.x1 between a.x1 - 5 and a.x1 and a.grp <> b.grp) select id, other, gap from m where r = 1",
 )
 add(
     "outlier_scores",

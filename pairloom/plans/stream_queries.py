@@ -13,6 +13,7 @@ from ..operators import baselines as B
 from ..operators import layers as L
 from ..operators import pairs as P
 from ..operators import trees as T
+from ..operators.maintain import STATES
 from ..sources import feed
 from ..sources.points import fixture_duck, hex_int, load
 from ..sources.state import load_state, save_state, table_bytes
@@ -33,55 +34,84 @@ def add(name: str, query: Query, sql: str | None = None) -> None:
         SQL[name] = sql
 
 
-def replay(pts: DataFrame, changes: DataFrame, steps: int, k: int, tau: int = 20) -> DataFrame:
-    """(step, rank, lo, hi, dist): the k closest pairs after every step, from layers that are maintained and never rebuilt by the replay."""
+def replay(pts: DataFrame, changes: DataFrame, k: int, tau: int = 20, method: str = "layers") -> DataFrame:
+    """(step, rank, lo, hi, dist): the k closest pairs after every step of a feed, from its first arrival to its last departure.
+
+    The state of the method is built over the first step and then follows the changes.
+    """
     pts, changes = cut(pts), cut(changes)
+    domain = T.Domain.of(pts)
     state, out = None, None
-    for step in range(steps):
+    for step in range((changes.agg(F.max("step")).first()[0] or 0) + 1):
         now = feed.net(changes.where(F.col("step") == step))
         fresh = cut(pts.join(now.where("op = 'I'").select("id"), "id", "left_semi"))
         gone = cut(now.where("op = 'D'").select("id"))
         if state is None:
-            state = L.build_layers(fresh, tau)
+            state = STATES[method](fresh, tau, domain=domain)
         else:
-            state = L.apply_batch(state, fresh, gone)
-        part = cut(L.cp_layers(state, k)[0].select(F.lit(step).alias("step"), "rank", "lo", "hi", "dist"))
+            state.delete(gone)
+            state.insert(fresh)
+        part = cut(state.query(k).select(F.lit(step).alias("step"), "rank", "lo", "hi", "dist"))
         out = part if out is None else out.unionByName(part)
     return out
 
 
-def replay_sql(alive: str, steps: int = STEPS, k: int = K, fix: str = "customers", d: int = 2) -> str:
-    """``alive`` says, over p with columns id, seq and x.., who is there after step s."""
+def replay_sql(fix: str, come: str, leave: str, k: int = K, d: int = 2, every: str = "*") -> str:
+    """``come`` and ``leave`` are a point's steps, over the fixture with seq, its place by id, and n, the number of points."""
     return (
-        f"with p as ({fix}), s as (select cast(unnest(range({steps})) as integer) as step), a as (select s.step, p.* from p, s where {alive}), "
+        f"with o as (select *, row_number() over (order by id) - 1 as seq, count(*) over () as n from ({fix})), p as (select {every}, cast({come} as bigint) as come, cast({leave} as bigint) as leave from o), "
+        "s as (select cast(unnest(range((select max(leave) from p) + 1)) as integer) as step), a as (select s.step, p.* from p, s where p.come <= s.step and s.step < p.leave), "
         f"n as (select a.step, a.id as lo, b.id as hi, {cmp_sql(d)} as cmp from a join a b on a.step = b.step and a.id < b.id), "
         "r as (select *, row_number() over (partition by step order by cmp, lo, hi) as r from n) "
         f"select step, cast(r as integer) as rank, lo, hi, round(sqrt(cmp), 6) as dist from r where r <= {k}"
     )
 
 
+def replay_count(spark: SparkSession, sf_dir: str, fix: str, parts: int, share: tuple[int, int], method: str = "layers", tau: int = 20) -> DataFrame:
+    """A count window of a share of the points, which arrive in so many parts."""
+    pts = cut(points(spark, sf_dir, fix))
+    n = pts.count()
+    return replay(bare(pts), feed.count_window(pts, "id", n * share[0] // share[1], -(-n // parts)), K, tau, method)
+
+
+def count_sql(fix: str, parts: int, share: tuple[int, int], d: int = 2) -> str:
+    per, width = f"((n + {parts - 1}) // {parts})", f"((n * {share[0]}) // {share[1]})"
+    return replay_sql(fixture_duck(fix), f"seq // {per}", f"(seq + {width}) // {per}", d=d)
+
+
 _C = fixture_duck("customers")
 _DRAW = lambda tag: f"{hex_int(f"cast(id as varchar) || '-{tag}1'", 1, 8, 'duckdb')} % {STEPS}"
 add(
     "replay_random_expiry",
-    lambda s, d: replay(bare(points(s, d, "customers")), feed.random_expiry(points(s, d, "customers"), STEPS), STEPS, K),
-    replay_sql("p.come <= s.step and s.step < p.come + p.stay + 1", fix=f"select *, {_DRAW('come')} as come, {_DRAW('stay')} as stay from ({_C})"),
-)
-add(
-    "replay_count_window",
-    lambda s, d: replay(bare(points(s, d, "customers")), feed.count_window(points(s, d, "customers"), "id", 600, 500), STEPS, K),
-    replay_sql("floor(p.seq / 500) <= s.step and floor((p.seq + 600) / 500) > s.step", fix=f"select *, row_number() over (order by id) - 1 as seq from ({_C})"),
+    lambda s, d: replay(bare(points(s, d, "customers")), feed.random_expiry(points(s, d, "customers"), STEPS), K),
+    replay_sql(_C, _DRAW("come"), f"{_DRAW('come')} + {_DRAW('stay')} + 1"),
 )
+add("replay_count_window", lambda s, d: replay_count(s, d, "customers", 3, (2, 5)), count_sql("customers", 3, (2, 5)))
+add("replay_trips", lambda s, d: replay_count(s, d, "trips", 4, (1, 30)), count_sql("trips", 4, (1, 30), 5))
+for _m in STATES:
+    if _m != "layers":
+        add(f"replay_{_m}", lambda s, d, m=_m: replay_count(s, d, "customers", 2, (1, 3), m), count_sql("customers", 2, (1, 3)))
 
 
 def time_replay(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events of eight days; three steps of six days each."""
+    """Events of eight days, all of them, in steps of six days."""
     ev = cut(points(spark, sf_dir, "event_plane"))
-    changes = feed.time_window(ev, 8 * 86_400.0, 6 * 86_400.0)
-    return replay(bare(ev), changes, STEPS, K, 50)
+    return replay(bare(ev), feed.time_window(ev, 8 * 86_400.0, 6 * 86_400.0), K, 50)
+
+
+_SINCE = "(epoch_us(ts) - (select min(epoch_us(ts)) from events)) / 1000000.0"
+add("replay_time_window", time_replay, replay_sql(fixture_duck("event_plane"), f"floor({_SINCE} / 518400)", f"ceil(({_SINCE} + 691200) / 518400)", every="id, x0, x1"))
+
 
+def ticks_replay(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Monthly ticks, each of which expires after three months; a step is a year."""
+    ticks = cut(points(spark, sf_dir, "ticks"))
+    come, leave = F.floor(F.col("grp") / 12), F.floor((F.col("grp") + 3) / 12)
+    row = lambda step, op: ticks.select(step.cast("int").alias("step"), F.lit(op).alias("op"), "id", F.col("grp").alias("seq"))
+    return replay(bare(ticks), row(come, "I").unionByName(row(leave, "D")), K, 20)
 
-add("replay_time_window", time_replay)
+
+add("replay_ticks", ticks_replay, replay_sql(fixture_duck("ticks"), "floor(grp / 12.0)", "floor((grp + 3) / 12.0)"))
 
 
 def updates(spark: SparkSession, sf_dir: str, what: str) -> DataFrame:
@@ -152,7 +182,7 @@ add(
     "select date_trunc('day', ts) as start, event_type, count(*) as n, cast(sum(cast(round(value * 100) as bigint)) as bigint) as cents from events group by 1, 2",
 )
 add(
-    "cp_sliding",
+    "stream_sliding_counts",
     lambda s, d: R.drained(R.windowed_counts(stream(s, d), "2 days", "1 day"), "slide", "complete"),
     "select start, event_type, count(*) as n, cast(sum(c) as bigint) as cents from (select date_trunc('day', ts) - to_days(k) as start, event_type, cast(round(value * 100) as bigint) as c from events, (select unnest([0, 1]) as k)) group by 1, 2",
 )
@@ -216,6 +246,22 @@ def window_sql(key: str, name: str) -> str:
 add("cp_tumbling", tumbling, window_sql("cast(floor(x1 / 1440) as bigint)", "day"))
 
 
+def sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The closest pair of every window of two days that begins with a day; a window slides by a day."""
+    day = F.floor(F.col("x1") / 1440)
+    ev = points(spark, sf_dir, "event_plane").select("id", "x0", "x1", F.explode(F.array(day - 1, day)).alias("day"))
+    return P.cp_by(cut(ev), "day", 1)
+
+
+_SLIDES = f"select * from (select *, cast(floor(x1 / 1440) as bigint) - k as day from ({_E}), (select unnest([0, 1]) as k))"
+add(
+    "cp_sliding",
+    sliding,
+    f"with p as ({_SLIDES}), n as (select a.day, a.id as lo, b.id as hi, {cmp_sql(2)} as cmp, row_number() over (partition by a.day order by {cmp_sql(2)}, a.id, b.id) as r "
+    "from p a join p b on a.day = b.day and a.id < b.id) select day, cast(r as integer) as rank, lo, hi, round(sqrt(cmp), 6) as dist from n where r <= 1",
+)
+
+
 def sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The closest pair of each user's session; a session ends after two hours of rest."""
     from pyspark.sql import Window as W

@@ -86,6 +86,9 @@ def tagged(pts: DataFrame, tags: list[str]) -> DataFrame:
     return pts.where(F.col("tag").isin(tags))
 
 
+#: Trips are numbered in this order; rows that agree in all of it are the same point.
+TRIP_ORDER = "l_shipdate, l_orderkey, l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax"
+
 # -- dialects -----------------------------------------------------------------------------------------------------
 
 
@@ -142,7 +145,7 @@ def fixture_sql(name: str, dialect: str) -> str:
         "bookings": f"select o_orderkey as id, cast(c_nationkey * 100 as double) as x0, {g('c_acctbal')} as x1, cast({days('o_orderdate')} as double) as x2 from {{orders}} join {{customer}} on o_custkey = c_custkey",
         "docs": f"select doc_id as id, cast(length(text) as double) as x0, cast(length(text) - length(replace(text, ' ', '')) as double) as x1, cast(length(text) - length(replace(text, 'e', '')) as double) as x2, lang as tag from {{documents}} where text is not null",
         "trips": (
-            "select cast(row_number() over (order by l_shipdate, l_orderkey, l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax) as bigint) as id, "
+            f"select {TRIP_ORDER if dialect == 'spark' else f'cast(row_number() over (order by {TRIP_ORDER}) as bigint) as id'}, "
             f"cast(s_nationkey * 100 as double) as x0, {g('s_acctbal')} as x1, cast(c_nationkey * 100 as double) as x2, {g('c_acctbal')} as x3, cast({days('l_shipdate')} as double) as x4 "
             "from {lineitem} join {orders} on l_orderkey = o_orderkey join {customer} on o_custkey = c_custkey join {supplier} on l_suppkey = s_suppkey"
         ),
@@ -157,7 +160,13 @@ def fixture_sql(name: str, dialect: str) -> str:
 def fixture(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     sql = fixture_sql(name, "spark")
     used = {t: load(spark, sf_dir, t) for t in TABLES if "{" + t + "}" in sql}
-    return spark.sql(sql, **used)
+    df = spark.sql(sql, **used)
+    if name == "trips":  # numbered over range partitions
+        from ..operators.pairs import ranked_globally
+
+        xs = coords(df)
+        return ranked_globally(df, TRIP_ORDER.split(", "), "_place").select((F.col("_place") + 1).alias("id"), *xs)
+    return df
 
 
 def fixture_duck(name: str) -> str:

@@ -90,18 +90,20 @@ def session_counts(events: DataFrame, gap: str, late: str = "10 minutes") -> Dat
 
 
 def late_rows(stream: DataFrame, late_seconds: float, folder: str, checkpoint: str) -> tuple[str, str]:
-    """Splits a stream into rows in time and late ones, against the greatest time stamp of earlier batches; both land in tables."""
-    seen: list[float] = []
+    """Splits a stream into rows in time and late ones, against the greatest time stamp of earlier batches; both land in tables.
+
+    The greatest stamp of each batch is written beside them, so that a restarted stream goes on with it.
+    """
+    spark = stream.sparkSession
 
     def split(batch: DataFrame, batch_id: int) -> None:
         batch = cut(batch)
         t = F.unix_micros(F.col("ts").cast("timestamp")) / 1e6
-        limit = (max(seen) if seen else float("-inf")) - late_seconds
+        seen = spark.read.schema("top double, batch long").parquet(f"{folder}/top").where(F.col("batch") < batch_id).agg(F.max("top")).first()[0] if batch_id else None
+        limit = (seen if seen is not None else float("-inf")) - late_seconds
         batch.where(t >= limit).write.mode("overwrite").parquet(f"{folder}/kept/batch={batch_id}")
         batch.where(t < limit).write.mode("overwrite").parquet(f"{folder}/late/batch={batch_id}")
-        top = batch.agg(F.max(t)).first()[0]
-        if top is not None:
-            seen.append(top)
+        batch.agg(F.max(t).alias("top")).write.mode("overwrite").parquet(f"{folder}/top/batch={batch_id}")
 
     stream.writeStream.foreachBatch(split).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
     return f"{folder}/kept", f"{folder}/late"
