@@ -336,7 +336,7 @@ class PairBuffer:
         kept = self.pairs.join(gone.withColumnRenamed("id", "lo"), "lo", "left_anti").join(gone.withColumnRenamed("id", "hi"), "hi", "left_anti")
         self.pairs = cut(kept.select("lo", "hi", "cmp"))
         self.held = self.pairs.count()
-        if self.held < self.least and self.mark is not None:
+        if self.held < max(1, self.least) and self.mark is not None:
             self.refill()
 
     def insert(self, fresh: DataFrame) -> None:

@@ -154,12 +154,14 @@ def add(name: str, settings: list[Setting]) -> None:
 
 
 COMPARED = tuple(m for m in STATES if m != "buffer")  # the buffer holds fewer pairs than the queries ask for
+#: On the other sets these four are registered; sweep() takes any.
+LEADING = ("layers", "dense_tree", "rtree", "ball")
 add("workload_tau", [Setting(f"tau={t}", "customers", tau=t) for t in GRID_TAU])
 add("workload_k", [Setting(f"k={k}", "customers", k=k) for k in GRID_K])
 add("workload_rate", [Setting(f"s={r}", "customers", share=r) for r in GRID_S])
 add("workload_dims", [Setting(f"d={n}", f"uniform_d{n}") for n in GRID_D])
 add("workload_n", [Setting(f"n={n}", "mixture_d4", part=n / GRID_N[-1]) for n in GRID_N])
 for _set in SETS:
-    add(f"workload_set_{_set}", [Setting("default", _set, m) for m in (COMPARED if _set[-2] == "d" else ("layers", "dense_tree", "rtree", "ball"))])
+    add(f"workload_set_{_set}", [Setting("default", _set, m) for m in (COMPARED if _set == "mixture_d4" else LEADING)])
 add("workload_buffer", [Setting("k=20", _set, "buffer", k=20) for _set in ("mixture_d4", "normal_d4", "uniform_d4")])
-QUERIES["workload_times"] = lambda s, d: timed(s, d, [Setting("default", "mixture_d4", m) for m in ("layers", "dense_tree", "rtree", "ball")])
+QUERIES["workload_times"] = lambda s, d: timed(s, d, [Setting("default", "mixture_d4", m) for m in LEADING])
