@@ -15,6 +15,8 @@ from ..functions.metric import Metric, coords
 from ..plans.scratch import cut
 
 EUCLID = Metric.euclidean()
+#: Pairs of points that are compared without a search for a radius.
+FEW_PAIRS = 1 << 20
 #: Nearest pairs beyond which the closure is joined by grid instead of pair by pair.
 CLOSURE_ALL_PAIRS = 1_000
 
@@ -357,8 +359,8 @@ def knn(a: DataFrame, b: DataFrame, j: int, metric: Metric = EUCLID) -> DataFram
     b = cut(few_a_place(b.select("id", *xs), j))
     domain = Domain.of(a.select(*xs).union(b.select(*xs)))
     top = domain.unit * 2.0 ** (domain.bits + 1) * metric.diam(domain.d)
-    r = min(start_radius(b, metric), top)
-    open_, out = cut(a.select("id", *xs)), None
+    open_, out, step = cut(a.select("id", *xs)), None, 4.0
+    r = top if open_.count() * b.count() <= FEW_PAIRS else min(start_radius(b, metric), top)
     while True:
         met = grid_join(open_, b, r, metric, F.col("a.id") != F.col("b.id"))
         place = F.row_number().over(W.partitionBy("a_id").orderBy("cmp", "b_id"))
@@ -371,5 +373,5 @@ def knn(a: DataFrame, b: DataFrame, j: int, metric: Metric = EUCLID) -> DataFram
         open_ = cut(open_.join(served, "id", "left_anti"))
         if not open_.take(1):
             break
-        r = min(r * 4, top)
+        r, step = min(r * step, top), step * 4  # ever fewer points are open
     return out.select(F.col("a_id").alias("id"), "rank", F.col("b_id").alias("nn_id"), "cmp")
