@@ -15,7 +15,7 @@ import hashlib
 import math
 import re
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import xxhash
@@ -70,7 +70,7 @@ def value_hash(value: str) -> bytes:
     return xxhash.xxh3_128_digest(value.encode("utf-8", "surrogatepass"))
 
 
-SCAN = "row_id long, doc_id long, repo string, owner string, n_assign long, n_access long, n_hex long, base_sha256 string, found array<struct<kind:string,rank:int,start:int,stop:int,hash:binary,random:boolean>>"
+SCAN = "row_id long, doc_id long, repo string, owner string, text_key long, n_assign long, n_access long, n_hex long, base_sha256 string, found array<struct<kind:string,rank:int,start:int,stop:int,hash:binary,random:boolean>>"
 
 
 def scan(docs: DataFrame, repo_column: str, owner_column: str) -> DataFrame:
@@ -92,11 +92,11 @@ def scan(docs: DataFrame, repo_column: str, owner_column: str) -> DataFrame:
                 cols = list(zip(*rows, strict=True))
                 kind = pa.list_(pa.struct([("kind", pa.string()), ("rank", pa.int32()), ("start", pa.int32()), ("stop", pa.int32()), ("hash", pa.binary()), ("random", pa.bool_())]))
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(cols[0], pa.int64()), b.column(0), b.column(1), b.column(2), *(pa.array(c, pa.int64()) for c in cols[1:4]), pa.array(cols[4], pa.string()), pa.array(cols[5], kind)],
-                    ["row_id", "doc_id", "repo", "owner", "n_assign", "n_access", "n_hex", "base_sha256", "found"],
+                    [pa.array(cols[0], pa.int64()), b.column(0), b.column(1), b.column(2), b.column(4), *(pa.array(c, pa.int64()) for c in cols[1:4]), pa.array(cols[4], pa.string()), pa.array(cols[5], kind)],
+                    ["row_id", "doc_id", "repo", "owner", "text_key", "n_assign", "n_access", "n_hex", "base_sha256", "found"],
                 )
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(repo_column).cast("string").alias("repo"), F.col(owner_column).cast("string").alias("owner"), F.col("text").cast("string").alias("text")).mapInArrow(run, SCAN)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(repo_column).cast("string").alias("repo"), F.col(owner_column).cast("string").alias("owner"), F.col("text").cast("string").alias("text"), F.xxhash64(F.col("text").cast("string")).alias("text_key")).mapInArrow(run, SCAN)
 
 
 def ownership(scanned: DataFrame, copied_owners: int = COPIED_OWNERS) -> DataFrame:
@@ -118,14 +118,13 @@ def judged(scanned: DataFrame, copied_owners: int = COPIED_OWNERS) -> DataFrame:
         F.array_join(F.transform(F.array_sort(F.collect_list(F.when(F.col("kept"), span))), lambda x: x.s), ",").alias("spans"),
         F.count_if("live").alias("n_live"),
         F.count_if("copied").alias("n_copied"),
-        F.collect_set(F.when(F.col("live"), F.col("hash"))).alias("live_hashes"),
     )
 
 
 def scanned_secrets(docs: DataFrame, repo_column: str = "doc_id", owner_column: str = "source", copied_owners: int = COPIED_OWNERS) -> DataFrame:
     """Every row's base counts and digest, all spans, and how many candidates are live-looking or widely copied."""
     rows, _ = written(scan(docs, repo_column, owner_column), "secret-candidates")
-    verdict = judged(rows, copied_owners).drop("live_hashes")
+    verdict = judged(rows, copied_owners)
     none = rows.where(F.size("found") == 0).select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", F.lit("").alias("spans"), F.lit(0).cast("long").alias("n_live"), F.lit(0).cast("long").alias("n_copied"))
     some = rows.where(F.size("found") > 0).join(verdict, "row_id").select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans", "n_live", "n_copied")
     return none.unionByName(some)
@@ -149,25 +148,49 @@ def redact(text: str, live: set[bytes]) -> str:
     return "".join([*out, text[at:]])
 
 
+def asks_owners(text: str | None) -> bool:
+    """Whether the text holds a candidate that only the ownership of its value can judge."""
+    return bool(text) and any(NEEDLES[k] in text and p.search(text) for k, p in FURTHER.items())
+
+
 def redacted(docs: DataFrame, repo_column: str = "doc_id", owner_column: str = "source", copied_owners: int = COPIED_OWNERS) -> DataFrame:
-    """docs with the secrets in text replaced; every row and column stays. A null text stays null."""
+    """docs with the secrets in text replaced; every row and column stays. A null text stays null.
+
+    Base spans go whoever owns them, so only texts with candidates of further kinds are shuffled, to meet the live
+    values among theirs by the hash of the text. Whether a value is live holds for the whole corpus; texts whose hashes
+    clash get each other's values beside their own, which changes neither.
+    """
+    key, mark = free_name(docs, "_text_key"), free_name(docs, "_live")
     rows, _ = written(scan(docs, repo_column, owner_column).where(F.size("found") > 0), "secret-candidates")
-    live = rows.select("row_id", "doc_id").join(judged(rows, copied_owners), "row_id").groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_list("live_hashes"))).alias("_live"))
-    doc, mark = free_name(docs, "_doc"), free_name(docs, "_live")
-    joined = docs.join(live.select(F.col("doc_id").alias(doc), F.col("_live").alias(mark)), docs["doc_id"].cast("long").eqNullSafe(F.col(doc)), "left").drop(doc)
+    asked = rows.select("text_key", F.explode(F.filter("found", lambda f: (f["rank"] >= len(BASE_KINDS)) & f["random"])).alias("f")).select("text_key", F.col("f.hash").alias("hash")).distinct()
+    live = asked.join(ownership(rows, copied_owners).where(~F.col("copied")).select("hash"), "hash").groupBy(F.col("text_key").alias(key)).agg(F.collect_set("hash").alias(mark))
     columns = docs.columns
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def split(asks: bool) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for whole in batches:
+                for b in slices(whole, "text"):
+                    i = b.schema.get_field_index("text")
+                    texts = b.column(i).to_pylist()
+                    mine = [r for r, t in enumerate(texts) if asks_owners(t) == asks]
+                    if not mine:
+                        continue
+                    out = b.take(pa.array(mine, pa.int64()))
+                    yield out if asks else out.set_column(i, b.schema.field(i), pa.array([texts[r] and redact(texts[r], set()) for r in mine], b.schema.field(i).type))
+
+        return run
+
+    def replace(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for b in slices(whole, "text"):
                 i, j = b.schema.get_field_index("text"), b.schema.get_field_index(mark)
-                marks, texts = b.column(j).to_pylist(), []
-                for t, m in zip(b.column(i), marks, strict=True):
-                    texts.append(t.as_py() if m is None or not t.is_valid else redact(t.as_py(), set(m)))
+                texts = [redact(t, set(m or ())) for t, m in zip(b.column(i).to_pylist(), b.column(j).to_pylist(), strict=True)]
                 arrays = [pa.array(texts, b.column(i).type) if c == "text" else b.column(b.schema.get_field_index(c)) for c in columns]
                 yield pa.RecordBatch.from_arrays(arrays, names=columns)
 
-    return joined.mapInArrow(run, docs.schema)
+    plain = docs.mapInArrow(split(False), docs.schema)
+    asking = docs.mapInArrow(split(True), docs.schema).withColumn(key, F.xxhash64(F.col("text").cast("string")))
+    return plain.unionByName(asking.join(live, key, "left").drop(key).mapInArrow(replace, docs.schema))
 
 
 def stage_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

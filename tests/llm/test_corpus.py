@@ -55,7 +55,7 @@ def odd(spark):
 def clash(odd):
     """Extra columns named like the operators' own."""
     out = odd
-    for c in ("fp", "_score", "score", "keys", "found", "_gone", "_doc", "_live", "row_id", "rep", "h1", "component_id", "a b", "salt"):
+    for c in ("fp", "_score", "score", "keys", "found", "_gone", "_doc", "_live", "row_id", "rep", "h1", "component_id", "a b", "salt", "text_key", "_text_key"):
         out = out.withColumn(c, F.lit(f"own {c}"))
     return out
 
@@ -533,6 +533,21 @@ def test_ownership(spark, clash, none):
     assert secrets.scanned_secrets(none).count() == 0 and secrets.redacted(none).count() == 0
 
 
+def test_redaction_against_brute_force(spark):
+    """Values of every number of owners, in texts with and without ids, alone and beside base spans."""
+    keys = ["ghp_" + hashlib.sha256(str(i).encode()).hexdigest()[:40] for i in range(6)]
+    rows = [(None if (i + o) % 4 == 0 else 10 * i + o, f"{'token=abcdef123456 ' * (o % 2)}use {k} or Bearer {k}", f"owner{o}") for i, k in enumerate(keys) for o in range(i)] + [(7, None, "a"), (8, "nothing here", "a")]
+    owners = {}
+    for _, t, o in rows:
+        for *_, v in secrets.candidates(t or ""):
+            owners.setdefault(v, set()).add(o)
+    live = {secrets.value_hash(v) for v, o in owners.items() if len(o) < secrets.COPIED_OWNERS and secrets.entropy(v) >= secrets.LIVE_ENTROPY}
+    want = Counter((d, t and secrets.redact(t, live), o) for d, t, o in rows)
+    got = secrets.redacted(spark.createDataFrame(rows, "doc_id long, text string, source string"))
+    assert Counter(map(tuple, got.collect())) == want
+    assert any("[removed github]" in (t or "") for _, t, _ in want) and any("ghp_" in (t or "") for _, t, _ in want)
+
+
 # -- 10 -----------------------------------------------------------------------------------------------------------
 
 
