@@ -15,7 +15,7 @@ import hashlib
 import math
 import re
 from collections import Counter
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import pyarrow as pa
 import xxhash
@@ -40,6 +40,15 @@ FURTHER = {
     "bearer": re.compile(r"Bearer\x20+([A-Za-z0-9+/_.=-]{20,})"),
 }
 NEEDLES = {"github": "gh", "slack": "xox", "google": "AIza", "stripe": "k_live_", "jwt": "eyJ", "bearer": "Bearer"}
+# How any candidate of a further kind begins, read alike by Java and Python.
+BEGINS = {
+    "github": r"gh[pousr]_[A-Za-z0-9]{36}",
+    "slack": r"xox[abprs]-[A-Za-z0-9-]{10}",
+    "google": r"AIza[0-9A-Za-z_-]{35}",
+    "stripe": r"[rs]k_live_[0-9A-Za-z]{16}",
+    "jwt": r"eyJ[A-Za-z0-9_-]{8}",
+    "bearer": r"Bearer\x20+[A-Za-z0-9+/_.=-]{20}",
+}
 KINDS = (*BASE_KINDS, *FURTHER)
 #: A value that this many owners hold is a copied example.
 COPIED_OWNERS = 3
@@ -148,9 +157,12 @@ def redact(text: str, live: set[bytes]) -> str:
     return "".join([*out, text[at:]])
 
 
-def asks_owners(text: str | None) -> bool:
-    """Whether the text holds a candidate that only the ownership of its value can judge."""
-    return bool(text) and any(NEEDLES[k] in text and p.search(text) for k, p in FURTHER.items())
+def asks_owners(text: F.Column) -> F.Column:
+    """Whether a text may hold a candidate that only the ownership of its value can judge; never null."""
+    any_kind = F.lit(False)
+    for kind, begin in BEGINS.items():
+        any_kind = any_kind | (text.contains(NEEDLES[kind]) & text.rlike(begin))
+    return F.coalesce(any_kind, F.lit(False))
 
 
 def redacted(docs: DataFrame, repo_column: str = "doc_id", owner_column: str = "source", copied_owners: int = COPIED_OWNERS) -> DataFrame:
@@ -166,31 +178,21 @@ def redacted(docs: DataFrame, repo_column: str = "doc_id", owner_column: str = "
     live = asked.join(ownership(rows, copied_owners).where(~F.col("copied")).select("hash"), "hash").groupBy(F.col("text_key").alias(key)).agg(F.collect_set("hash").alias(mark))
     columns = docs.columns
 
-    def split(asks: bool) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    def replaced(df: DataFrame) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for whole in batches:
                 for b in slices(whole, "text"):
-                    i = b.schema.get_field_index("text")
-                    texts = b.column(i).to_pylist()
-                    mine = [r for r, t in enumerate(texts) if asks_owners(t) == asks]
-                    if not mine:
-                        continue
-                    out = b.take(pa.array(mine, pa.int64()))
-                    yield out if asks else out.set_column(i, b.schema.field(i), pa.array([texts[r] and redact(texts[r], set()) for r in mine], b.schema.field(i).type))
+                    i, j = b.schema.get_field_index("text"), b.schema.get_field_index(mark)
+                    marks = b.column(j).to_pylist() if j >= 0 else [None] * b.num_rows
+                    texts = [t and redact(t, set(m or ())) for t, m in zip(b.column(i).to_pylist(), marks, strict=True)]
+                    arrays = [pa.array(texts, b.column(i).type) if c == "text" else b.column(b.schema.get_field_index(c)) for c in columns]
+                    yield pa.RecordBatch.from_arrays(arrays, names=columns)
 
-        return run
+        return df.mapInArrow(run, docs.schema)
 
-    def replace(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for b in slices(whole, "text"):
-                i, j = b.schema.get_field_index("text"), b.schema.get_field_index(mark)
-                texts = [redact(t, set(m or ())) for t, m in zip(b.column(i).to_pylist(), b.column(j).to_pylist(), strict=True)]
-                arrays = [pa.array(texts, b.column(i).type) if c == "text" else b.column(b.schema.get_field_index(c)) for c in columns]
-                yield pa.RecordBatch.from_arrays(arrays, names=columns)
-
-    plain = docs.mapInArrow(split(False), docs.schema)
-    asking = docs.mapInArrow(split(True), docs.schema).withColumn(key, F.xxhash64(F.col("text").cast("string")))
-    return plain.unionByName(asking.join(live, key, "left").drop(key).mapInArrow(replace, docs.schema))
+    text = F.col("text").cast("string")
+    asking = docs.where(asks_owners(text)).withColumn(key, F.xxhash64(text)).join(live, key, "left").drop(key)
+    return replaced(docs.where(~asks_owners(text))).unionByName(replaced(asking))
 
 
 def stage_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

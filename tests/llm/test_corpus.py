@@ -517,6 +517,16 @@ def test_secret_patterns():
         assert got == slow_spans(t), t
 
 
+def test_further_kinds_are_seen_by_their_beginnings(spark):
+    """No candidate of a further kind is missed by the test that Spark makes of a text."""
+    tail = "aB3dE6gH9jK2mN5pQ8sT1vW4yZ7bC0eF3hI6xx"
+    found = ["ghs_" + tail[:36], "xoxb-" + tail[:10], "AIza" + tail[:35], "rk_live_" + tail[:16], f"eyJ{tail[:8]}.{tail[:8]}.{tail[:8]}", "Bearer   " + tail[:20]]
+    rows = [(i, f"é\n{x} end") for i, x in enumerate(found)] + [(100, None), (101, ""), (102, "through the night; Bearer of news, eyJ, xoxb-")]
+    got = {r[0]: r[1] for r in spark.createDataFrame(rows, "id long, t string").select("id", secrets.asks_owners(F.col("t"))).collect()}
+    assert all(len(secrets.candidates(x)) == 1 for x in found)
+    assert got == {i: i < 100 for i, _ in rows}
+
+
 def test_ownership(spark, clash, none):
     key = "ghp_" + "aB3dE6gH9jK2mN5pQ8sT1vW4yZ7bC0eF3hI6"
     shared = "ghp_" + "zY8xW7vU6tS5rQ4pO3nM2lK1jI0hG9fE8dC7"
