@@ -558,6 +558,19 @@ def test_redaction_against_brute_force(spark):
     assert any("[removed github]" in (t or "") for _, t, _ in want) and any("ghp_" in (t or "") for _, t, _ in want)
 
 
+def test_clashing_columns_change_nothing(spark, odd, clash):
+    """Extra columns named like those of the results are ignored by the operators that give their own columns."""
+    for c in ("ids", "n_tokens", "piece", "sequence_id", "offset", "length", "lang_pred", "held_out", "spans", "owner", "repo", "bin"):
+        clash = clash.withColumn(c, F.lit(f"own {c}"))
+    model = langid.fit(["the cat and the dog were here", "der Hund und die Katze sind hier"] * 30, ["en", "de"] * 30)
+    tokens = lambda df: bpe.encoded(df, RANKS, _tokenizer_assets.PATTERN).select("doc_id", "n_tokens", "ids_sha256", "decoded_sha256")
+    parts = lambda df: packing.stage_packing(spark, df, SF).select("doc_id", "piece", "start", "length", "ids_crc32")
+    languages = lambda df: langid.predicted(df, model).select("doc_id", "lang_pred", "score")
+    found = lambda df: secrets.scanned_secrets(df).select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans")
+    for run in (tokens, parts, languages, found):
+        assert Counter(map(tuple, run(clash).collect())) == Counter(map(tuple, run(odd).collect()))
+
+
 # -- 10 -----------------------------------------------------------------------------------------------------------
 
 
