@@ -558,6 +558,19 @@ def test_redaction_against_brute_force(spark):
     assert any("[removed github]" in (t or "") for _, t, _ in want) and any("ghp_" in (t or "") for _, t, _ in want)
 
 
+def test_clashing_columns_of_pages_and_media(spark, odd, clash, tmp_path):
+    pages = [(1, "u", "<body><article><p>one  line</p><p>two</p></article></body>"), (2, None, None), (2, "v", ""), (None, "w", "plain")]
+    df = spark.createDataFrame(pages, "page_id long, url string, html string")
+    assert Counter(map(tuple, html_module.extracted(df.withColumn("text", F.lit("own")).withColumn("n_chars", F.lit(-1))).collect())) == Counter(map(tuple, html_module.extracted(df).collect()))
+    for c in ("member", "media", "payload", "error", "feature"):
+        clash = clash.withColumn(c, F.lit(f"own {c}"))
+    rows = []
+    for name, docs in (("a", odd), ("b", clash)):
+        media.store(docs, f"file://{tmp_path}/{name}")
+        rows.append(Counter(map(tuple, media.described(media.read_archives(spark, f"file://{tmp_path}/{name}")).collect())))
+    assert rows[0] == rows[1] and sum(rows[0].values()) == len(ODD)
+
+
 def test_clashing_columns_change_nothing(spark, odd, clash):
     """Extra columns named like those of the results are ignored by the operators that give their own columns."""
     for c in ("ids", "n_tokens", "piece", "sequence_id", "offset", "length", "lang_pred", "held_out", "spans", "owner", "repo", "bin"):
