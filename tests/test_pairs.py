@@ -6,7 +6,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from pairloom.functions.cubes import Domain, neighbours, pair_cube_exp, side_for
+from pairloom.functions.cubes import Domain, cell, neighbours, pair_cube_exp, side_for
 from pairloom.functions.metric import Metric
 from pairloom.operators import baselines as B
 from pairloom.operators import pairs as P
@@ -164,6 +164,37 @@ def test_approximate_recall(spark):
     assert len(exact & got) >= 36
 
 
+def test_approximate_hot_places(spark, monkeypatch):
+    """Where k pairs share a place the cells still tell the points apart."""
+    seen = []
+    monkeypatch.setattr(B, "cell", lambda x, side: seen.append(side) or cell(x, side))
+    pts = [p for p in grid(100, 2, 4000, 5) for _ in range(3)]
+    assert rows(B.cp_approx(frame(spark, pts), 40)) == brute(pts, 40)
+    assert set(seen) == {1.0}
+
+
+def test_list_radius_within_a_value(spark):
+    """Points that agree on an axis are neighbours on its list by the other axes, not by id."""
+    pts = [(37 * i % 101, 10_000 * (i % 4)) for i in range(101)]
+    far = {r.id: r.rho for r in B.list_radius(frame(spark, pts), Metric.euclidean()).collect()}
+    assert max(far.values()) < 30
+
+
+@pytest.mark.parametrize("kind", ["euclidean", "manhattan", "chebyshev"])
+def test_brute_by_blocks(spark, monkeypatch, kind):
+    """Blocks that meet give every pair once, ties and hot places in order; no join of all rows is planned."""
+    monkeypatch.setattr(B, "FEW_PAIRS", 0)
+    monkeypatch.setattr(B, "BLOCK", 40)
+    pts = grid(150, 2, 30, 11) + [(3, 3)] * 30
+    for k in (1, 12, 400):
+        found = CpPlan(frame(spark, pts), k, Metric(kind), "brute").build()
+        assert rows(found) == brute(pts, k, kind)
+    plan = found._jdf.queryExecution().toString()
+    assert "CartesianProduct" not in plan and "NestedLoop" not in plan
+    for some in ([], [(1, 1)], [(1, 1), (4, 5)]):
+        assert rows(CpPlan(frame(spark, some), 4, method="brute").build()) == brute(some, 4)
+
+
 def test_geometry(spark):
     assert side_for(3.0) == 4.0 and side_for(4.0) == 4.0 and side_for(0.3) == 0.5
     assert len(neighbours(["a", "b"])) == 9 and len(neighbours(["a", "b"], half=True)) == 5
