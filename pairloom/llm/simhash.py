@@ -9,8 +9,9 @@ Cases: a null or blank text has no words and fingerprint zero, linked like any o
 exact copies share one fingerprint and are linked once; rows with a null doc_id get a fingerprint but link nothing
 (component_id null); an empty table gives an empty result; extra columns are ignored.
 
-The pipeline's stage does not use fingerprints: it links texts whose five-word shingles have a Jaccard similarity of 0.8
-or more, found by MinHash bands and checked exactly.
+The pipeline's stage links texts whose five-word shingles have a Jaccard similarity of 0.8 or more, checked exactly. Its
+candidates are the texts whose fingerprints of five-word shingles are equal or linked as above; as a similarity of 0.8
+often leaves more than 3 differing bits, texts that share a band of MinHash minima are candidates as well.
 """
 
 from __future__ import annotations
@@ -32,6 +33,8 @@ from .lines import band_keys, links, shared_keys
 
 BITS = 64
 SEED = 42
+#: Differing bits of fingerprints that are linked.
+RADIUS = 3
 #: Fingerprints read to plan the probing; it bears on cost only.
 PLAN_SAMPLE = 2048
 #: Distinct fingerprints under one key beyond which the key is split by the bits that it leaves open.
@@ -255,15 +258,19 @@ def linked(keys: DataFrame, radius: int) -> DataFrame:
     return spread.mapInArrow(run, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, radius: int = 3, words: int = 3, hot: int = HOT_KEY) -> DataFrame:
-    """(doc_id, fp, component_id) for every row of docs."""
-    fps, _ = written(fingerprints(docs, words), "fingerprints")
-    uniq, _ = written(fps.where("doc_id is not null").groupBy("fp").agg(F.min("doc_id").alias("rep")), "distinct-fingerprints")
+def fingerprint_links(uniq: DataFrame, radius: int = RADIUS, hot: int = HOT_KEY) -> DataFrame:
+    """(a, b) edges between the representatives of distinct fingerprints (fp, rep) within the radius."""
     n = uniq.count()
     sample = np.array([r[0] for r in uniq.select("fp").orderBy(F.xxhash64("fp"), "fp").limit(PLAN_SAMPLE).collect()], np.int64).view(np.uint64)
     plan = allocate(sample, n, radius)
-    keys = split_hot(probe_keys(uniq, plan), plan, radius, hot)
-    comp = connected_components(linked(keys, radius))
+    return linked(split_hot(probe_keys(uniq, plan), plan, radius, hot), radius)
+
+
+def near_duplicates(docs: DataFrame, radius: int = RADIUS, words: int = 3, hot: int = HOT_KEY) -> DataFrame:
+    """(doc_id, fp, component_id) for every row of docs."""
+    fps, _ = written(fingerprints(docs, words), "fingerprints")
+    uniq, _ = written(fps.where("doc_id is not null").groupBy("fp").agg(F.min("doc_id").alias("rep")), "distinct-fingerprints")
+    comp = connected_components(fingerprint_links(uniq, radius, hot))
     roots = uniq.join(comp, uniq.rep == comp.node, "left").select("fp", F.coalesce("root", "rep").alias("component_id"))
     roots, _ = written(roots, "fingerprint-components")
     return fps.join(roots, "fp", "left").select("doc_id", "fp", "component_id")
@@ -304,28 +311,39 @@ def minima(digests: np.ndarray, width: int = BANDS * ROWS) -> np.ndarray:
     return out
 
 
-def tagged(docs: DataFrame, words: int, names: tuple[str, str, str]) -> DataFrame:
-    """docs with a long doc_id, the class of its shingle set (texts of equal sets share it), and its band keys."""
+def tagged(docs: DataFrame, words: int, names: tuple[str, str, str, str]) -> DataFrame:
+    """docs with a long doc_id, the class of its shingle set (texts of equal sets share it), its band keys and its fingerprint."""
 
-    schema = StructType([*docs.schema, StructField(names[0], LongType()), StructField(names[1], LongType()), StructField(names[2], ArrayType(LongType()))])
+    own = zip(names, (LongType(), LongType(), ArrayType(LongType()), LongType()), strict=True)
+    schema = StructType([*docs.schema, *(StructField(n, kind) for n, kind in own)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for b in slices(whole, "text"):
-                classes, sigs = [], []
+                classes, sigs, fps = [], [], []
                 for t in b.column(b.schema.get_field_index("text")).to_pylist():
                     d = shingle_digests(t, words)
                     classes.append(xxhash.xxh3_64_intdigest(d.tobytes(), SEED))
                     sigs.append(minima(d))
+                    fps.append(fingerprint(t, words))
                 keys = band_keys(np.array(sigs), BANDS)
                 at = pa.array(np.arange(0, keys.size + 1, BANDS, dtype=np.int32))
                 # the long doc_id comes in as the last column
-                own = [pa.array(np.array(classes, np.uint64).view(np.int64)), pa.ListArray.from_arrays(at, pa.array(keys.ravel()))]
+                own = [pa.array(np.array(classes, np.uint64).view(np.int64)), pa.ListArray.from_arrays(at, pa.array(keys.ravel())), pa.array(np.array(fps, np.uint64).view(np.int64))]
                 yield pa.RecordBatch.from_arrays([*b.columns, *own], names=schema.names)
 
     return docs.withColumn(names[0], F.col("doc_id").cast("long")).mapInArrow(run, schema)
 
 
+def fingerprint_candidates(classes: DataFrame) -> DataFrame:
+    """(rep, id): the classes (h1, fp) of one fingerprint under their smallest, and the smallest of linked fingerprints in pairs."""
+    uniq, _ = written(classes.groupBy("fp").agg(F.min("h1").alias("rep"), F.count("*").alias("n")), "class-fingerprints")
+    same = classes.join(uniq.where("n > 1"), "fp").select("rep", F.col("h1").alias("id"))
+    pairs = fingerprint_links(uniq.select("fp", "rep")).select(F.least("a", "b").alias("rep"), F.greatest("a", "b").alias("id"))
+    pairs, _ = written(pairs, "fingerprint-pairs")
+    return same.unionByName(pairs).unionByName(pairs.select("rep", F.col("rep").alias("id")))
+
+
 def stage_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps, of texts joined by steps of similarity 0.8 or more in five-word shingles, the one of smallest doc_id; rows without doc_id stay."""
     return keep_one(docs)
@@ -334,14 +352,14 @@ def stage_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 def keep_one(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY, hot: int = HOT_TEXTS) -> DataFrame:
     """Docs with one row of each component of near-equal texts; repeated rows of one doc_id are cut to one.
 
-    Candidates share a band of MinHash minima and are linked where the exact Jaccard similarity of their shingles is at
-    least ``similarity``. Texts are told apart by doc_id and shingle set, so rows that clash in doc_id lose only their own.
+    Candidates have fingerprints within the radius or share a band of MinHash minima, and are linked where the exact Jaccard
+    similarity of their shingles is at least ``similarity``. Texts are told apart by doc_id and shingle set, so rows that clash in doc_id lose only their own.
     """
-    doc, cls, keys = names = tuple(free_name(docs, n) for n in ("_doc", "_class", "_keys"))
+    doc, cls, keys, fp = names = tuple(free_name(docs, n) for n in ("_doc", "_class", "_keys", "_fp"))
     rows, _ = written(tagged(docs, words, names), "tagged-documents")
     named = rows.where(F.col(doc).isNotNull())
-    classes, _ = written(named.groupBy(F.col(cls).alias("h1")).agg(F.min(doc).alias("doc"), F.first(keys).alias("keys")), "text-classes")
-    shared, _ = written(shared_keys(classes), "shared-text-bands")
+    classes, _ = written(named.groupBy(F.col(cls).alias("h1")).agg(F.min(doc).alias("doc"), F.first(keys).alias("keys"), F.min(fp).alias("fp")), "text-classes")
+    shared, _ = written(shared_keys(classes).unionByName(fingerprint_candidates(classes)).distinct(), "shared-texts")
     asked = shared.select("id").distinct().join(classes.select(F.col("h1").alias("id"), "doc"), "id")
     texts = named.select(F.col(doc).alias("doc"), F.col(cls).alias("id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("line")).join(asked, ["doc", "id"])
     comp = connected_components(links(shared, texts, similarity, words, hot, word_digests))
