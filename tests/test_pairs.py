@@ -3,6 +3,7 @@
 import math
 import random
 
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -195,6 +196,25 @@ def test_brute_by_blocks(spark, monkeypatch, kind):
         assert rows(CpPlan(frame(spark, some), 4, method="brute").build()) == brute(some, 4)
 
 
+def test_closest_of_the_last_minutes():
+    """Against all pairs, with places that one user has alone, users that share places, and the hour's first minutes."""
+    rng = random.Random(2)
+    for width, users in ((6, 4), (40, 3), (40, 40), (3, 1)):
+        ev = [(rng.randrange(users), float(rng.randrange(width)), float(rng.randrange(55, 130))) for _ in range(150)]
+        ev += [(7_000, 3.0, 60.0)] * 2
+        want = {}
+        for u, v, t in ev:
+            for w, y, s in ev:
+                if u != w and t - 5 <= s <= t:
+                    want[u] = min(want.get(u, (math.inf, 0)), (abs(v - y), w))
+        got = {}
+        for hour in (0, 1, 2):
+            part = [(u, v, t, hour) for u, v, t in ev if hour in (t // 60, (t + 5) // 60)]
+            for r in P.closest_of_last(pd.DataFrame(part, columns=["grp", "x0", "x1", "hour"])).itertuples() if part else ():
+                got[r.id] = min(got.get(r.id, (math.inf, 0)), (r.gap, r.other))
+        assert got == want
+
+
 def test_geometry(spark):
     assert side_for(3.0) == 4.0 and side_for(4.0) == 4.0 and side_for(0.3) == 0.5
     assert len(neighbours(["a", "b"])) == 9 and len(neighbours(["a", "b"], half=True)) == 5
