@@ -215,3 +215,30 @@ def test_reserve_and_tau(spark):
     low, high = state.floors[-1], 4 * state.floors[-1]
     assert all(low <= r.cmp <= high * (1 + 1e-12) for r in L.reserve_pairs(state).collect())
     assert L.suggest_tau(10, 1.0, 1000.0, 10**6) <= L.suggest_tau(1000, 1000.0, 1.0, 10**6)
+
+
+def test_inserts_beside_coincident_points(spark):
+    """Old points at distance zero from their nearest meet new ones in cells that tell places apart."""
+    pts = [(100 + 7 * i, 50 * i) for i in range(12)] * 3
+    df = frame(spark, pts)
+    old, new = cut(df.where("id >= 12")), cut(df.where("id < 12"))
+    _, nearest = T.apply_inserts(old, cut(P.all_nearest(old)), new)
+    assert sorted(rows(nearest)) == sorted(rows(P.all_nearest(df)))
+    scored = spark.createDataFrame([(0.0,), (1e-30,), (3.0,)], "reach double").select(T.score_level(F.col("reach")).alias("level"))
+    assert [r.level for r in scored.collect()] == [0, -60, 3]
+
+
+def test_expiry_among_hot_ties(spark):
+    """Where all points are hot by ties, those that lose their nearest are looked up without a broadcast of a given size."""
+    df = frame(spark, grid(30, 2, 500, 8) * 3)
+    state = L.build_layers(df, 5)
+    assert state.g == 0 and state.hot.count() == 90
+    asked = []
+    real = F.broadcast
+    L.F.broadcast = lambda df: asked.append(df) or real(df)
+    try:
+        left = L.expire(state, df.where("id < 30").select("id"))
+    finally:
+        L.F.broadcast = real
+    assert not asked and left.hot.count() == 60
+    assert rows(L.cp_layers(left, 4)[0]) == [(r, a + 30, b + 30, x) for r, a, b, x in brute((grid(30, 2, 500, 8) * 3)[30:], 4)]
