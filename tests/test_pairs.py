@@ -215,6 +215,44 @@ def test_closest_of_the_last_minutes():
         assert got == want
 
 
+def test_nearest_within_a_radius(spark):
+    """Points whose nearest is farther are left out, the others keep their true nearest; enough nearest pairs are found for k."""
+    pts = grid(200, 4, 60, 3) + [(5, 5, 5, 5)] * 3
+    df = frame(spark, pts)
+    whole = {tuple(r) for r in P.all_nearest(df).collect()}
+    sized = cut(P.morton_radius(df))
+    assert {tuple(r) for r in P.all_nearest(sized, rho="rho", within=9.0).collect()} == {r for r in whole if r[2] <= 81}
+    for k in (1, 2, 5, 30, 500):
+        near = P.nearest_for(df, k)
+        found, pairs = {tuple(r) for r in near.collect()}, P.nearest_pairs(near).count()
+        assert found <= whole and (pairs >= k or found == whole)
+        assert k > 30 or len(found) < len(whole)
+
+
+def test_pairs_of_places(spark, monkeypatch):
+    """The same pairs as the join of points, with hot places in several chunks and with a condition on tags; only places are joined."""
+    monkeypatch.setattr(P, "PLACE_IDS", 4)
+    pts = grid(80, 2, 12, 5) + [(3, 3)] * 11
+    df = cut(frame(spark, pts).withColumn("tag", F.col("id") % 3))
+    for extra, tags in ((None, ()), (F.col("a.tag") != F.col("b.tag"), ("tag",))):
+        assert sorted(rows(P.place_pairs(df, 2.0, extra=extra, tags=tags))) == sorted(rows(P.grid_pairs(df, 2.0, extra=extra)))
+    sizes = []
+    monkeypatch.setattr(P, "grid_join", lambda a, b, *rest: sizes.append(a.count()) or join(a, b, *rest))
+    join = B.grid_join
+    assert P.place_pairs(df, 2.0).count() == P.grid_pairs(df, 2.0).count() and sizes[0] <= len(set(pts)) + 2
+
+
+def test_points_met_by_places(spark):
+    """The same numbers as from meeting point by point, and no more rows met than pairs of places."""
+    from pairloom.plans.stream_queries import points_met
+
+    df = frame(spark, grid(60, 2, 40, 6) * 4)
+    probes = P.morton_radius(df)
+    single = [r["count"] for r in P.met_in_cells(probes, df).groupBy("id").count().collect()]
+    got = points_met(probes, df).collect()
+    assert sorted(r.met for r in got for _ in range(r.asked)) == sorted(single) and len(got) <= len(set(grid(60, 2, 40, 6)))
+
+
 def test_geometry(spark):
     assert side_for(3.0) == 4.0 and side_for(4.0) == 4.0 and side_for(0.3) == 0.5
     assert len(neighbours(["a", "b"])) == 9 and len(neighbours(["a", "b"], half=True)) == 5
