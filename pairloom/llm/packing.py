@@ -5,8 +5,8 @@ bounded size that tasks pack one by one: a bin is filled greedily with the large
 piece gives way to two unpacked pieces that fit the expanded gap more tightly. Packing works on the histogram of lengths,
 so ties cost nothing and any piece of a length stands for the others.
 
-The tokenizer lower-cases and drops white space, so a text falls into words that encode by themselves; words met before
-are looked up, new ones are encoded together. A text with characters outside the plain range, or that spells out one of the
+The tokenizer lower-cases and drops white space, so a text falls into words that encode by themselves, and no word goes on
+over white space. Runs between white space are looked up whole; a new run is split into words, and new words are encoded together. A text with characters outside the plain range, or that spells out one of the
 tokenizer's added tokens (which then stands for that token, as in the library), goes through the tokenizer whole.
 
 Cases: a null or empty text is its end id alone; repeated rows are packed once each; an empty table gives an empty
@@ -35,7 +35,7 @@ CAPACITY = 4_096
 END_ID = 1
 #: Pieces that one task packs.
 GROUP_PIECES = 20_000
-#: Words kept for look-up in a worker.
+#: Words, and runs of them, kept for look-up in a worker.
 CACHE_WORDS = 600_000
 #: Characters of one text looked at together; cut at white space.
 SEGMENT = 1 << 20
@@ -60,19 +60,20 @@ class WordTokenizer:
             self.ends[i] = token.endswith("</w>")
         self.plain = bool(self.ends.any())
         self.cache: dict[str, bytes] = {}
+        self.runs: dict[str, bytes] = {}
 
     def encode(self, text: str) -> bytes:
         if not self.plain or self.spelled(text) or UNPLAIN.search(text):
             return np.array(self.whole.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
         if len(text) <= SEGMENT:
-            return self.encode_words(WORDS.findall(text.lower()))
+            return self.encode_runs(text.lower().split())
         out, at = [], 0
         while at < len(text):
             stop = at + SEGMENT
             if stop < len(text):
                 gap = re.compile(r"\s").search(text, stop)
                 stop = gap.start() if gap else len(text)
-            out.append(self.encode_words(WORDS.findall(text[at:stop].lower())))
+            out.append(self.encode_runs(text[at:stop].lower().split()))
             at = stop
         return b"".join(out)
 
@@ -86,7 +87,8 @@ class WordTokenizer:
             return
         if len(self.cache) + len(words) > CACHE_WORDS:
             self.cache.clear()
-        ids = np.array(self.whole.encode(" ".join(words), add_special_tokens=False).ids, "<u4")
+        # without offsets, which take as long again
+        ids = np.array(self.whole.encode_batch_fast([" ".join(words)], add_special_tokens=False)[0].ids, "<u4")
         stops = np.flatnonzero(self.ends[ids]) + 1
         if len(stops) == len(words):
             raw, at = ids.tobytes(), 0
@@ -97,22 +99,27 @@ class WordTokenizer:
             for w in words:
                 self.cache[w] = np.array(self.whole.encode(w, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def encode_words(self, words: list[str]) -> bytes:
-        fresh = set(words).difference(self.cache)
-        if fresh:
+    def encode_runs(self, runs: list[str]) -> bytes:
+        """The ids of runs without white space; each run is split into words once."""
+        known = self.runs
+        try:
+            return b"".join(map(known.__getitem__, runs))
+        except KeyError:
+            fresh = [r for r in dict.fromkeys(runs) if r not in known]
+        if len(known) + len(fresh) > CACHE_WORDS:
+            known.clear()
+            fresh = list(dict.fromkeys(runs))
+        words = [WORDS.findall(r) for r in fresh]
+        new = {w for ws in words for w in ws}.difference(self.cache)
+        if new:
             before = len(self.cache)
-            self.learn(sorted(fresh))
+            self.learn(sorted(new))
             if len(self.cache) < before:  # the cache was cleared
-                self.learn(sorted(set(words).difference(self.cache)))
-        return b"".join(map(self.cache.__getitem__, words))
-
-    def warm(self, texts: list[str]) -> None:
-        """Learns the new words of many texts in one call."""
-        fresh: set[str] = set()
-        for t in texts:
-            if len(t) <= SEGMENT and self.plain and not UNPLAIN.search(t):
-                fresh.update(WORDS.findall(t.lower()))
-        self.learn(sorted(fresh.difference(self.cache)))
+                self.learn(sorted({w for ws in words for w in ws}.difference(self.cache)))
+        look = self.cache.__getitem__
+        for r, ws in zip(fresh, words, strict=True):
+            known[r] = look(ws[0]) if len(ws) == 1 else b"".join(map(look, ws))
+        return b"".join(map(known.__getitem__, runs))
 
 
 @functools.lru_cache(maxsize=2)
