@@ -85,8 +85,6 @@ class WordTokenizer:
         """Encodes words not met before in one call and cuts the ids at word ends."""
         if not words:
             return
-        if len(self.cache) + len(words) > CACHE_WORDS:
-            self.cache.clear()
         # without offsets, which take as long again
         ids = np.array(self.whole.encode_batch_fast([" ".join(words)], add_special_tokens=False)[0].ids, "<u4")
         stops = np.flatnonzero(self.ends[ids]) + 1
@@ -110,12 +108,12 @@ class WordTokenizer:
             known.clear()
             fresh = list(dict.fromkeys(runs))
         words = [WORDS.findall(r) for r in fresh]
-        new = {w for ws in words for w in ws}.difference(self.cache)
-        if new:
-            before = len(self.cache)
-            self.learn(sorted(new))
-            if len(self.cache) < before:  # the cache was cleared
-                self.learn(sorted({w for ws in words for w in ws}.difference(self.cache)))
+        every = {w for ws in words for w in ws}
+        new = every.difference(self.cache)
+        if len(self.cache) + len(new) > CACHE_WORDS:
+            self.cache.clear()
+            new = every
+        self.learn(sorted(new))
         look = self.cache.__getitem__
         for r, ws in zip(fresh, words, strict=True):
             known[r] = look(ws[0]) if len(ws) == 1 else b"".join(map(look, ws))
