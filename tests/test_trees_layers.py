@@ -242,3 +242,12 @@ def test_expiry_among_hot_ties(spark):
         L.F.broadcast = real
     assert not asked and left.hot.count() == 60
     assert rows(L.cp_layers(left, 4)[0]) == [(r, a + 30, b + 30, x) for r, a, b, x in brute((grid(30, 2, 500, 8) * 3)[30:], 4)]
+
+
+def test_tree_update_joins_no_paths_pair_by_pair(spark):
+    """A changed subtree's members come by their ancestors' paths, by no join of all paths with all roots."""
+    pts = grid(60, 2, 256, 3)
+    df, dom = frame(spark, pts), Domain((0.0, 0.0), 1.0, 8)
+    plan = T.update_tree(df, cut(T.dense_tree(df, dom)), dom, df.where("id < 5"), None)
+    assert "NestedLoop" not in plan._jdf.queryExecution().executedPlan().toString()
+    assert [r["grown"] for r in spark.createDataFrame([("0.d.01",)], "path string").select(T.ancestors("path").alias("grown")).collect()] == [["0", "0.d", "0.d.01"]]
