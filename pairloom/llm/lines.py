@@ -39,12 +39,23 @@ BANDS = 14
 ROWS = 5
 #: Hashes of lines that a task remembers, to send a line's bands once.
 SEEN = 200_000
+#: Bits of a band key that choose its bucket, and bits of it that are kept beside. Lines whose keys differ in other bits
+#: only are candidates as well, which the exact comparison settles.
+BUCKET_BITS = 12
+KEY_BITS = 32
+#: Band keys that a task packs together, and those of a bucket beyond which Spark sorts them in rows of one, as a task no longer holds them.
+PACK = 1 << 19
+HOT_BUCKET = 1 << 21
 #: Bits of the map of candidate lines (a fixed number of bytes on the driver and in each worker).
 MAP_BITS = 1 << 25
 #: Characters signed together, which bounds a worker's memory.
-STEP = 1 << 18
+STEP = 1 << 16
 #: Buckets of the shingle histograms that rule out pairs before their sets are compared; a power of two.
 BUCKETS = 256
+#: Rows whose histograms are worked on together, which keeps them in the processor's cache.
+BLOCK = 256
+#: Pairs of rows in a run up to which all bounds are taken at once; larger runs are searched row by row.
+SMALL_RUN = 1_024
 #: Lines of a group beyond which it is split, and salts that its lines are dealt over.
 HOT_GROUP = 4_000
 SALTS = 16
@@ -87,14 +98,19 @@ def shingle_hashes(lines: list[str], k: int) -> tuple[np.ndarray, np.ndarray]:
     while step < k:  # doubles the piece that a value covers
         take = min(step, k - step)
         # a piece of step + take characters from two overlapping ones keeps positions apart by the multiplier
-        h = h[: len(h) - take] * np.uint64(p) + h[take:]
+        first = h[: len(h) - take] * np.uint64(p)
+        first += h[take:]
+        h = first
         h ^= h >> np.uint64(31)
         p = (p * 0xBF58476D1CE4E5B9 | 1) & 0xFFFFFFFFFFFFFFFF
         step += take
-    own = np.repeat(np.arange(len(lines)), size)[: len(h)]
-    ends = np.cumsum(size)
-    ok = np.arange(len(h)) + k <= ends[own]
-    h, own = h[ok], own[ok]
+    own = np.repeat(np.arange(len(lines)), size - (k - 1))
+    ends = np.cumsum(size)[:-1]
+    if len(ends):  # pieces that go on in the next line
+        ok = np.ones(len(h), bool)
+        for i in range(1, k):
+            ok[ends - i] = False
+        h = h[ok]
     h *= np.uint64(0x94D049BB133111EB)
     h ^= h >> np.uint64(29)
     h *= np.uint64(0xBF58476D1CE4E5B9)
@@ -119,9 +135,15 @@ def digests(lines: list[str], k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]
         for c in range(a, b, 1 << OWN_BITS):
             d = min(b, c + (1 << OWN_BITS))
             h, own = shingle_hashes(lines[c:d], k)
-            key = np.sort((own.astype(np.uint64) << low) | (h >> np.uint64(OWN_BITS)))
-            key = key[np.r_[True, key[1:] != key[:-1]]]
-            counts.append(np.bincount((key >> low).astype(np.int64), minlength=d - c))
+            key = own.view(np.uint64)
+            key <<= low
+            h >>= np.uint64(OWN_BITS)
+            key |= h
+            key.sort()
+            new = np.ones(len(key), bool)
+            np.not_equal(key[1:], key[:-1], out=new[1:])
+            key = key[new]
+            counts.append(np.diff(np.searchsorted(key, np.arange(d - c, dtype=np.uint64) << low), append=len(key)))
             parts.append(key & ((np.uint64(1) << low) - np.uint64(1)))
     return np.concatenate(parts) if parts else np.zeros(0, np.uint64), np.cumsum(np.concatenate(counts))
 
@@ -129,8 +151,13 @@ def digests(lines: list[str], k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]
 def histograms(flat: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     """(lines, BUCKETS) shingles of each line by bucket; the sum of the smaller counts of two lines bounds what they share."""
     n = len(bounds) - 1
-    own = np.repeat(np.arange(n), np.diff(bounds))
-    return np.bincount(own * BUCKETS + (flat & np.uint64(BUCKETS - 1)).astype(np.int64), minlength=n * BUCKETS).astype(np.int32).reshape(n, BUCKETS)
+    out = np.empty((n, BUCKETS), np.int32)
+    for a in range(0, n, BLOCK):
+        b = min(n, a + BLOCK)
+        own = np.repeat(np.arange(0, (b - a) * BUCKETS, BUCKETS), np.diff(bounds[a : b + 1]))
+        own += (flat[bounds[a] : bounds[b]] & np.uint64(BUCKETS - 1)).view(np.int64)
+        out[a:b] = np.bincount(own, minlength=(b - a) * BUCKETS).reshape(b - a, BUCKETS)
+    return out
 
 
 def piece_signatures(lines: list[str], k: int, width: int) -> np.ndarray:
@@ -139,9 +166,14 @@ def piece_signatures(lines: list[str], k: int, width: int) -> np.ndarray:
     The bins of short lines are mostly borrowed; drawn like this, the rows of a band seldom repeat one another.
     """
     h, own = shingle_hashes(lines, k)
-    bins = ((h >> np.uint64(32)) * np.uint64(width)) >> np.uint64(32)
+    bins = h >> np.uint64(32)
+    bins *= np.uint64(width)
+    bins >>= np.uint64(32)
+    own *= width
+    own += bins.view(np.int64)
     sig = np.full(len(lines) * width, EMPTY, np.uint32)
-    np.minimum.at(sig, own * width + bins.astype(np.int64), (h & np.uint64(0xFFFFFFFE)).astype(np.uint32))
+    h &= np.uint64(0xFFFFFFFE)
+    np.minimum.at(sig, own, h.astype(np.uint32))
     sig = sig.reshape(len(lines), width)
     part = np.flatnonzero((sig == EMPTY).any(axis=1))
     full, out = sig[part], sig[part]
@@ -194,11 +226,43 @@ def mark_column(text: str) -> F.Column:
     return F.shiftright(F.crc32(F.col(quoted(text)).cast("string").cast("binary")), 1).cast("int")
 
 
-def hashed_lines(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, k: int = SHINGLE) -> DataFrame:
-    """(h1, h2, doc_id, mark, line_no, keys): every line that is not blank; band keys at its first sight in a task."""
+def packed(keys: np.ndarray, ids: np.ndarray) -> list[pa.Array]:
+    """Four columns, a row for each bucket in use: its number, how many keys it holds, their kept bits and the ids of their lines."""
+    u = keys.view(np.uint64)
+    bucket = (u >> np.uint64(64 - BUCKET_BITS)).astype(np.uint16)
+    order = np.argsort(bucket, kind="stable")
+    kept = (u[order] >> np.uint64(64 - BUCKET_BITS - KEY_BITS)).astype(np.uint32)
+    count = np.bincount(bucket, minlength=1 << BUCKET_BITS)
+    used = np.flatnonzero(count)
+    ends = np.r_[0, np.cumsum(count[used])]
+    blobs = [pa.Array.from_buffers(pa.binary(), len(used), [None, pa.py_buffer((ends * x.itemsize).astype(np.int32)), pa.py_buffer(x)]) for x in (kept, ids[order])]
+    return [pa.array(used, pa.int32()), pa.array(count[used], pa.int32()), *blobs]
+
+
+def values(column: pa.ChunkedArray | pa.Array, kind: type) -> tuple[np.ndarray, np.ndarray]:
+    """(flat, bounds): the numbers in a binary column that has no nulls, those of row i at bounds[i]:bounds[i + 1]."""
+    c = pa.concat_arrays(column.chunks) if isinstance(column, pa.ChunkedArray) else column
+    at = np.frombuffer(c.buffers()[1], np.int32)[c.offset : c.offset + len(c) + 1]
+    data = np.frombuffer(c.buffers()[2], np.uint8)[at[0] : at[-1]] if at[-1] > at[0] else np.zeros(0, np.uint8)
+    return data.view(kind), (at - at[0]).astype(np.int64) // np.dtype(kind).itemsize
+
+
+def hashed_lines(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, k: int = SHINGLE, pack: int = PACK) -> DataFrame:
+    """(h1, h2, doc_id, mark, line_no): every line that is not blank; and (bucket, n, keys, ids): band keys of the lines at their first sight in a task, packed.
+
+    The rows of either kind have nulls in the columns of the other.
+    """
+    names = ["h1", "h2", "doc_id", "mark", "line_no", "bucket", "n", "keys", "ids"]
+    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.binary()]
+
+    def packs(held: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
+        cols = packed(np.concatenate([x for x, _ in held]), np.concatenate([y for _, y in held]))
+        return pa.RecordBatch.from_arrays([pa.nulls(len(cols[0]), t) for t in kinds[:5]] + cols, names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[bytes] = set()
+        held: list[tuple[np.ndarray, np.ndarray]] = []
+        size = 0
         for whole in batches:
             for b in slices(whole, "text", 2 << 20):
                 raw, doc, mark, no, fresh, at = [], [], [], [], [], []
@@ -220,24 +284,40 @@ def hashed_lines(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, k: int =
                     mark += [text_mark(t)] * len(found)
                 if not raw:
                     continue
-                count = np.zeros(len(raw) + 1, np.int32)
-                flat = np.zeros(0, np.int64)
-                if fresh:
-                    flat = band_keys(signatures(fresh, k, bands * rows), bands).ravel()
-                    count[np.array(at) + 1] = bands
-                keys = pa.ListArray.from_arrays(pa.array(np.cumsum(count, dtype=np.int32)), pa.array(flat))
                 h1, h2 = halves(raw)
-                yield pa.RecordBatch.from_arrays([pa.array(h1), pa.array(h2), pa.array(doc, pa.int64()), pa.array(mark, pa.int32()), pa.array(no, pa.int32()), keys], ["h1", "h2", "doc_id", "mark", "line_no", "keys"])
+                cols = [pa.array(x, t) for x, t in zip((h1, h2, doc, mark, no), kinds, strict=False)]
+                yield pa.RecordBatch.from_arrays(cols + [pa.nulls(len(raw), t) for t in kinds[5:]], names)
+                if fresh:
+                    held.append((band_keys(signatures(fresh, k, bands * rows), bands).ravel(), np.repeat(h1[at], bands)))
+                    size += len(held[-1][0])
+                if size >= pack:
+                    yield packs(held)
+                    held, size = [], 0
+        if held:
+            yield packs(held)
 
     src = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return src.mapInArrow(run, "h1 long, h2 long, doc_id long, mark int, line_no int, keys array<long>")
+    return src.mapInArrow(run, "h1 long, h2 long, doc_id long, mark int, line_no int, bucket int, n int, keys binary, ids binary")
 
 
-def shared_keys(lines: DataFrame) -> DataFrame:
-    """(rep, id): the lines that share a band key with another, under the smallest id of their key.
+def shared_in(keys: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(rep, id): the lines that share a key with another line, under the smallest id of the key."""
+    both = np.sort((keys.astype(np.uint64) << np.uint64(32)) | np.arange(len(keys), dtype=np.uint64))
+    key = both >> np.uint64(32)
+    same = key[1:] == key[:-1]
+    often = np.r_[same, False] | np.r_[False, same]
+    key, ids = key[often], ids[(both[often] & np.uint64(0xFFFFFFFF)).view(np.int64)]
+    if not len(key):
+        return ids, ids
+    start = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+    low, high = np.minimum.reduceat(ids, start), np.maximum.reduceat(ids, start)
+    size = np.diff(np.append(start, len(key)))
+    more = np.repeat(low != high, size)  # the others are one line, sent by several tasks
+    return np.repeat(low, size)[more], ids[more]
 
-    Keys with the same smallest line fall together, so a group of near-equal lines is met once and not in every band.
-    """
+
+def sorted_keys(rows: DataFrame) -> DataFrame:
+    """(rep, id), repeats included, of (key, id) rows, for any number of rows under one key: Spark sorts them, and a task passes over them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last: tuple[int, int, int, bool] | None = None  # key, id, the key's smallest id, whether that is all so far
@@ -268,8 +348,50 @@ def shared_keys(lines: DataFrame) -> DataFrame:
             if more.any():
                 yield pa.RecordBatch.from_arrays([pa.array(np.r_[own, rep[more]]), pa.array(np.r_[own, ident[more]])], ["rep", "id"])
 
-    rows = lines.select(F.explode("keys").alias("key"), F.col("h1").alias("id"))
-    met = rows.repartition("key").sortWithinPartitions("key", "id").mapInArrow(run, "rep long, id long")
+    return rows.repartition("key").sortWithinPartitions("key", "id").mapInArrow(run, "rep long, id long")
+
+
+def shared_keys(lines: DataFrame) -> DataFrame:
+    """(rep, id): the lines that share a band key with another, under the smallest id of their key.
+
+    Keys with the same smallest line fall together, so a group of near-equal lines is met once and not in every band.
+    """
+    return sorted_keys(lines.select(F.explode("keys").alias("key"), F.col("h1").alias("id"))).distinct()
+
+
+def packed_keys(lines: DataFrame, hot: int = HOT_BUCKET) -> DataFrame:
+    """(rep, id) as of shared_keys(), from the packed keys of hashed_lines().
+
+    A task holds one bucket of keys at a time; those of buckets with more than ``hot`` keys are sorted by Spark.
+    """
+    bags = lines.where("bucket is not null").select("bucket", "n", "keys", "ids")
+    large = [r[0] for r in bags.groupBy("bucket").agg(F.sum("n").alias("n")).where(F.col("n") > hot).select("bucket").collect()]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in sorted_runs(batches, ["bucket"]):
+            keys, at = values(t.column("keys"), np.uint32)
+            ids, _ = values(t.column("ids"), np.int64)
+            ends = at[run_bounds([t.column("bucket").to_numpy()])].tolist()
+            found = [shared_in(keys[a:b], ids[a:b]) for a, b in zip(ends, ends[1:], strict=False)]
+            rep, ident = (np.concatenate(c) for c in zip(*found, strict=True))
+            order = np.lexsort((ident, rep))
+            rep, ident = rep[order], ident[order]
+            new = np.ones(len(rep), bool)
+            new[1:] = (rep[1:] != rep[:-1]) | (ident[1:] != ident[:-1])
+            if len(rep):
+                yield pa.RecordBatch.from_arrays([pa.array(rep[new]), pa.array(ident[new])], ["rep", "id"])
+
+    def unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if b.num_rows:
+                keys, at = values(b.column(1), np.uint32)
+                key = (np.repeat(b.column(0).to_numpy().astype(np.int64), np.diff(at)) << KEY_BITS) | keys.astype(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(values(b.column(2), np.int64)[0])], ["key", "id"])
+
+    small = bags.where(~F.col("bucket").isin(large)) if large else bags
+    met = small.select("bucket", "keys", "ids").repartition("bucket").sortWithinPartitions("bucket").mapInArrow(run, "rep long, id long")
+    if large:
+        met = met.unionByName(sorted_keys(bags.where(F.col("bucket").isin(large)).select("bucket", "keys", "ids").mapInArrow(unpack, "key long, id long")))
     return met.distinct()
 
 
@@ -335,9 +457,21 @@ def similarity(x: np.ndarray, y: np.ndarray) -> float:
     return both / (len(x) + len(y) - both)
 
 
-def link_lines(flat: np.ndarray, bounds: np.ndarray, hist: np.ndarray, front: list[int], left: np.ndarray, threshold: float) -> tuple[list[int], list[int]]:
-    """Edges, as row numbers, of a forest over the links of one group: a breadth-first search from ``front`` that reaches each row of ``left`` once."""
-    at = bounds.tolist()
+def near_enough(hist: np.ndarray, size: np.ndarray, x: np.ndarray, y: np.ndarray, threshold: float) -> np.ndarray:
+    """Which of the pairs of rows (x, y) their histograms do not rule out; ``size`` holds the rows' numbers of shingles."""
+    out = np.empty(len(x), bool)
+    for c in range(0, len(x), BLOCK):
+        i, j = x[c : c + BLOCK], y[c : c + BLOCK]
+        both = np.minimum(hist[i], hist[j]).sum(axis=1)
+        out[c : c + BLOCK] = both / np.maximum(size[i] + size[j] - both, 1) >= threshold
+    return out
+
+
+def link_lines(flat: np.ndarray, at: list[int], hist: np.ndarray, front: list[int], left: np.ndarray, threshold: float) -> tuple[list[int], list[int]]:
+    """Edges, as row numbers, of a forest over the links of one group: a breadth-first search from ``front`` that reaches each row of ``left`` once.
+
+    The shingles of row i are at ``at[i]:at[i + 1]``.
+    """
     a: list[int] = []
     b: list[int] = []
     while len(left):
@@ -356,14 +490,33 @@ def link_lines(flat: np.ndarray, bounds: np.ndarray, hist: np.ndarray, front: li
     return a, b
 
 
+def link_small(flat: np.ndarray, at: list[int], x: list[int], y: list[int], first: list[int], threshold: float) -> tuple[list[int], list[int]]:
+    """Edges among the pairs (x, y) of rows that may be near; a pair that is joined already is not compared. ``first`` is the root of each row."""
+    a: list[int] = []
+    b: list[int] = []
+
+    def root(i: int) -> int:
+        while first[i] != i:
+            first[i] = i = first[first[i]]
+        return i
+
+    for i, j in zip(x, y, strict=True):
+        p, q = root(i), root(j)
+        if p != q and similarity(flat[at[i] : at[i + 1]], flat[at[j] : at[j + 1]]) >= threshold:
+            first[max(p, q)] = min(p, q)
+            a.append(i)
+            b.append(j)
+    return a, b
+
+
 def links_in_runs(starts: np.ndarray, flat: np.ndarray, bounds: np.ndarray, threshold: float) -> tuple[list[int], list[int]]:
     """Edges, as row numbers, inside runs of rows: all rows meet the first of their run at once; only runs that this leaves open are searched on."""
-    hist = histograms(flat, bounds)
+    hist, many = histograms(flat, bounds), np.diff(bounds)
     size = np.diff(starts)
     first = np.repeat(starts[:-1], size)
     rows = np.arange(len(first))
     ask = rows[rows != first]
-    ask = np.concatenate([c[at_most(hist[c], hist[first[c]]) >= threshold] for c in np.array_split(ask, max(1, len(ask) // 4096))])
+    ask = ask[near_enough(hist, many, first[ask], ask, threshold)]
     at = bounds.tolist()
     near = [(f, j) for f, j in zip(first[ask].tolist(), ask.tolist(), strict=True) if similarity(flat[at[f] : at[f + 1]], flat[at[j] : at[j + 1]]) >= threshold]
     a, b = [f for f, _ in near], [j for _, j in near]
@@ -371,11 +524,22 @@ def links_in_runs(starts: np.ndarray, flat: np.ndarray, bounds: np.ndarray, thre
     met[first] = True
     met[b] = True
     left = np.add.reduceat(~met, starts[:-1])
-    for r in np.flatnonzero((left > 0) & (size > 2)).tolist():
+    small = (left > 0) & (size > 2) & (left * size <= SMALL_RUN)
+    # each row that is open, in a small run, meets the rows of its run: those met but the first, and the open ones after it
+    x = np.flatnonzero(~met & np.repeat(small, size))
+    own = np.repeat(np.arange(len(size)), size)[x]
+    y = np.arange(size[own].sum()) - np.repeat(np.cumsum(size[own]) - size[own], size[own]) + np.repeat(starts[own], size[own])
+    x = np.repeat(x, size[own])
+    keep = (y != first[y]) & (met[y] | (y > x))
+    x, y = x[keep], y[keep]
+    keep = near_enough(hist, many, x, y, threshold)
+    edges = [link_small(flat, at, x[keep].tolist(), y[keep].tolist(), np.where(met, first, rows).tolist(), threshold)] if keep.any() else []
+    for r in np.flatnonzero((left > 0) & (size > 2) & ~small).tolist():
         run = np.arange(starts[r], starts[r + 1])
-        x, y = link_lines(flat, bounds, hist, run[met[run]][1:].tolist(), run[~met[run]], threshold)
-        a += x
-        b += y
+        edges.append(link_lines(flat, at, hist, run[met[run]][1:].tolist(), run[~met[run]], threshold))
+    for p, q in edges:
+        a += p
+        b += q
     return a, b
 
 
@@ -440,12 +604,12 @@ def dropped_lines(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BA
     """(doc_id, mark, gone array<int>): the numbers of the lines that go, for documents that lose any."""
     spark = docs.sparkSession
     lines, lines_path = written(hashed_lines(docs, bands, rows, k), "lines")
-    shared, shared_path = written(shared_keys(lines), "shared-bands")
+    shared, shared_path = written(packed_keys(lines), "shared-bands")
     texts = candidate_texts(docs, candidate_map(shared))
     comp = connected_components(links(shared, texts, threshold, k, hot))
     # (doc_id, mark, line_no) as one number, so that minima stay in hash aggregates
     inside = F.shiftleft(F.col("mark").cast("long"), 31) + F.col("line_no")
-    occ = lines.select("h1", "h2", "doc_id", "mark", "line_no", (F.col("doc_id").cast("decimal(19,0)") * F.lit(1 << 62).cast("decimal(19,0)") + inside.cast("decimal(19,0)")).cast("decimal(38,0)").alias("place"))
+    occ = lines.where("bucket is null").select("h1", "h2", "doc_id", "mark", "line_no", (F.col("doc_id").cast("decimal(19,0)") * F.lit(1 << 62).cast("decimal(19,0)") + inside.cast("decimal(19,0)")).cast("decimal(38,0)").alias("place"))
     # one shuffle by the first half of the hash serves classes and links; classes whose second halves differ are left alone
     classes = occ.groupBy("h1").agg(F.min("place").alias("keep"), F.count("*").alias("n"), F.min("h2").alias("low"), F.max("h2").alias("high")).where("low = high")
     named = classes.join(comp.hint("shuffle_hash"), classes.h1 == comp.node, "left").where("n > 1 or root is not null").select("h1", "keep", "root")
