@@ -25,7 +25,7 @@ def test_written_tables_are_broadcast_only_while_small(spark):
     assert "BroadcastHashJoin" in plan(a.join(b, "id"))
 
 
-@pytest.mark.parametrize("name", ["replay_random_expiry", "replay_count_window", "stream_runner"])
+@pytest.mark.parametrize("name", ["replay_random_expiry", "replay_count_window", "stream_runner", "nn_accesses"])
 def test_queries_bound_what_is_broadcast(spark, monkeypatch, name):
     seen, before = [], spark.conf.get(AUTO)
 
@@ -35,7 +35,7 @@ def test_queries_bound_what_is_broadcast(spark, monkeypatch, name):
         seen.append(session._jsparkSession.sessionState().conf().autoBroadcastJoinThreshold())
         return spark.range(1)
 
-    for place in ((S, "replayed"), (S.R.LayerRunner, "batch"), (S.R.LayerRunner, "query")):
+    for place in ((S, "replayed"), (S, "accessed"), (S.R.LayerRunner, "batch"), (S.R.LayerRunner, "query")):
         monkeypatch.setattr(*place, watched if place[1] != "query" else lambda run, k: watched(run.spark))
     S.QUERIES[name](spark, SF)
     assert seen and max(seen) <= BROADCAST_BYTES and spark.conf.get(AUTO) == before
