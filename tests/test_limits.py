@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from pairloom.operators import baselines as B
 from pairloom.operators import layers as L
 from pairloom.operators import pairs as P
 from pairloom.operators.pairs import EUCLID
@@ -99,3 +100,14 @@ def test_runs_of_workloads_leave_no_tables(spark, monkeypatch):
     workloads.run(spark, SF, workloads.Setting("default", "event_plane"))
     assert tables() == before
     assert cut(spark.range(3)).count() == 3 and len(tables() - before) == 1
+
+
+def test_boxes_and_balls_search_hot_places(spark):
+    pts = cut(hot_places(spark, 30))
+    true = {r.id: (r.nn_id, r.cmp) for r in P.all_nearest(pts).collect()}
+    found = lambda df: {r.id: (r.nn_id, r.cmp) for r in df.collect()}
+    boxed = cut(B.packed_boxes(pts))
+    assert found(B.box_nearest(boxed, EUCLID)) == true
+    centre = cut(B.pivots_of(pts))
+    home = cut(B.ball_home(pts, centre, EUCLID))
+    assert found(B.ball_nearest(home, home, centre, EUCLID)) == true
